@@ -80,7 +80,8 @@ def anchored_runs(data: np.ndarray, parts, length: int = LENGTH, gram: int = GRA
     new = np.concatenate(([True], (np.diff(anchor[at]) != 0) | (np.diff(at) != 1)))
     first = at[new]
     last = np.append(at[np.flatnonzero(new)[1:] - 1], at[-1])
-    return h[anchor[first]], row_of[first], first + shift[first], last + shift[first], first, last
+    # an anchor is a minimum, so its hash is small: mixed again before its bits choose a place in the map
+    return mix(h[anchor[first]]), row_of[first], first + shift[first], last + shift[first], first, last
 
 
 def runs(docs: DataFrame, length: int = LENGTH) -> DataFrame:
