@@ -6,8 +6,9 @@ anchor, equal strings have equal anchors at equal offsets, so equal strings meet
 starts share an anchor and travel as one segment of text. An anchor whose hash occurs once in the corpus cannot belong to
 a repeat and its run stays at home; which hashes repeat is told by a bit map of bounded size, whose false positives
 only send a segment in vain. Equal segments collapse into one with a count before they are sorted, so thousands of
-copies weigh like one. In a shard an external induced sort orders the suffixes with their common prefixes; starts whose
-common prefix reaches ``length`` repeat.
+copies weigh like one. A segment that is alone around its anchor has nothing to be compared with but its own copies; all
+others meet in their anchor's shard, where an external induced sort orders the suffixes with their common prefixes; starts whose common
+prefix reaches ``length`` repeat.
 
 Matches never cross rows. Null texts are empty. Rows sharing a doc_id are separate texts, so a repeated row repeats all
 its strings. Texts shorter than ``length`` are whole. An empty table gives no rows.
@@ -16,6 +17,7 @@ its strings. Texts shorter than ``length`` are whole. An empty table gives no ro
 from __future__ import annotations
 
 import hashlib
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -103,7 +105,7 @@ def repeated_map(hashes: DataFrame) -> np.ndarray:
     Words of the map are ORed on the executors; what reaches the driver is bounded by the map's size.
     """
     twice = written(hashes.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h"), "repeated-anchors")
-    bits = min(MAP_BITS, max(16, (twice.count() * 16).bit_length()))
+    bits = min(MAP_BITS, max(16, (twice.count() * 64).bit_length()))
     place = F.shiftrightunsigned("h", 64 - bits)
     words = twice.select(F.shiftright(place, 5).cast("int").alias("w"), F.pow(F.lit(2.0), place.bitwiseAND(F.lit(31).cast("bigint"))).cast("bigint").alias("b"))
     out = np.zeros(1 << (bits - 5), np.uint32)
@@ -181,11 +183,12 @@ def decisions(occurrences: DataFrame, length: int = LENGTH, shard_bytes: int = S
 
     def run(batches):
         rows = [r for b in batches for r in zip(*(b.column(k).to_pylist() for k in range(3)), strict=True)]
-        if not rows:
-            return
+        rivals = Counter(d[:8] for d, _, _ in rows)  # different segments around one anchor
+        found = [(d, [0, len(s) - length]) for d, n, s in rows if rivals[d[:8]] == 1 and n > 1]
+        rows = [r for r in rows if rivals[r[0][:8]] > 1]
         space = Workspace()
         try:
-            found = repeated_starts(rows, length, space)
+            found += repeated_starts(rows, length, space) if rows else []
         finally:
             space.close()
         yield pa.RecordBatch.from_arrays([pa.array([d for d, _ in found], pa.binary()), pa.array([v for _, v in found], pa.list_(pa.int32()))], names=["digest", "starts"])
