@@ -90,12 +90,12 @@ def repeats(docs: DataFrame, min_size: int = MIN_SIZE) -> tuple[DataFrame, DataF
     """(all chunks, repeated chunks): repeated ones are not the first of their digest and long enough to count.
 
     The first of a digest is a minimum, combined before the shuffle; chunk rows then meet only digests that occur twice.
+    Both grow with the corpus, so they meet by shuffle at every size, where a hot digest's rows can be split.
     """
     rows = written(chunks(docs), "chunks")
     long = rows.where(F.col("stop") - F.col("start") >= min_size)
     place = F.struct("doc_id", "rid", "start")
     firsts = long.groupBy("d1", "d2").agg(F.count("*").alias("n"), F.min(place).alias("first")).where("n > 1").select("d1", "d2", "first")
-    firsts = small(written(firsts, "first-chunks"), 96)
     again = long.join(firsts, ["d1", "d2"]).where(place != F.col("first")).select("rid", "start", "stop")
     return rows, again
 
