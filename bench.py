@@ -26,7 +26,10 @@ def main() -> None:
     m = 8
     basket = W.basket(spark, sf, m=m).persist()
     retail = W.replicated(basket, 5, m).persist()
+    part = W.basket(spark, sf, "part", m=m).persist()
     click = W.click(spark, sf, "type", m=m).persist()
+    for df in (basket, retail, part, click):
+        df.count()
     rows = {"basket": basket.select("seq").distinct().count(), "retail": retail.select("seq").distinct().count(), "click": click.select("seq").distinct().count()}
     t = Threshold.of
     M.mine(basket, t(percent=8)).patterns.count()  # warm up code and workers
@@ -39,7 +42,11 @@ def main() -> None:
         "basic_basket_log_1pct": lambda: M.mine_basic(basket, t(percent=1)).patterns,
         "full_retail_x5_2pct": lambda: M.mine(retail, t(percent=2)).patterns,
         "basic_retail_x5_2pct": lambda: M.mine_basic(retail, t(percent=2)).patterns,
+        "full_retail_x5_1pct": lambda: M.mine(retail, t(percent=1)).patterns,
+        "basic_retail_x5_1pct": lambda: M.mine_basic(retail, t(percent=1)).patterns,
         "single_retail_x5_2pct": lambda: M.mine_single_node(retail, t(percent=2)).patterns,
+        "full_basket_part_005pct": lambda: M.mine(part, t(percent="0.05"), max_len=3).patterns,
+        "basic_basket_part_005pct": lambda: M.mine_basic(part, t(percent="0.05"), max_len=3).patterns,
         "full_click_type_10pct": lambda: M.mine(click, t(percent=10), max_len=4).patterns,
         "basic_click_type_10pct": lambda: M.mine_basic(click, t(percent=10), max_len=4).patterns,
     }
@@ -60,6 +67,7 @@ def main() -> None:
         "counters_basket_log_2pct": counters,
         "ratios": {
             "basic_over_full_retail": round(seconds["basic_retail_x5_2pct"] / seconds["full_retail_x5_2pct"], 2),
+            "basic_over_full_part": round(seconds["basic_basket_part_005pct"] / seconds["full_basket_part_005pct"], 2),
             "single_over_full_retail": round(seconds["single_retail_x5_2pct"] / seconds["full_retail_x5_2pct"], 2),
             "sequences_per_second_retail": round(rows["retail"] / seconds["full_retail_x5_2pct"]),
         },

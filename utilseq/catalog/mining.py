@@ -70,6 +70,7 @@ add("partition_totals", _cells(utility.totals), _with(B, ", p AS (SELECT seq, pi
 add("total_rollup", _cells(utility.grand_totals), _with(B, "SELECT pid, CAST(sum(u) AS BIGINT) AS total FROM cells GROUP BY ROLLUP (pid)"))
 add("item_lswu", _cells(swu.item_lswu), _with(B, f", {S.gswu()} SELECT pid, item, CAST(sum(su) AS BIGINT) AS lswu FROM (SELECT DISTINCT seq, pid, item FROM cells) JOIN persu USING (seq) GROUP BY ALL"))
 add("item_gswu", _cells(swu.item_gswu), _with(B, f", {S.gswu()} SELECT * FROM gswu"))
+add("item_stats", _cells(swu.item_stats), _with(B, f", {S.gswu()}, h AS (SELECT seq, pid, item, sum(u) AS iu FROM cells GROUP BY ALL) SELECT pid, item, CAST(sum(iu) AS BIGINT) AS u, CAST(sum(su) AS BIGINT) AS lswu, CAST(max(su) AS BIGINT) AS max_su FROM h JOIN persu USING (seq) GROUP BY ALL"))
 add("item_gswu_from_lswu", _cells(lambda c: swu.global_(swu.item_lswu(c))), _with(B, f", {S.gswu()} SELECT * FROM gswu"))
 
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from utilseq.functions.threshold import Threshold
@@ -27,6 +27,17 @@ def per_sequence(cells: DataFrame) -> DataFrame:
     return cells.groupBy("seq", "pid").agg(F.sum("u").alias("su"), F.collect_set("item").alias("items"))
 
 
+def item_stats(cells: DataFrame) -> DataFrame:
+    """(pid, item, u, lswu, max_su): all that the first phase needs, from one pass.
+
+    Per item and partition: its own utility, the utility of the sequences that hold it, and the largest of these.
+    Totals, weighted bounds and totals after pruning are sums over these few rows.
+    """
+    held = cells.groupBy("seq", "pid", "item").agg(F.sum("u").alias("u"))
+    su = held.withColumn("su", F.sum("u").over(Window.partitionBy("seq")))
+    return su.groupBy("pid", "item").agg(F.sum("u").alias("u"), F.sum("su").alias("lswu"), F.max("su").alias("max_su"))
+
+
 def gswu_of(per_seq: DataFrame) -> DataFrame:
     """(item, gswu) from ``per_sequence`` rows: one exchange of at most one row per item and task."""
     return per_seq.select("su", F.explode("items").alias("item")).groupBy("item").agg(F.sum("su").alias("gswu"))

@@ -87,23 +87,25 @@ def mine(
         nonlocal clock
         seconds[name], clock = round(time.monotonic() - clock, 3), time.monotonic()
 
-    spark = cells.sparkSession
-    cells = cells.select("seq", "pid", "e", "item", "u").persist()
-    per_seq = swu.per_sequence(cells).persist()
-    before = utility.totals_of(per_seq).collect()
+    spark, given = cells.sparkSession, cells
+    cells = cells.select("seq", "pid", "e", "item", "u")
+    keep = not given.is_cached  # a caller's own cache is enough
+    cells = cells.persist() if keep else cells
+    stats = swu.item_stats(cells).persist() if prune_items else None
+    before = (_stat_totals(stats) if prune_items else utility.totals(cells)).collect()
     total = sum(r["total"] for r in before)
     share = threshold.resolve(total)
     if not before:
         empty = spark.createDataFrame([], "pattern string, utility bigint")
         return MiningResult(empty, share, 0, counters={"answers": 0}, seconds=seconds)
-    pruned = cells
+    pruned, after = cells, before
     if prune_items:
-        bad = cut(swu.unpromising(swu.gswu_of(per_seq), share.min_util(total)))
+        bad = cut(swu.unpromising(swu.global_(stats), share.min_util(total)))
         counters["unpromising"] = bad.count()
         if counters["unpromising"]:
-            pruned = matrix.prune(cells, bad).persist()
-    after = utility.totals(pruned).collect() if pruned is not cells else before
-    per_seq.unpersist()
+            pruned = matrix.prune(cells, bad)
+            after = _stat_totals(matrix.prune(stats, bad)).collect()
+        stats.unpersist()
     lap("A_initialise")
 
     use = after if local_total == "updated" else _original(before, after)
@@ -120,7 +122,6 @@ def mine(
         use = after if local_total == "updated" else _original(before, after)
     counters["partitions"] = len(use)
     limits = {r["pid"]: share.min_util(r["total"]) for r in use}
-    pruned = pruned.persist()
     totals = spark.createDataFrame([(r["pid"], r["total"]) for r in use], "pid int, total bigint")
     mined = cut(localmine.span(pruned, limits, max_len=max_len, max_size=max_size, width=width, depth=depth, one_task=one_task))
     local_df = localmine.patterns_of(mined)
@@ -143,11 +144,16 @@ def mine(
     lap("D_global")
     if measure:
         counters |= {"tree_nodes": localmine.counters_of(mined).agg(F.sum("value")).first()[0] or 0, "local_rows": local_df.count(), "local_patterns": local_df.select("pattern").distinct().count(), "candidates": chosen.count(), "pending": asked.count(), "answers": answers.count()}
-    cells.unpersist()
-    pruned.unpersist()
+    if keep:
+        cells.unpersist()
     return MiningResult(answers, share, total, local_df, chosen, filled, totals, counters, seconds)
 
 
+def _stat_totals(stats: DataFrame) -> DataFrame:
+    """(pid, total, max_su) from item statistics."""
+    return stats.groupBy("pid").agg(F.sum("u").alias("total"), F.max("max_su").alias("max_su"))
+
+
 def _original(before, after):
     """Partitions that still hold cells, with the totals they had before pruning."""
     alive = {r["pid"] for r in after}
