@@ -1,7 +1,7 @@
 """Substring deduplication by content-defined chunking.
 
-A gear hash rolls over the bytes of a text; a chunk ends where its top bits are zero, but not before ``min_size`` nor
-after ``max_size`` bytes. Boundaries depend on the last 64 bytes only, so an insertion shifts the chunks around it and
+A gear hash rolls over the bytes of a text; a chunk ends where its top bits are zero, but not before ``min_size`` bytes;
+if that does not happen within ``max_size`` bytes, it ends at the smallest hash among them. Boundaries depend on the last 64 bytes only, so an insertion shifts the chunks around it and
 no others. Of chunks with equal digests the one in the smallest (doc_id, position) stays; the others are removed where
 they form runs of at least ``min_run`` bytes, so that a single common phrase does not tear a clean document.
 
@@ -40,19 +40,27 @@ def boundaries(text: bytes, min_size: int = MIN_SIZE, max_size: int = MAX_SIZE,
             if c <= at and at:
                 continue
             while c - last > max_size:
-                last += max_size
+                last = _forced(text, last, min_size, max_size)
                 cuts.append(last)
             if c - last >= min_size:
                 last = c
                 cuts.append(c)
     while n - last > max_size:
-        last += max_size
+        last = _forced(text, last, min_size, max_size)
         cuts.append(last)
     if last < n:
         cuts.append(n)
     return cuts
 
 
+def _forced(text: bytes, last: int, min_size: int, max_size: int) -> int:
+    """End of a chunk where no boundary comes in time: after the leftmost smallest hash, so that periodic text is cut at
+    the same places of its period wherever it starts."""
+    lo = max(0, last + min_size - 64)
+    h = gear_hash(np.frombuffer(text, np.uint8, last + max_size - lo, lo))
+    return last + min_size + int(np.argmin(h[last + min_size - 1 - lo :]))
+
+
 def chunks(docs: DataFrame) -> DataFrame:
     """One row per chunk with a 128-bit digest in two numbers; ``docs`` has rid, doc_id, text."""
 
