@@ -1,13 +1,15 @@
 """Stages of the corpus pipeline against brute force on the small tables."""
 
+import random
 from collections import defaultdict
 
 import corpus_pipeline as cp
 import pytest
 from pyspark.sql import functions as F
 
-from utilseq.llm import toxicity_knn
-from tests_llm_truth import contaminated, fingerprint, linked
+from tests_llm_truth import ascii_lower, contaminated
+
+from utilseq.llm import simhash_trie, toxicity_knn
 
 SF = "/root/testdata/sf0.001"
 
@@ -30,13 +32,46 @@ def test_exact_stage(spark, docs):
     assert out.schema == docs.schema and set(rows(out)) == {max(g) for g in groups.values()}
 
 
-def test_near_stage(spark, docs):
+def shingles(t):
+    w = ascii_lower(t).split()
+    return {" ".join(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set()
+
+
+def test_near_stage(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    docs = cp.drop_exact_copies(spark, docs, SF).cache()
     have = sorted(rows(docs).items())
-    roots, keep = linked([fingerprint(t) for _, t in have], 4), {}
-    for (i, _), g in zip(have, roots, strict=True):
-        keep[g] = min(i, keep.get(g, i))
+    sets, held = [shingles(t) for _, t in have], defaultdict(list)
+    pairs = defaultdict(int)
+    for k, s in enumerate(sets):
+        for x in s:
+            for j in held[x]:
+                pairs[j, k] += 1
+            held[x].append(k)
+    sure = [(a, b) for (a, b), n in pairs.items() if n / len(sets[a] | sets[b]) >= 0.8]
+    maybe = {k for (a, b), n in pairs.items() if n / len(sets[a] | sets[b]) >= 0.6 for k in (a, b)}
+    comp = {r["doc_id"]: r["component_id"] for r in simhash_trie.similar_documents(docs).collect()}
+    ids = [i for i, _ in have]
+    caught = [comp[ids[a]] == comp[ids[b]] for a, b in sure]
+    assert len(sure) >= 5 and sum(caught) >= 0.75 * len(caught)
+    for k, i in enumerate(ids):  # clean documents stay alone
+        assert k in maybe or not sets[k] or comp[i] == i
     out = cp.drop_near_copies(spark, docs, SF)
-    assert out.schema == docs.schema and set(rows(out)) == set(keep.values())
+    assert out.schema == docs.schema and set(rows(out)) == {i for i, c in comp.items() if i == c}
+
+
+def test_similar_links_need_no_pairs(spark):
+    r = random.Random(1)
+    base = ["".join(r.choice("abcdefgh") for _ in range(5)) for _ in range(200)]
+    copies = []
+    for k in range(300):
+        w = list(base)
+        w[r.randrange(200)] = f"x{k}"
+        copies.append((k, " ".join(w)))
+    copies += [(1000 + k, " ".join("".join(r.choice("abcdefgh") for _ in range(5)) for _ in range(60))) for k in range(100)]
+    df = spark.createDataFrame(copies, "doc_id bigint, text string")
+    comp = {x["doc_id"]: x["component_id"] for x in simhash_trie.similar_documents(df).collect()}
+    assert all(comp[k] == 0 for k in range(300)) and all(comp[1000 + k] == 1000 + k for k in range(100))
 
 
 def test_contamination_stage(spark, docs):

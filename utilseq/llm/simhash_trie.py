@@ -107,9 +107,13 @@ def _halves(keys, lo, hi, depth):
     return np.clip(np.searchsorted(keys, prefix | np.uint64(1 << (63 - depth))), lo, hi)
 
 
-def trie_links(keys: np.ndarray, bits: int, start: list[tuple[int, int, int, int, int]], depth: int, half: int) -> list[tuple[np.ndarray, np.ndarray]]:
-    """Spanning links between sorted distinct ``keys`` at up to ``bits`` differing bits, from node pairs ``start``
-    (ranges and errors so far) at ``depth``; the first 32 bits allow ``half`` errors."""
+def trie_links(keys: np.ndarray, bits: int, start: list[tuple[int, int, int, int, int]], depth: int, half: int, turn: int = 32, bottom: int = 64, close=None) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Spanning links between sorted ``keys`` at up to ``bits`` differing bits, from node pairs ``start`` (ranges and
+    errors so far) at ``depth``; the first ``turn`` bits allow ``half`` errors, bits below ``bottom`` are zero.
+
+    Without ``close`` keys are distinct and near keys are links. With it keys may repeat, and a pair links only if
+    ``close(i, j)`` (array positions) holds too; pairs that are in one component already are not asked for.
+    """
     forest = Forest(len(keys))
     stack = [(depth, np.array(start, dtype=np.int64).reshape(-1, 5))]
     while stack:
@@ -118,18 +122,23 @@ def trie_links(keys: np.ndarray, bits: int, start: list[tuple[int, int, int, int
             stack += [(d, f[k : k + CHUNK]) for k in range(0, len(f), CHUNK)]
             continue
         alo, ahi, blo, bhi, err = f.T
-        live = (ahi > alo) & (bhi > blo) & (err <= (half if d <= 32 else bits)) & ~((alo == blo) & (ahi - alo < 2))
+        live = (ahi > alo) & (bhi > blo) & (err <= (half if d <= turn else bits)) & ~((alo == blo) & (ahi - alo < 2))
         f = f[live]
         if len(f):
             f = f[~forest.same(*f[:, :4].T)]
         if not len(f):
             continue
         alo, ahi, blo, bhi, err = f.T
-        whole = 64 - d <= bits - err if d >= 32 else np.zeros(len(f), bool)
+        whole = 64 - d <= bits - err if d >= turn and close is None else np.zeros(len(f), bool)
         for a0, a1, b0, b1 in f[whole][:, :4]:
             at = np.concatenate((np.arange(a0, a1), np.arange(b0, b1)))
             forest.add(np.full(len(at) - 1, at[0]), at[1:])
         leaf = ~whole & ((ahi - alo) * (bhi - blo) <= LEAF * LEAF)
+        if d == bottom and close is not None:
+            for pair in f[~leaf][:, :4]:
+                _pivots(forest, *pair, close)
+            f, leaf, whole = f[leaf], leaf[leaf], whole[leaf]
+            alo, ahi, blo, bhi, err = f.T
         if leaf.any():
             a0, na, b0, nb = alo[leaf], (ahi - alo)[leaf], blo[leaf], (bhi - blo)[leaf]
             n = na * nb
@@ -137,7 +146,11 @@ def trie_links(keys: np.ndarray, bits: int, start: list[tuple[int, int, int, int
             k = np.arange(int(n.sum())) - (np.cumsum(n) - n)[owner]
             i, j = a0[owner] + k // nb[owner], b0[owner] + k % nb[owner]
             near = (i != j) & (np.bitwise_count(keys[i] ^ keys[j]) <= bits)
-            forest.add(i[near], j[near])
+            i, j = i[near], j[near]
+            if close is not None and len(i):
+                near = close(i, j)
+                i, j = i[near], j[near]
+            forest.add(i, j)
         f = f[~whole & ~leaf]
         if not len(f):
             continue
@@ -149,6 +162,19 @@ def trie_links(keys: np.ndarray, bits: int, start: list[tuple[int, int, int, int
     return forest.links
 
 
+def _pivots(forest: Forest, a0: int, a1: int, b0: int, b1: int, close) -> None:
+    """Link two ranges of candidates: one row after the other meets those not yet in its component, until all are."""
+    other = np.arange(b0, b1)
+    for i in range(a0, a1):
+        j = other[forest.root[other] != forest.root[i]]
+        if not len(j):
+            if forest.same(*(np.array([x]) for x in (a0, a1, b0, b1)))[0]:
+                return
+            continue
+        j = j[close(np.full(len(j), i), j)]
+        forest.add(np.full(len(j), i), j)
+
+
 def _masks(width: int, errors: int) -> list[int]:
     return [m for m in range(1 << width) if m.bit_count() <= errors]
 
@@ -195,3 +221,89 @@ def near_duplicates(docs: DataFrame, bits: int = 4, words: int = 4) -> DataFrame
     lookup = cut(named.join(names, "root").select("fp", "component_id"))
     text = F.lower(F.lpad(F.hex("fp"), 16, "0"))
     return fps.join(lookup, "fp").select("doc_id", text.alias("fingerprint"), F.coalesce("component_id", "doc_id").alias("component_id"))
+
+
+#: Wide fingerprints: words of 64 bits, bits of a band (two bands a word), words that confirm a link.
+WIDE, BAND, CONFIRM = 10, 24, 4
+_SALTS = [np.uint64((k * 0x9E3779B97F4A7C15) & ((1 << 64) - 1)) for k in range(WIDE)]
+
+
+def wide_fingerprint(text: bytes, words: int = 5) -> list[int]:
+    """SimHash of ``WIDE`` words over the distinct shingles of ``words`` words; empty for a text without words."""
+    from xxhash import xxh64_intdigest
+
+    from utilseq.llm.common import mix
+
+    tokens = text.lower().split()
+    if not tokens:
+        return []
+    joined = b" ".join(tokens)
+    ends = np.cumsum(np.fromiter(map(len, tokens), np.int64, len(tokens)) + 1) - 1
+    if len(tokens) <= words:
+        pieces = {joined}
+    else:
+        starts = np.concatenate(([0], ends[:-words] + 1)).tolist()
+        pieces = {joined[a:b] for a, b in zip(starts, ends[words - 1 :].tolist(), strict=True)}
+    hashes = np.fromiter((xxh64_intdigest(p, 42) for p in pieces), np.uint64, len(pieces))
+    total = np.zeros(64 * WIDE, np.int64)
+    for lo in range(0, len(hashes), 8_192):
+        block = np.stack([mix(hashes[lo : lo + 8_192] ^ s) for s in _SALTS], axis=1)
+        total += np.unpackbits(block.view(np.uint8).reshape(len(block), -1), axis=1).sum(axis=0, dtype=np.int32)
+    return np.packbits(2 * total > len(hashes)).view(np.int64).tolist()
+
+
+def wide_fingerprints(docs: DataFrame, words: int = 5) -> DataFrame:
+    """(doc_id, wide): wide is empty for texts without words."""
+
+    def run(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([wide_fingerprint(t, words) for t in b.column(1).to_pylist()], pa.list_(pa.int64()))], names=["doc_id", "wide"])
+
+    return docs.select(F.col("doc_id").cast("bigint"), body(docs)).mapInArrow(run, "doc_id bigint, wide array<bigint>")
+
+
+def similar_links(nodes: DataFrame, limit: int, n: int) -> DataFrame:
+    """Edges (a, b) between ids of ``nodes`` (id, wide) that span the components of similar documents.
+
+    Twenty bands of 24 bits are each joined by two tries with one error allowed, one half of a band exact; a candidate
+    links if the first four words (256 bits) differ in at most ``limit`` bits. One row per band and trie and document.
+    """
+    shard = max(6, min(BAND // 2, (max(n, 1) // NODE).bit_length()))
+    keys, low = [], (1 << BAND // 2) - 1
+    for band in range(2 * WIDE):
+        x = F.shiftrightunsigned(F.col("wide")[band // 2], 64 - BAND if band % 2 else 32 - BAND).bitwiseAND(F.lit((1 << BAND) - 1).cast("bigint"))
+        turned = F.shiftleft(x.bitwiseAND(F.lit(low).cast("bigint")), BAND // 2).bitwiseOR(F.shiftrightunsigned(x, BAND // 2))
+        keys += [F.struct(F.lit(2 * band + k).alias("trie"), F.shiftleft(v, 64 - BAND).alias("key")) for k, v in ((0, x), (1, turned))]
+    sent = nodes.select("id", *[F.col("wide")[k].alias(f"v{k}") for k in range(CONFIRM)], F.explode(F.array(*keys)).alias("x"))
+    rows = sent.select("x.trie", "x.key", "id", *[f"v{k}" for k in range(CONFIRM)]).withColumn("head", F.shiftrightunsigned("key", 64 - shard).cast("int"))
+
+    def join(table: pa.Table) -> pa.Table:
+        key = table.column("key").to_numpy().view(np.uint64)
+        order = np.argsort(key, kind="stable")
+        ids = table.column("id").to_numpy()[order]
+        wide = np.stack([table.column(f"v{k}").to_numpy().view(np.uint64)[order] for k in range(CONFIRM)], axis=1)
+        close = lambda i, j: np.bitwise_count(wide[i] ^ wide[j]).sum(axis=1) <= limit
+        n = len(key)
+        found = trie_links(key[order], 1, [(0, n, 0, n, 0)], shard, 0, turn=BAND // 2, bottom=BAND, close=close)
+        a, b = (np.concatenate([ids[x[k]] for x in found]) if found else np.zeros(0, np.int64) for k in (0, 1))
+        return pa.table({"a": a, "b": b})
+
+    return rows.groupBy("trie", "head").applyInArrow(join, "a bigint, b bigint")
+
+
+def similar_documents(docs: DataFrame, similarity: float = 0.8, words: int = 5) -> DataFrame:
+    """(doc_id, component_id): groups of documents whose shingle sets are similar, by the smallest doc_id.
+
+    ``doc_id`` must be unique. The angle that a Jaccard similarity means for sets of equal size gives the share of
+    fingerprint bits that differ; a link may differ in that share of 256 bits plus one and a half standard deviations.
+    Texts without words are one group.
+    """
+    cosine = 2 * similarity / (1 + similarity)
+    p = float(np.arccos(cosine) / np.pi)
+    limit = int(64 * CONFIRM * p + 1.5 * np.sqrt(64 * CONFIRM * p * (1 - p)))
+    fps = written(wide_fingerprints(docs, words), "wide-fingerprints")
+    nodes = cut(fps.where("size(wide) > 0").groupBy("wide").agg(F.min("doc_id").alias("id")))
+    roots = cut(components(cut(similar_links(nodes.select("id", "wide"), limit, nodes.count()))))
+    named = nodes.join(roots, F.col("id") == F.col("node"), "left").select("wide", F.coalesce("root", "id").alias("component_id"))
+    empty = fps.where("size(wide) = 0").agg(F.min("doc_id").alias("component_id")).select(F.array().cast("array<bigint>").alias("wide"), "component_id")
+    return fps.join(cut(named.unionByName(empty)), "wide").select("doc_id", "component_id")
