@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -50,6 +52,10 @@ def partitioned_by_pid(df: DataFrame) -> DataFrame:
 
 
 def bucketed(df: DataFrame, name: str, column: str = "seq", buckets: int = 16) -> DataFrame:
-    """A bucketed table in the warehouse, so later joins and aggregates on ``column`` need no shuffle."""
+    """A bucketed table in the warehouse, so later joins and aggregates on ``column`` need no shuffle.
+
+    The table gets a fresh name below ``name``: a folder left by an earlier application is never in the way.
+    """
+    name = f"{name}_{uuid.uuid4().hex}"
     df.write.mode("overwrite").format("parquet").bucketBy(buckets, column).sortBy(column).saveAsTable(name)
     return df.sparkSession.table(name)
