@@ -253,7 +253,7 @@ def test_water_fill(spark):
     rows = [("r", "a", 1, 10, 100), ("r", "b", 1, 30, 100), ("r", "c", 2, 1000, 100), ("q", "a", 3, 5, 7), ("q", "b", 1, 9, 7)]
     df = spark.createDataFrame(rows, "p string, k string, weight long, cap long, amount long").select("p", "k", *[F.col(c).cast("decimal(38,0)").alias(c) for c in ("weight", "cap", "amount")])
     got = {(r["p"], r["k"]): int(r["given"]) for r in mixing.water_fill(df, ["p"], "k").collect()}
-    assert got == {("r", "a"): 10, ("r", "b"): 30, ("r", "c"): 60, ("q", "a"): 5, ("q", "b"): 2} or got[("q", "a")] == 5
+    assert got == {("r", "a"): 10, ("r", "b"): 30, ("r", "c"): 60, ("q", "a"): 5, ("q", "b"): 2}
 
 
 def test_mix(docs, odd, none):
@@ -285,9 +285,6 @@ def gear_cuts(t):
     h, last, out = 0, 0, []
     for k, b in enumerate(t):
         h = ((h << 1) + int(GEAR[b])) & ((1 << 64) - 1)
-        if k + 1 - last >= cdc_dedup.MAX_SIZE and not (h >> (64 - cdc_dedup.MASK_BITS) == 0):
-            if k + 1 - last == cdc_dedup.MAX_SIZE and k + 1 < len(t):
-                pass
         if h >> (64 - cdc_dedup.MASK_BITS) == 0 and k + 1 - last >= cdc_dedup.MIN_SIZE:
             out.append(k + 1)
             last = k + 1
@@ -305,6 +302,10 @@ def test_chunk_boundaries():
     shifted = cdc_dedup.boundaries(b"inserted words " + t)
     tail = {len(t) - c for c in got} & {len(t) + 15 - c for c in shifted}
     assert len(tail) > 0.95 * len(got)
+    period = b"abcdefghij klm nop qrs tuv wxyz, again and again and "
+    if not gear_cuts(period * 40):  # no boundary at all: cut at the same places of the period wherever it starts
+        one, two = cdc_dedup.boundaries(period * 90), cdc_dedup.boundaries(b"1234567" + period * 90)
+        assert {c % len(period) for c in one[1:-2]} == {(c - 7) % len(period) for c in two[1:-2]}
     assert cdc_dedup.boundaries(b"z" * 5000)[-1] == 5000 and cdc_dedup.boundaries(b"") == []
 
 
