@@ -49,13 +49,13 @@ def test_near_stage(spark):
                 pairs[j, k] += 1
             held[x].append(k)
     sure = [(a, b) for (a, b), n in pairs.items() if n / len(sets[a] | sets[b]) >= 0.8]
-    maybe = {k for (a, b), n in pairs.items() if n / len(sets[a] | sets[b]) >= 0.6 for k in (a, b)}
+    paired = {k for pair in sure for k in pair}
     comp = {r["doc_id"]: r["component_id"] for r in simhash_trie.similar_documents(docs).collect()}
     ids = [i for i, _ in have]
     caught = [comp[ids[a]] == comp[ids[b]] for a, b in sure]
-    assert len(sure) >= 5 and sum(caught) >= 0.75 * len(caught)
-    for k, i in enumerate(ids):  # clean documents stay alone
-        assert k in maybe or not sets[k] or comp[i] == i
+    assert len(sure) >= 5 and sum(caught) >= 0.85 * len(caught)
+    for k, i in enumerate(ids):  # documents below the threshold stay alone
+        assert k in paired or not sets[k] or comp[i] == i
     out = cp.drop_near_copies(spark, docs, SF)
     assert out.schema == docs.schema and set(rows(out)) == {i for i, c in comp.items() if i == c}
 
@@ -74,6 +74,18 @@ def test_similar_links_need_no_pairs(spark):
     assert all(comp[k] == 0 for k in range(300)) and all(comp[1000 + k] == 1000 + k for k in range(100))
 
 
+def test_similar_documents_keep_the_threshold(spark):
+    """Twenty shingles each: 18 of 22 shared links (0.82), 17 of 23 does not (0.74); short texts compare whole."""
+    w = [f"word{k}" for k in range(60)]
+    texts = [w[:24], w[2:24] + w[40:42], w[30:54], w[33:57], ["a", "b"], ["A", "b"], ["a", "c"], [], []]
+    df = spark.createDataFrame([(k, " ".join(t)) for k, t in enumerate(texts)], "doc_id bigint, text string")
+    comp = {x["doc_id"]: x["component_id"] for x in simhash_trie.similar_documents(df).collect()}
+    assert comp == {0: 0, 1: 0, 2: 2, 3: 3, 4: 4, 5: 4, 6: 6, 7: 7, 8: 7}
+    edges = spark.createDataFrame([(0, 1), (2, 3), (4, 5), (4, 6)], "a bigint, b bigint")
+    near = simhash_trie.similar_enough(edges, df, 0.8, 5)
+    assert sorted(tuple(r) for r in near.collect()) == [(0, 1), (4, 5)]
+
+
 def test_contamination_stage(spark, docs):
     items = [r["text"] for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()]
     out = cp.drop_contaminated(spark, docs, SF)

@@ -17,12 +17,14 @@ component; an empty table gives no rows.
 
 from __future__ import annotations
 
+from fractions import Fraction
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from utilseq.llm.common import body, components
+from utilseq.llm.common import body, components, small
 from utilseq.session import cut, written
 
 #: Distinct fingerprints that a node pair's side may hold on average.
@@ -107,14 +109,15 @@ def _halves(keys, lo, hi, depth):
     return np.clip(np.searchsorted(keys, prefix | np.uint64(1 << (63 - depth))), lo, hi)
 
 
-def trie_links(keys: np.ndarray, bits: int, start: list[tuple[int, int, int, int, int]], depth: int, half: int, turn: int = 32, bottom: int = 64, close=None) -> list[tuple[np.ndarray, np.ndarray]]:
+def trie_links(keys: np.ndarray, bits: int, start: list[tuple[int, int, int, int, int]], depth: int, half: int, turn: int = 32, bottom: int = 64, close=None, forest: Forest | None = None) -> list[tuple[np.ndarray, np.ndarray]]:
     """Spanning links between sorted ``keys`` at up to ``bits`` differing bits, from node pairs ``start`` (ranges and
     errors so far) at ``depth``; the first ``turn`` bits allow ``half`` errors, bits below ``bottom`` are zero.
 
-    Without ``close`` keys are distinct and near keys are links. With it keys may repeat, and a pair links only if
-    ``close(i, j)`` (array positions) holds too; pairs that are in one component already are not asked for.
+    Without ``close`` keys are distinct and near keys are links. With it keys may repeat, and of the pairs (i, j) of
+    array positions only those link that ``close(i, j)`` returns, best first; pairs that are in one component already are
+    not asked for. A ``forest`` given is grown, so that its links count from the start.
     """
-    forest = Forest(len(keys))
+    forest = Forest(len(keys)) if forest is None else forest
     stack = [(depth, np.array(start, dtype=np.int64).reshape(-1, 5))]
     while stack:
         d, f = stack.pop()
@@ -148,8 +151,7 @@ def trie_links(keys: np.ndarray, bits: int, start: list[tuple[int, int, int, int
             near = (i != j) & (np.bitwise_count(keys[i] ^ keys[j]) <= bits)
             i, j = i[near], j[near]
             if close is not None and len(i):
-                near = close(i, j)
-                i, j = i[near], j[near]
+                i, j = close(i, j)
             forest.add(i, j)
         f = f[~whole & ~leaf]
         if not len(f):
@@ -171,8 +173,7 @@ def _pivots(forest: Forest, a0: int, a1: int, b0: int, b1: int, close) -> None:
             if forest.same(*(np.array([x]) for x in (a0, a1, b0, b1)))[0]:
                 return
             continue
-        j = j[close(np.full(len(j), i), j)]
-        forest.add(np.full(len(j), i), j)
+        forest.add(*close(np.full(len(j), i), j))
 
 
 def _masks(width: int, errors: int) -> list[int]:
@@ -223,56 +224,68 @@ def near_duplicates(docs: DataFrame, bits: int = 4, words: int = 4) -> DataFrame
     return fps.join(lookup, "fp").select("doc_id", text.alias("fingerprint"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
-#: Wide fingerprints: words of 64 bits, bits of a band (two bands a word), words that confirm a link.
-WIDE, BAND, CONFIRM = 10, 24, 4
+#: Wide fingerprints: words of 64 bits, bits of a band (768 bits make 32 bands), words that say how near a pair is.
+WIDE, BAND, CONFIRM = 12, 24, 4
+#: Standard deviations of the differing bits: this far above the expected number a pair is still checked, this far below
+#: it is taken without a check.
+LOOSE, SURE = 3, 3.5
 _SALTS = [np.uint64((k * 0x9E3779B97F4A7C15) & ((1 << 64) - 1)) for k in range(WIDE)]
 
 
-def wide_fingerprint(text: bytes, words: int = 5) -> list[int]:
-    """SimHash of ``WIDE`` words over the distinct shingles of ``words`` words; empty for a text without words."""
+def shingle_set(text: bytes, words: int = 5) -> np.ndarray:
+    """Sorted digests of a text's distinct shingles of ``words`` words (fewer words: the whole sequence; none: empty)."""
     from xxhash import xxh64_intdigest
 
-    from utilseq.llm.common import mix
-
     tokens = text.lower().split()
     if not tokens:
-        return []
+        return np.zeros(0, np.uint64)
     joined = b" ".join(tokens)
-    ends = np.cumsum(np.fromiter(map(len, tokens), np.int64, len(tokens)) + 1) - 1
     if len(tokens) <= words:
-        pieces = {joined}
-    else:
-        starts = np.concatenate(([0], ends[:-words] + 1)).tolist()
-        pieces = {joined[a:b] for a, b in zip(starts, ends[words - 1 :].tolist(), strict=True)}
-    hashes = np.fromiter((xxh64_intdigest(p, 42) for p in pieces), np.uint64, len(pieces))
+        return np.array([xxh64_intdigest(joined, 42)], np.uint64)
+    ends = np.cumsum(np.fromiter(map(len, tokens), np.int64, len(tokens)) + 1) - 1
+    starts = np.concatenate(([0], ends[:-words] + 1)).tolist()
+    return np.unique(np.fromiter((xxh64_intdigest(joined[a:b], 42) for a, b in zip(starts, ends[words - 1 :].tolist(), strict=True)), np.uint64, len(starts)))
+
+
+def wide_fingerprint(text: bytes, words: int = 5) -> np.ndarray:
+    """SimHash of ``WIDE`` words over the distinct shingles of ``words`` words, as bytes; empty for a text without words."""
+    from utilseq.llm.common import mix
+
+    hashes = shingle_set(text, words)
+    if not len(hashes):
+        return np.zeros(0, np.uint8)
     total = np.zeros(64 * WIDE, np.int64)
     for lo in range(0, len(hashes), 8_192):
         block = np.stack([mix(hashes[lo : lo + 8_192] ^ s) for s in _SALTS], axis=1)
         total += np.unpackbits(block.view(np.uint8).reshape(len(block), -1), axis=1).sum(axis=0, dtype=np.int32)
-    return np.packbits(2 * total > len(hashes)).view(np.int64).tolist()
+    return np.packbits(2 * total > len(hashes))
 
 
 def wide_fingerprints(docs: DataFrame, words: int = 5) -> DataFrame:
-    """(doc_id, wide): wide is empty for texts without words."""
+    """(doc_id, wide, bands): the fingerprint as longs and its bands of 24 bits; both empty for texts without words."""
 
     def run(batches):
         for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([wide_fingerprint(t, words) for t in b.column(1).to_pylist()], pa.list_(pa.int64()))], names=["doc_id", "wide"])
+            found = [wide_fingerprint(t, words) for t in b.column(1).to_pylist()]
+            wide = pa.array([f.view(np.int64).tolist() for f in found], pa.list_(pa.int64()))
+            bands = pa.array([(f.reshape(-1, 3).astype(np.int32) @ np.array([1 << 16, 1 << 8, 1], np.int32)).tolist() for f in found], pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([b.column(0), wide, bands], names=["doc_id", "wide", "bands"])
 
-    return docs.select(F.col("doc_id").cast("bigint"), body(docs)).mapInArrow(run, "doc_id bigint, wide array<bigint>")
+    return docs.select(F.col("doc_id").cast("bigint"), body(docs)).mapInArrow(run, "doc_id bigint, wide array<bigint>, bands array<int>")
 
 
-def similar_links(nodes: DataFrame, limit: int, n: int) -> DataFrame:
-    """Edges (a, b) between ids of ``nodes`` (id, wide) that span the components of similar documents.
+def similar_links(nodes: DataFrame, sure: int, loose: int, n: int) -> DataFrame:
+    """Edges (a, b, sure) between ids of ``nodes`` (id, wide, bands) that span the components of candidates.
 
-    Twenty bands of 24 bits are each joined by two tries with one error allowed, one half of a band exact; a candidate
-    links if the first four words (256 bits) differ in at most ``limit`` bits. One row per band and trie and document.
+    Every band is joined by two tries with one error allowed, one half of a band exact. A candidate differs in at most
+    ``loose`` of the first 256 bits. A task first spans what differs in at most ``sure`` bits, then adds the others from
+    near to far. One row per band and trie and document.
     """
-    shard = max(6, min(BAND // 2, (max(n, 1) // NODE).bit_length()))
-    keys, low = [], (1 << BAND // 2) - 1
-    for band in range(2 * WIDE):
-        x = F.shiftrightunsigned(F.col("wide")[band // 2], 64 - BAND if band % 2 else 32 - BAND).bitwiseAND(F.lit((1 << BAND) - 1).cast("bigint"))
-        turned = F.shiftleft(x.bitwiseAND(F.lit(low).cast("bigint")), BAND // 2).bitwiseOR(F.shiftrightunsigned(x, BAND // 2))
+    shard, half = max(6, min(BAND // 2, (max(n, 1) // NODE).bit_length())), BAND // 2
+    keys = []
+    for band in range(64 * WIDE // BAND):
+        x = F.col("bands")[band].cast("bigint")
+        turned = F.shiftleft(x.bitwiseAND(F.lit((1 << half) - 1).cast("bigint")), half).bitwiseOR(F.shiftrightunsigned(x, half))
         keys += [F.struct(F.lit(2 * band + k).alias("trie"), F.shiftleft(v, 64 - BAND).alias("key")) for k, v in ((0, x), (1, turned))]
     sent = nodes.select("id", *[F.col("wide")[k].alias(f"v{k}") for k in range(CONFIRM)], F.explode(F.array(*keys)).alias("x"))
     rows = sent.select("x.trie", "x.key", "id", *[f"v{k}" for k in range(CONFIRM)]).withColumn("head", F.shiftrightunsigned("key", 64 - shard).cast("int"))
@@ -282,28 +295,63 @@ def similar_links(nodes: DataFrame, limit: int, n: int) -> DataFrame:
         order = np.argsort(key, kind="stable")
         ids = table.column("id").to_numpy()[order]
         wide = np.stack([table.column(f"v{k}").to_numpy().view(np.uint64)[order] for k in range(CONFIRM)], axis=1)
-        close = lambda i, j: np.bitwise_count(wide[i] ^ wide[j]).sum(axis=1) <= limit
-        n = len(key)
-        found = trie_links(key[order], 1, [(0, n, 0, n, 0)], shard, 0, turn=BAND // 2, bottom=BAND, close=close)
-        a, b = (np.concatenate([ids[x[k]] for x in found]) if found else np.zeros(0, np.int64) for k in (0, 1))
-        return pa.table({"a": a, "b": b})
 
-    return rows.groupBy("trie", "head").applyInArrow(join, "a bigint, b bigint")
+        def within(limit: int):
+            def close(i, j):
+                far = np.bitwise_count(wide[i] ^ wide[j]).sum(axis=1)
+                best = np.argsort(far, kind="stable")
+                best = best[far[best] <= limit]
+                return i[best], j[best]
+
+            return close
+
+        n, forest, ends = len(key), Forest(len(key)), []
+        for limit in (sure, loose):
+            trie_links(key[order], 1, [(0, n, 0, n, 0)], shard, 0, turn=half, bottom=BAND, close=within(limit), forest=forest)
+            ends.append(sum(len(x) for x, _ in forest.links))
+        a, b = (np.concatenate([ids[x[k]] for x in forest.links]) if forest.links else np.zeros(0, np.int64) for k in (0, 1))
+        return pa.table({"a": np.minimum(a, b), "b": np.maximum(a, b), "sure": np.arange(len(a)) < ends[0]})
+
+    return rows.groupBy("trie", "head").applyInArrow(join, "a bigint, b bigint, sure boolean")
+
+
+def similar_enough(edges: DataFrame, docs: DataFrame, similarity: float, words: int) -> DataFrame:
+    """The ``edges`` (a, b) whose documents' shingle sets have a Jaccard similarity of ``similarity`` or more."""
+    ratio = Fraction(str(similarity))
+
+    def run(batches):
+        for b in batches:
+            sets = [shingle_set(t, words).view(np.int64) for t in b.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.list_(pa.int64()))], names=["id", "shingles"])
+
+    asked = edges.select(F.explode(F.array("a", "b")).alias("id")).distinct()
+    texts = docs.select(F.col("doc_id").cast("bigint").alias("id"), body(docs).alias("body")).join(small(cut(asked), 32), "id", "left_semi")
+    sets = written(texts.mapInArrow(run, "id bigint, shingles array<bigint>"), "shingle-sets")
+    left, right = (sets.select(F.col("id").alias(k), F.col("shingles").alias(f"{k}_set")) for k in ("a", "b"))
+    both = F.size(F.array_intersect("a_set", "b_set"))
+    shared = edges.join(left, "a").join(right, "b").select("a", "b", both.alias("both"), (F.size("a_set") + F.size("b_set") - both).alias("either"))
+    return shared.where(F.col("both") * ratio.denominator >= F.col("either") * ratio.numerator).select("a", "b")
 
 
 def similar_documents(docs: DataFrame, similarity: float = 0.8, words: int = 5) -> DataFrame:
     """(doc_id, component_id): groups of documents whose shingle sets are similar, by the smallest doc_id.
 
     ``doc_id`` must be unique. The angle that a Jaccard similarity means for sets of equal size gives the share of
-    fingerprint bits that differ; a link may differ in that share of 256 bits plus one and a half standard deviations.
-    Texts without words are one group.
+    fingerprint bits that differ. Pairs of far fewer differing bits link as they are; the others link after a check of
+    their shingle sets, unless the sure links have joined them already. Texts without words are one group.
     """
-    cosine = 2 * similarity / (1 + similarity)
-    p = float(np.arccos(cosine) / np.pi)
-    limit = int(64 * CONFIRM * p + 1.5 * np.sqrt(64 * CONFIRM * p * (1 - p)))
+    p = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
+    mean, spread = 64 * CONFIRM * p, np.sqrt(64 * CONFIRM * p * (1 - p))
     fps = written(wide_fingerprints(docs, words), "wide-fingerprints")
-    nodes = cut(fps.where("size(wide) > 0").groupBy("wide").agg(F.min("doc_id").alias("id")))
-    roots = cut(components(cut(similar_links(nodes.select("id", "wide"), limit, nodes.count()))))
+    nodes = cut(fps.where("size(wide) > 0").groupBy("wide").agg(F.min("doc_id").alias("id"), F.first("bands").alias("bands")))
+    found = cut(similar_links(nodes, int(mean - SURE * spread), int(mean + LOOSE * spread), nodes.count()))
+    sure = cut(components(found.where("sure").select("a", "b")))
+    named = found.where("not sure").select("a", "b").distinct()
+    for end in ("a", "b"):
+        named = named.join(sure.select(F.col("node").alias(end), F.col("root").alias(f"{end}_root")), end, "left")
+    open_ = cut(named.where("coalesce(a_root, a) <> coalesce(b_root, b)").select("a", "b"))
+    checked = similar_enough(open_, docs, similarity, words)
+    roots = cut(components(checked.unionByName(sure.select(F.col("node").alias("a"), F.col("root").alias("b")))))
     named = nodes.join(roots, F.col("id") == F.col("node"), "left").select("wide", F.coalesce("root", "id").alias("component_id"))
     empty = fps.where("size(wide) = 0").agg(F.min("doc_id").alias("component_id")).select(F.array().cast("array<bigint>").alias("wide"), "component_id")
     return fps.join(cut(named.unionByName(empty)), "wide").select("doc_id", "component_id")
