@@ -16,6 +16,7 @@ def main() -> None:
     from utilseq.plans import metrics
     from utilseq.plans.level_wise import mine_level_wise
     from utilseq.session import ship
+    from utilseq.sources import synth
     from utilseq.sources import workloads as W
 
     sf = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
@@ -28,7 +29,8 @@ def main() -> None:
     retail = W.replicated(basket, 5, m).persist()
     part = W.basket(spark, sf, "part", m=m).persist()
     click = W.click(spark, sf, "type", m=m).persist()
-    for df in (basket, retail, part, click):
+    made = synth.generate(spark, 60_000, m=m).persist()
+    for df in (basket, retail, part, click, made):
         df.count()
     rows = {"basket": basket.select("seq").distinct().count(), "retail": retail.select("seq").distinct().count(), "click": click.select("seq").distinct().count()}
     t = Threshold.of
@@ -45,10 +47,12 @@ def main() -> None:
         "full_retail_x5_1pct": lambda: M.mine(retail, t(percent=1)).patterns,
         "basic_retail_x5_1pct": lambda: M.mine_basic(retail, t(percent=1)).patterns,
         "single_retail_x5_2pct": lambda: M.mine_single_node(retail, t(percent=2)).patterns,
-        "full_basket_part_005pct": lambda: M.mine(part, t(percent="0.05"), max_len=3).patterns,
-        "basic_basket_part_005pct": lambda: M.mine_basic(part, t(percent="0.05"), max_len=3).patterns,
+        "full_basket_part_0008pct": lambda: M.mine(part, t(percent="0.008"), max_len=2).patterns,
+        "basic_basket_part_0008pct": lambda: M.mine_basic(part, t(percent="0.008"), max_len=2).patterns,
         "full_click_type_10pct": lambda: M.mine(click, t(percent=10), max_len=4).patterns,
         "basic_click_type_10pct": lambda: M.mine_basic(click, t(percent=10), max_len=4).patterns,
+        "full_synthetic_03pct": lambda: M.mine(made, t(percent="0.3"), max_len=3).patterns,
+        "basic_synthetic_03pct": lambda: M.mine_basic(made, t(percent="0.3"), max_len=3).patterns,
     }
     seconds, answers = {}, {}
     for name, run in runs.items():
@@ -67,7 +71,8 @@ def main() -> None:
         "counters_basket_log_2pct": counters,
         "ratios": {
             "basic_over_full_retail": round(seconds["basic_retail_x5_2pct"] / seconds["full_retail_x5_2pct"], 2),
-            "basic_over_full_part": round(seconds["basic_basket_part_005pct"] / seconds["full_basket_part_005pct"], 2),
+            "basic_over_full_part": round(seconds["basic_basket_part_0008pct"] / seconds["full_basket_part_0008pct"], 2),
+            "basic_over_full_synthetic": round(seconds["basic_synthetic_03pct"] / seconds["full_synthetic_03pct"], 2),
             "single_over_full_retail": round(seconds["single_retail_x5_2pct"] / seconds["full_retail_x5_2pct"], 2),
             "sequences_per_second_retail": round(rows["retail"] / seconds["full_retail_x5_2pct"]),
         },
