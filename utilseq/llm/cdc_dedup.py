@@ -22,6 +22,8 @@ from utilseq.llm.common import KEY, body, gear_hash, small, with_row_key
 from utilseq.session import written
 
 MIN_SIZE, MAX_SIZE, MASK_BITS, MIN_RUN = 32, 1024, 5, 96
+#: A digest is hot when more than one in HEAVY chunk rows carries it; its rows are dealt over SALTS keys.
+HEAVY, SALTS = 1024, 64
 CHUNK = "rid bigint, doc_id bigint, start int, stop int, d1 bigint, d2 bigint"
 OUT = "doc_id bigint, n_bytes bigint, n_chunks bigint, n_dup_chunks bigint, n_removed bigint, spans string"
 
@@ -94,17 +96,24 @@ def _chunk_batch(rid, ids, starts, stops, digests) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays(cols, names=[c.split()[0] for c in CHUNK.split(", ")])
 
 
-def repeats(docs: DataFrame, min_size: int = MIN_SIZE) -> tuple[DataFrame, DataFrame]:
+def repeats(docs: DataFrame, min_size: int = MIN_SIZE, heavy: int = HEAVY) -> tuple[DataFrame, DataFrame]:
     """(all chunks, repeated chunks): repeated ones are not the first of their digest and long enough to count.
 
     The first of a digest is a minimum, combined before the shuffle; chunk rows then meet only digests that occur twice.
-    Both grow with the corpus, so they meet by shuffle at every size, where a hot digest's rows can be split.
+    Both grow with the corpus, so they meet by shuffle at every size. Digests that hold over one in ``heavy`` chunk rows,
+    of which there are fewer than ``heavy``, are known to every task: their rows are dealt over ``SALTS`` keys by row, and
+    their firsts are repeated under each.
     """
     rows = written(chunks(docs), "chunks")
     long = rows.where(F.col("stop") - F.col("start") >= min_size)
     place = F.struct("doc_id", "rid", "start")
-    firsts = long.groupBy("d1", "d2").agg(F.count("*").alias("n"), F.min(place).alias("first")).where("n > 1").select("d1", "d2", "first")
-    again = long.join(firsts, ["d1", "d2"]).where(place != F.col("first")).select("rid", "start", "stop")
+    firsts = written(long.groupBy("d1", "d2").agg(F.count("*").alias("n"), F.min(place).alias("first")).where("n > 1"), "first-chunks")
+    many = F.col("n") * heavy > F.lit(rows.count())
+    hot = firsts.where(many).select("d1", "d2", F.lit(SALTS).alias("salts"))
+    salted = firsts.select("d1", "d2", "first", F.explode(F.sequence(F.lit(0), F.when(many, SALTS - 1).otherwise(0))).alias("salt"))
+    salt = F.when(F.col("salts").isNull(), 0).otherwise(F.pmod(F.xxhash64("rid", "start"), F.lit(SALTS)).cast("int"))
+    dealt = long.join(F.broadcast(hot), ["d1", "d2"], "left").withColumn("salt", salt)
+    again = dealt.join(salted.hint("merge"), ["d1", "d2", "salt"]).where(place != F.col("first")).select("rid", "start", "stop")
     return rows, again
 
 
@@ -118,18 +127,24 @@ def _runs(pairs, min_run: int) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out if b - a >= min_run]
 
 
-def removals(docs: DataFrame, min_run: int = MIN_RUN) -> DataFrame:
-    """(rid, n_dup_chunks, spans): byte runs to remove, for documents that have any repeated chunk."""
-    _, again = repeats(docs)
+def _cuts(again: DataFrame, min_run: int) -> DataFrame:
+    """(rid, n_dup_chunks, cuts, n_removed, spans) per document with repeated chunks: runs to remove as numbers and text."""
     per_doc = again.groupBy("rid").agg(F.collect_list(F.struct("start", "stop")).alias("again"))
 
     def run(batches):
         for b in batches:
-            spans = [_runs([(x["start"], x["stop"]) for x in v], min_run) for v in b.column(1).to_pylist()]
-            n = pa.array([len(v) for v in b.column(1).to_pylist()], pa.int64())
-            yield pa.RecordBatch.from_arrays([b.column(0), n, pa.array([[y for s in v for y in s] for v in spans], pa.list_(pa.int64()))], names=["rid", "n_dup_chunks", "spans"])
+            rows = b.column(1).to_pylist()
+            found = [_runs([(x["start"], x["stop"]) for x in v], min_run) for v in rows]
+            cols = [
+                b.column(0),
+                pa.array([len(v) for v in rows], pa.int64()),
+                pa.array([[y for s in v for y in s] for v in found], pa.list_(pa.int64())),
+                pa.array([sum(y - x for x, y in v) for v in found], pa.int64()),
+                pa.array([",".join(f"{x}:{y}" for x, y in v) for v in found], pa.string()),
+            ]
+            yield pa.RecordBatch.from_arrays(cols, names=["rid", "n_dup_chunks", "cuts", "n_removed", "spans"])
 
-    return per_doc.mapInArrow(run, "rid bigint, n_dup_chunks bigint, spans array<bigint>")
+    return per_doc.mapInArrow(run, "rid bigint, n_dup_chunks bigint, cuts array<bigint>, n_removed bigint, spans string")
 
 
 def report(docs: DataFrame, min_run: int = MIN_RUN) -> DataFrame:
@@ -137,30 +152,18 @@ def report(docs: DataFrame, min_run: int = MIN_RUN) -> DataFrame:
     keyed = with_row_key(docs, "doc_id", "text")
     rows, again = repeats(keyed)
     sizes = rows.groupBy("rid").agg(F.count("*").alias("n_chunks"), F.max("stop").cast("bigint").alias("n_bytes"))
-    per_doc = again.groupBy("rid").agg(F.count("*").alias("n_dup_chunks"), F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("again"))
-    seed = F.array().cast("array<struct<start:int,stop:int>>")
-    joined = F.aggregate(
-        "again",
-        seed,
-        lambda acc, x: F.when(
-            (F.size(acc) > 0) & (F.try_element_at(acc, F.lit(-1))["stop"] == x["start"]),
-            F.concat(F.slice(acc, 1, F.greatest(F.size(acc) - 1, F.lit(0))), F.array(F.struct(F.try_element_at(acc, F.lit(-1))["start"].alias("start"), x["stop"].alias("stop")))),
-        ).otherwise(F.concat(acc, F.array(x))),
-    )
-    kept = F.filter(joined, lambda x: x["stop"] - x["start"] >= min_run)
-    spans = per_doc.select("rid", "n_dup_chunks", kept.alias("cut"))
-    removed = F.aggregate(F.col("cut"), F.lit(0).cast("bigint"), lambda a, x: a + (x["stop"] - x["start"]))
-    text = F.array_join(F.transform("cut", lambda x: F.concat_ws(":", x["start"].cast("string"), x["stop"].cast("string"))), ",")
-    out = keyed.select("rid", F.col("doc_id").cast("bigint").alias("doc_id")).join(sizes, "rid", "left").join(spans, "rid", "left")
-    zero = lambda c: F.coalesce(c, F.lit(0)).cast("bigint")
-    return out.select("doc_id", zero(F.col("n_bytes")).alias("n_bytes"), zero(F.col("n_chunks")).alias("n_chunks"), zero(F.col("n_dup_chunks")).alias("n_dup_chunks"), zero(removed).alias("n_removed"), F.coalesce(text, F.lit("")).alias("spans"))
+    ids = keyed.select("rid", F.col("doc_id").cast("bigint").alias("doc_id"))
+    out = ids.join(sizes, "rid", "left").join(_cuts(again, min_run), "rid", "left")
+    counts = [F.coalesce(F.col(c), F.lit(0)).cast("bigint").alias(c) for c in ("n_bytes", "n_chunks", "n_dup_chunks", "n_removed")]
+    return out.select("doc_id", *counts, F.coalesce("spans", F.lit("")).alias("spans"))
 
 
 def remove(docs: DataFrame, min_run: int = MIN_RUN) -> DataFrame:
     """``docs`` with repeated runs cut out of ``text``; other columns unchanged. A run never starts or ends inside a
     character: its edges move inwards to character starts."""
     keyed = with_row_key(docs, *docs.columns, name=KEY)
-    spans = removals(keyed.select(F.col(KEY).alias("rid"), "doc_id", "text"), min_run).select(F.col("rid").alias("cut_rid"), F.col("spans").alias("cut_spans"))
+    _, again = repeats(keyed.select(F.col(KEY).alias("rid"), "doc_id", "text"))
+    spans = _cuts(again, min_run).select(F.col("rid").alias("cut_rid"), F.col("cuts").alias("cut_spans"))
     rows = keyed.join(small(written(spans, "cut-spans"), 128), F.col(KEY) == F.col("cut_rid"), "left")
 
     def apply(texts: pa.Array, cuts: pa.Array) -> pa.Array:
