@@ -377,8 +377,9 @@ def test_simhash(docs, odd, odd_rows, none):
     assert simhash_trie.near_duplicates(none).count() == 0
 
 
-@pytest.mark.parametrize("bits", [1, 2, 3, 4, 6])
-def test_trie_links_span_all_components(spark, bits):
+@pytest.mark.parametrize(("bits", "limit"), [(1, simhash_trie.HOT), (2, simhash_trie.HOT), (3, 150), (4, simhash_trie.HOT), (4, 150), (4, 20), (6, simhash_trie.HOT), (6, 100)])
+def test_trie_links_span_all_components(spark, bits, limit):
+    """Small limits split the node pairs around the seeds, the smallest down to the middle of the key."""
     r = random.Random(bits)
     seeds = [r.getrandbits(64) for _ in range(40)]
     fps = set(seeds)
@@ -392,7 +393,7 @@ def test_trie_links_span_all_components(spark, bits):
     fps |= {base | k for k in range(256)}  # a dense ball at the trie's bottom
     fps = sorted(fps)
     df = spark.createDataFrame([(f - (1 << 64) if f >> 63 else f,) for f in fps], "fp bigint")
-    got = {x["node"]: x["root"] for x in components(simhash_trie.links(df, bits)).collect()}
+    got = {x["node"]: x["root"] for x in components(simhash_trie.links(df, bits, limit=limit)).collect()}
     roots, ours = linked(fps, bits), []
     for f in fps:
         s = f - (1 << 64) if f >> 63 else f

@@ -7,7 +7,7 @@ fingerprint zero, linked like any other. Fingerprints link at up to ``bits`` dif
 The join walks pairs of trie nodes together, adds up differing bits on the way and drops a pair whose errors exceed the
 budget. Two tries are walked: by pigeonhole, two linked fingerprints differ in at most half of the budget in one half of
 the bits, so one trie starts with the upper half and allows bits//2 errors there, the other with the lower half and
-allows (bits-1)//2. Node pairs below a common prefix length are dealt to tasks. A task reports a spanning forest of its
+allows (bits-1)//2. Node pairs below a common prefix length are dealt to tasks, hot ones after a split at longer prefixes. A task reports a spanning forest of its
 links, never all pairs: pairs of nodes already in one component are skipped, and nodes whose remaining bits fit the
 remaining budget are linked whole.
 
@@ -18,6 +18,7 @@ component; an empty table gives no rows.
 from __future__ import annotations
 
 from fractions import Fraction
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -29,6 +30,8 @@ from utilseq.session import cut, written
 
 #: Distinct fingerprints that a node pair's side may hold on average.
 NODE = 65_536
+#: Keys of a node pair beyond which it is split, and by how many bits at a time.
+HOT, STEP = 1_048_576, 6
 CHUNK = 150_000
 LEAF = 6
 
@@ -180,36 +183,62 @@ def _masks(width: int, errors: int) -> list[int]:
     return [m for m in range(1 << width) if m.bit_count() <= errors]
 
 
-def links(fps: DataFrame, bits: int = 4, n: int | None = None) -> DataFrame:
-    """Edges (a, b) between distinct fingerprints (column fp) that span every component of the link graph."""
+def _split(rows: DataFrame, width: int, budgets: dict[int, int], limit: int) -> list[DataFrame]:
+    """``rows`` (trie, width, lo, hi, key) of node pairs, those of more than ``limit`` keys taken to longer prefixes.
+
+    A pair's children are the pairs of their nodes ``STEP`` bits further down whose errors stay within the trie's budget,
+    so a hot prefix spreads over many tasks and no link is lost. The budgets hold for the first 32 bits; there it ends.
+    """
+    group, calm = ["trie", "lo", "hi"], []
+    own_errors = F.bit_count(F.col("lo").bitwiseXOR(F.col("hi")))
+    while width < 32:
+        hot = cut(rows.groupBy(*group).agg(F.count("*").alias("n")).where(F.col("n") > limit).select(*group))
+        held = hot.count()
+        if not held:
+            break
+        hot, step = small(hot, 48, held), min(STEP, 32 - width)
+        calm.append(rows.join(hot, group, "left_anti"))
+        width += step
+        spare = F.coalesce(*[F.when(F.col("trie") == t, F.lit(n)) for t, n in budgets.items()]) - own_errors
+        choices = [F.when(spare == k, F.array(*[F.lit(m).cast("bigint") for m in _masks(step, k)])) for k in range(max(budgets.values()) + 1)]
+        own = F.shiftrightunsigned("key", 64 - width)
+        other = own.bitwiseXOR(F.shiftleft(F.col("lo").bitwiseXOR(F.col("hi")), step)).bitwiseXOR(F.col("mask"))
+        grown = rows.join(hot, group, "left_semi").withColumn("mask", F.explode(F.coalesce(*choices)))
+        rows = cut(grown.select("trie", F.lit(width).alias("width"), F.least(own, other).alias("lo"), F.greatest(own, other).alias("hi"), "key"))
+    return [*calm, rows]
+
+
+def links(fps: DataFrame, bits: int = 4, n: int | None = None, limit: int = HOT) -> DataFrame:
+    """Edges (a, b) between distinct fingerprints (column fp) that span every component of the link graph.
+
+    Node pairs of more than ``limit`` keys are split further down the tries before any task walks them.
+    """
     n = fps.count() if n is None else n
-    width = max(5, (max(n, 1) // NODE).bit_length())
-    if width > 14:
-        width = 14
+    width = min(14, max(5, (max(n, 1) // NODE).bit_length()))
+    budgets = {trie: half for trie, half in ((0, bits // 2), (1, (bits - 1) // 2)) if half >= 0}
     parts = []
-    for trie, half in ((0, bits // 2), (1, (bits - 1) // 2)):
-        if half < 0:
-            continue
+    for trie, half in budgets.items():
         key = F.col("fp") if trie == 0 else F.shiftleft("fp", 32).bitwiseOR(F.shiftrightunsigned("fp", 32))
-        masks = F.array(*[F.lit(m) for m in _masks(width, half)])
-        head = F.shiftrightunsigned("key", 64 - width).cast("int")
-        rows = fps.select(key.alias("key")).select("key", head.alias("head"), F.explode(masks).alias("mask"))
+        masks = F.array(*[F.lit(m).cast("bigint") for m in _masks(width, half)])
+        rows = fps.select(key.alias("key")).select("key", F.shiftrightunsigned("key", 64 - width).alias("head"), F.explode(masks).alias("mask"))
         other = F.col("head").bitwiseXOR(F.col("mask"))
-        parts.append(rows.select(F.lit(trie).alias("trie"), F.least("head", other).alias("lo"), F.greatest("head", other).alias("hi"), "key"))
+        parts.append(rows.select(F.lit(trie).alias("trie"), F.lit(width).alias("width"), F.least("head", other).alias("lo"), F.greatest("head", other).alias("hi"), "key"))
+    both = reduce(DataFrame.unionByName, parts)
+    if n > limit:  # no pair can hold more than all keys
+        both = reduce(DataFrame.unionByName, _split(both, width, budgets, limit))
 
     def join(table: pa.Table) -> pa.Table:
-        trie, lo, hi = (table.column(c)[0].as_py() for c in ("trie", "lo", "hi"))
+        trie, width, lo, hi = (table.column(c)[0].as_py() for c in ("trie", "width", "lo", "hi"))
         keys = np.sort(table.column("key").to_numpy().view(np.uint64))
         cut_at = len(keys) if lo == hi else int(np.searchsorted(keys, np.uint64(hi << (64 - width))))
         start = (0, cut_at, 0, cut_at, 0) if lo == hi else (0, cut_at, cut_at, len(keys), (lo ^ hi).bit_count())
-        found = trie_links(keys, bits, [start], width, bits // 2 if trie == 0 else (bits - 1) // 2)
+        found = trie_links(keys, bits, [start], width, budgets[trie])
         a, b = (np.concatenate([keys[x[k]] for x in found]) if found else np.zeros(0, np.uint64) for k in (0, 1))
         if trie:
             a, b = ((x << np.uint64(32)) | (x >> np.uint64(32)) for x in (a, b))
         return pa.table({"a": a.view(np.int64), "b": b.view(np.int64)})
 
-    both = parts[0].unionByName(parts[1]) if len(parts) > 1 else parts[0]
-    return both.groupBy("trie", "lo", "hi").applyInArrow(join, "a bigint, b bigint")
+    return both.groupBy("trie", "width", "lo", "hi").applyInArrow(join, "a bigint, b bigint")
 
 
 def near_duplicates(docs: DataFrame, bits: int = 4, words: int = 4) -> DataFrame:
