@@ -61,6 +61,7 @@ add(
 )
 add("dwell_utility", lambda s, d: W.dwell(s, d).select("event_id", "user_id", "dwell"), _with(S.dwell(), "SELECT event_id, user_id, dwell FROM dwell"))
 add("dwell_capped_15min", lambda s, d: W.dwell(s, d, 900).select("event_id", "dwell"), _with(S.dwell(900), "SELECT event_id, dwell FROM dwell"))
+add("click_age_weight", lambda s, d: W.freshness(s, d).select("event_id", "item", "weight"), _with(S.freshness(), "SELECT event_id, item, weight FROM fresh"))
 add("replicated_baskets", _cells(lambda c: W.replicated(c, 5)), _with(B, "SELECT seq * 5 + r AS seq, CAST((seq * 5 + r) % 4 AS INT) AS pid, e, item, u FROM cells, range(5) t(r)"))
 add("synthetic_shape", lambda s, d: synth.generate(s, 1000, N=100).groupBy("seq").agg(F.countDistinct("e").alias("elements"), F.count("*").alias("cells")).agg(F.count("*").alias("sequences"), F.avg("elements").alias("elements"), F.avg("cells").alias("cells")))
 add("toy_cells", lambda s, d: toy.cells(s))

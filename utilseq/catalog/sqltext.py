@@ -41,14 +41,19 @@ def dwell(cap: int = 86400) -> str:
     )
 
 
-def click(kind: str = "k20", aged: bool = False) -> str:
+def freshness(kind: str = "k20") -> str:
     item = CLICK[kind]
-    first = f"fst AS (SELECT {item} AS item, min(ts) AS f FROM (SELECT *, CAST(json_extract_string(props, '$.k') AS INT) AS k FROM events) GROUP BY 1), "
-    weight = "CAST(1000 // (date_diff('day', f, ts) + 1) AS BIGINT)" if aged else "1"
-    join = f" JOIN fst ON fst.item = {item}" if aged else ""
     return (
-        dwell() + ", " + first + "facts AS (SELECT CAST(user_id * 1000 + date_diff('day', DATE '2024-01-01', CAST(date_trunc('week', ts) AS DATE)) // 7 AS BIGINT) AS seq,"
-        f" ts, event_id, {'fst.item' if aged else item} AS item, sum(dwell * {weight}) AS u FROM dwell{join} GROUP BY ALL), " + _cells("ts, event_id")
+        dwell() + f", fst AS (SELECT {item} AS item, min(ts) AS f FROM (SELECT *, CAST(json_extract_string(props, '$.k') AS INT) AS k FROM events) GROUP BY 1),"
+        f" fresh AS (SELECT dwell.*, fst.item, CAST(1000 // (date_diff('day', f, ts) + 1) AS BIGINT) AS weight FROM dwell JOIN fst ON fst.item = {item})"
+    )
+
+
+def click(kind: str = "k20", aged: bool = False) -> str:
+    source = freshness(kind) if aged else dwell() + f", fresh AS (SELECT *, {CLICK[kind]} AS item, 1 AS weight FROM dwell)"
+    return (
+        source + ", facts AS (SELECT CAST(user_id * 1000 + date_diff('day', DATE '2024-01-01', CAST(date_trunc('week', ts) AS DATE)) // 7 AS BIGINT) AS seq,"
+        " ts, event_id, item, sum(dwell * weight) AS u FROM fresh GROUP BY ALL), " + _cells("ts, event_id")
     )
 
 

@@ -57,17 +57,22 @@ def dwell(spark: SparkSession, sf_dir: str, cap: int = 86_400) -> DataFrame:
     return rows.select("event_id", "user_id", "ts", "event_type", F.from_json("props", "k int")["k"].alias("k"), secs.alias("dwell"))
 
 
+def freshness(spark: SparkSession, sf_dir: str, kind: str = "k20", cap: int = 86_400) -> DataFrame:
+    """Dwell rows with their item and ``weight``: 1000 over the days since the item was first seen plus one, rounded down."""
+    ev = table(spark, sf_dir, "events", "ts", "event_type", "props").withColumn("k", F.from_json("props", "k int")["k"])
+    first = ev.select(F.expr(CLICK_ITEMS[kind]).alias("item"), "ts").groupBy("item").agg(F.min("ts").alias("first_ts"))
+    rows = dwell(spark, sf_dir, cap).withColumn("item", F.expr(CLICK_ITEMS[kind])).join(first, "item")
+    return rows.withColumn("weight", F.expr("cast(1000 div (datediff(ts, first_ts) + 1) as bigint)"))
+
+
 def click(spark: SparkSession, sf_dir: str, kind: str = "k20", m: int = 4, *, aged: bool = False, cap: int = 86_400) -> DataFrame:
     """Sequence = a user's ISO week, element = event, utility = dwell seconds, times a freshness weight if ``aged``."""
-    rows = dwell(spark, sf_dir, cap).withColumn("item", F.expr(CLICK_ITEMS[kind]))
-    weight = F.lit(1).cast("bigint")
     if aged:
-        ev = table(spark, sf_dir, "events", "ts", "event_type", "props").withColumn("k", F.from_json("props", "k int")["k"])
-        first = ev.select(F.expr(CLICK_ITEMS[kind]).alias("item"), "ts").groupBy("item").agg(F.min("ts").alias("first_ts"))
-        rows = rows.join(first, "item")
-        weight = F.expr("cast(1000 div (datediff(ts, first_ts) + 1) as bigint)")
+        rows = freshness(spark, sf_dir, kind, cap)
+    else:
+        rows = dwell(spark, sf_dir, cap).select("*", F.expr(CLICK_ITEMS[kind]).alias("item"), F.lit(1).cast("bigint").alias("weight"))
     week = "cast(datediff(date_trunc('week', ts), date'2024-01-01') div 7 as bigint)"
-    facts = rows.select(F.expr(f"user_id * 1000 + {week}").alias("seq"), "ts", "event_id", "item", "dwell", weight.alias("weight"))
+    facts = rows.select(F.expr(f"user_id * 1000 + {week}").alias("seq"), "ts", "event_id", "item", "dwell", "weight")
     return sequences.build(facts, seq="seq", order_by=["ts", "event_id"], item="item", qty="dwell", weight="weight", partitions=m)
 
 

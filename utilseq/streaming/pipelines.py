@@ -71,7 +71,7 @@ def purchase_after_click(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stateful_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Per user, the number of events and of type changes, kept as arbitrary state over micro-batches."""
+    """Per user, the number of events, kept as arbitrary state over micro-batches."""
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
     def step(key, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
