@@ -253,8 +253,10 @@ def near_duplicates(docs: DataFrame, bits: int = 4, words: int = 4) -> DataFrame
     return fps.join(lookup, "fp").select("doc_id", text.alias("fingerprint"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
-#: Wide fingerprints: words of 64 bits, bits of a band (768 bits make 32 bands), words that say how near a pair is.
+#: Wide fingerprints: words of 64 bits, bits of a band, words that say how near a pair is; and the number of bands: 768 bits
+#: make 32, the other 16 take their bits across those.
 WIDE, BAND, CONFIRM = 12, 24, 4
+BANDS = 48
 #: Standard deviations of the differing bits: this far above the expected number a pair is still checked, this far below
 #: it is taken without a check.
 LOOSE, SURE = 3, 3.5
@@ -290,6 +292,13 @@ def wide_fingerprint(text: bytes, words: int = 5) -> np.ndarray:
     return np.packbits(2 * total > len(hashes))
 
 
+def bands(wide: np.ndarray) -> list[int]:
+    """The ``BANDS`` bands of 24 bits of a wide fingerprint's bytes; none for an empty one."""
+    across = np.packbits(np.unpackbits(wide).reshape(-1, BAND).T.reshape(-1)) if len(wide) else wide
+    whole = np.concatenate((wide, across)).reshape(-1, 3).astype(np.int32)
+    return (whole[:BANDS] @ np.array([1 << 16, 1 << 8, 1], np.int32)).tolist()
+
+
 def wide_fingerprints(docs: DataFrame, words: int = 5) -> DataFrame:
     """(doc_id, wide, bands): the fingerprint as longs and its bands of 24 bits; both empty for texts without words."""
 
@@ -297,8 +306,8 @@ def wide_fingerprints(docs: DataFrame, words: int = 5) -> DataFrame:
         for b in batches:
             found = [wide_fingerprint(t, words) for t in b.column(1).to_pylist()]
             wide = pa.array([f.view(np.int64).tolist() for f in found], pa.list_(pa.int64()))
-            bands = pa.array([(f.reshape(-1, 3).astype(np.int32) @ np.array([1 << 16, 1 << 8, 1], np.int32)).tolist() for f in found], pa.list_(pa.int32()))
-            yield pa.RecordBatch.from_arrays([b.column(0), wide, bands], names=["doc_id", "wide", "bands"])
+            cells = pa.array([bands(f) for f in found], pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([b.column(0), wide, cells], names=["doc_id", "wide", "bands"])
 
     return docs.select(F.col("doc_id").cast("bigint"), body(docs)).mapInArrow(run, "doc_id bigint, wide array<bigint>, bands array<int>")
 
@@ -312,7 +321,7 @@ def similar_links(nodes: DataFrame, sure: int, loose: int, n: int) -> DataFrame:
     """
     shard, half = max(6, min(BAND // 2, (max(n, 1) // NODE).bit_length())), BAND // 2
     keys = []
-    for band in range(64 * WIDE // BAND):
+    for band in range(BANDS):
         x = F.col("bands")[band].cast("bigint")
         turned = F.shiftleft(x.bitwiseAND(F.lit((1 << half) - 1).cast("bigint")), half).bitwiseOR(F.shiftrightunsigned(x, half))
         keys += [F.struct(F.lit(2 * band + k).alias("trie"), F.shiftleft(v, 64 - BAND).alias("key")) for k, v in ((0, x), (1, turned))]
