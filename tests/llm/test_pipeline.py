@@ -116,3 +116,39 @@ def test_run_equals_stage_by_stage(spark):
         df = stage(spark, df, SF)
     assert [n for n, _ in cp.STAGES] == ["toxicity", "exact_dedup", "near_dedup", "decontamination", "mixing"]
     assert sorted(out.select("doc_id", "epoch").collect()) == sorted(df.select("doc_id", "epoch").collect()) and out.count() > 0
+
+
+def near_truth(texts, similarity=0.8):
+    """Smallest member of every component, from all pairs of shingle sets."""
+    sets = [shingles(t) for t in texts]
+    root = list(range(len(texts)))
+
+    def top(k):
+        while root[k] != k:
+            k = root[k]
+        return k
+
+    for b in range(len(sets)):
+        for a in range(b):
+            if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                x, y = sorted((top(a), top(b)))
+                root[y] = x
+    return {k: top(k) for k in range(len(sets))}
+
+
+def test_copies_that_resemble_only_their_original(spark):
+    """Copies are at 0.85 of their original and at 0.73 of each other: only links to the original join them."""
+    r = random.Random(7)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(6))
+    texts = []
+    for copies in (300, 40):
+        base = [word() for _ in range(404)]
+        family = [list(base) for _ in range(copies + 1)]
+        for w in family[1:]:
+            for at in r.sample(range(3, 80), 6):
+                w[at * 5] = word()
+        texts += [" ".join(w) for w in family]
+    texts = r.sample(texts, len(texts))
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    comp = {x["doc_id"]: x["component_id"] for x in simhash_trie.similar_documents(df).collect()}
+    assert comp == near_truth(texts) and len(set(comp.values())) == 2

@@ -17,6 +17,7 @@ component; an empty table gives no rows.
 
 from __future__ import annotations
 
+import hashlib
 from fractions import Fraction
 from functools import reduce
 
@@ -253,14 +254,12 @@ def near_duplicates(docs: DataFrame, bits: int = 4, words: int = 4) -> DataFrame
     return fps.join(lookup, "fp").select("doc_id", text.alias("fingerprint"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
-#: Wide fingerprints: words of 64 bits, bits of a band, words that say how near a pair is; and the number of bands: 768 bits
-#: make 32, the other 16 take their bits across those.
-WIDE, BAND, CONFIRM = 12, 24, 4
-BANDS = 48
-#: Standard deviations of the differing bits: this far above the expected number a pair is still checked, this far below
-#: it is taken without a check.
-LOOSE, SURE = 3, 3.5
-_SALTS = [np.uint64((k * 0x9E3779B97F4A7C15) & ((1 << 64) - 1)) for k in range(WIDE)]
+#: Documents among which common shingles are looked for, in how many of these one counts as common, and how many are kept.
+SAMPLE, COMMON, HELD = 20_000, 3, 200_000
+#: Prefix shingles that a task groups, and pairs that it makes at a time.
+TASK, BLOCK = 500_000, 500_000
+#: Rounds of the search: documents whose scrambled id ends in so many zero bits meet the others, if a group is large enough.
+ROUNDS = (8, 4, 0)
 
 
 def shingle_set(text: bytes, words: int = 5) -> np.ndarray:
@@ -278,79 +277,134 @@ def shingle_set(text: bytes, words: int = 5) -> np.ndarray:
     return np.unique(np.fromiter((xxh64_intdigest(joined[a:b], 42) for a, b in zip(starts, ends[words - 1 :].tolist(), strict=True)), np.uint64, len(starts)))
 
 
-def wide_fingerprint(text: bytes, words: int = 5) -> np.ndarray:
-    """SimHash of ``WIDE`` words over the distinct shingles of ``words`` words, as bytes; empty for a text without words."""
-    from utilseq.llm.common import mix
+def common_shingles(docs: DataFrame, words: int = 5) -> np.ndarray:
+    """Digests of shingles that several documents of a sample hold, from the rarest to the most common.
 
-    hashes = shingle_set(text, words)
-    if not len(hashes):
-        return np.zeros(0, np.uint8)
-    total = np.zeros(64 * WIDE, np.int64)
-    for lo in range(0, len(hashes), 8_192):
-        block = np.stack([mix(hashes[lo : lo + 8_192] ^ s) for s in _SALTS], axis=1)
-        total += np.unpackbits(block.view(np.uint8).reshape(len(block), -1), axis=1).sum(axis=0, dtype=np.int32)
-    return np.packbits(2 * total > len(hashes))
+    They only set the order in which a set's shingles are taken; any order finds the same pairs.
+    """
+    step = max(1, docs.count() // SAMPLE)
 
+    def run(batches):
+        for b in batches:
+            for t in b.column(0).to_pylist():
+                yield pa.RecordBatch.from_arrays([pa.array(shingle_set(t, words).view(np.int64))], names=["token"])
 
-def bands(wide: np.ndarray) -> list[int]:
-    """The ``BANDS`` bands of 24 bits of a wide fingerprint's bytes; none for an empty one."""
-    across = np.packbits(np.unpackbits(wide).reshape(-1, BAND).T.reshape(-1)) if len(wide) else wide
-    whole = np.concatenate((wide, across)).reshape(-1, 3).astype(np.int32)
-    return (whole[:BANDS] @ np.array([1 << 16, 1 << 8, 1], np.int32)).tolist()
+    seen = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(step)) == 0).select(body(docs).alias("body")).mapInArrow(run, "token bigint")
+    often = seen.groupBy("token").agg(F.count("*").alias("n")).where(F.col("n") >= COMMON).orderBy(F.desc("n"), "token").limit(HELD)
+    return np.array([r["token"] for r in often.collect()], np.int64)[::-1].view(np.uint64)
 
 
-def wide_fingerprints(docs: DataFrame, words: int = 5) -> DataFrame:
-    """(doc_id, wide, bands): the fingerprint as longs and its bands of 24 bits; both empty for texts without words."""
+def set_prefixes(docs: DataFrame, ratio: Fraction, common: np.ndarray, words: int = 5) -> DataFrame:
+    """(doc_id, n, d1, d2, prefix): size and digest of the shingle set, and as many of its first shingles as it takes.
+
+    All sets are put in one order, ``common`` shingles last. A set similar to another of n shingles lacks at most
+    n - ceil(ratio * n) of these, so both hold one of the first n - ceil(ratio * n) + 1 among their own first.
+    """
+    order = np.argsort(common, kind="stable")
+    known = common[order]
+
+    def first(hashes: np.ndarray) -> np.ndarray:
+        n = len(hashes)
+        if not n:
+            return hashes
+        if len(known):
+            at = np.minimum(np.searchsorted(known, hashes), len(known) - 1)
+            hashes = hashes[np.argsort(np.where(known[at] == hashes, order[at] + 1, 0), kind="stable")]
+        return hashes[: n + (-ratio.numerator * n // ratio.denominator) + 1]
 
     def run(batches):
         for b in batches:
-            found = [wide_fingerprint(t, words) for t in b.column(1).to_pylist()]
-            wide = pa.array([f.view(np.int64).tolist() for f in found], pa.list_(pa.int64()))
-            cells = pa.array([bands(f) for f in found], pa.list_(pa.int32()))
-            yield pa.RecordBatch.from_arrays([b.column(0), wide, cells], names=["doc_id", "wide", "bands"])
+            sets = [shingle_set(t, words) for t in b.column(1).to_pylist()]
+            digests = np.frombuffer(b"".join(hashlib.md5(s.tobytes(), usedforsecurity=False).digest() for s in sets), np.int64).reshape(-1, 2)
+            cols = [b.column(0), pa.array([len(s) for s in sets], pa.int32()), *(pa.array(np.ascontiguousarray(digests[:, k])) for k in (0, 1))]
+            prefixes = pa.array([first(s).view(np.int64) for s in sets], pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([*cols, prefixes], names=["doc_id", "n", "d1", "d2", "prefix"])
 
-    return docs.select(F.col("doc_id").cast("bigint"), body(docs)).mapInArrow(run, "doc_id bigint, wide array<bigint>, bands array<int>")
+    return docs.select(F.col("doc_id").cast("bigint"), body(docs)).mapInArrow(run, "doc_id bigint, n int, d1 bigint, d2 bigint, prefix array<bigint>")
 
 
-def similar_links(nodes: DataFrame, sure: int, loose: int, n: int) -> DataFrame:
-    """Edges (a, b, sure) between ids of ``nodes`` (id, wide, bands) that span the components of candidates.
+def _columns(batches, *names: str) -> list[np.ndarray]:
+    held = list(batches)
+    table = pa.Table.from_batches(held) if held else None
+    return [np.concatenate([c.to_numpy() for c in table.column(k).chunks]) if table else np.zeros(0, np.int64) for k in names]
 
-    Every band is joined by two tries with one error allowed, one half of a band exact. A candidate differs in at most
-    ``loose`` of the first 256 bits. A task first spans what differs in at most ``sure`` bits, then adds the others from
-    near to far. One row per band and trie and document.
-    """
-    shard, half = max(6, min(BAND // 2, (max(n, 1) // NODE).bit_length())), BAND // 2
-    keys = []
-    for band in range(BANDS):
-        x = F.col("bands")[band].cast("bigint")
-        turned = F.shiftleft(x.bitwiseAND(F.lit((1 << half) - 1).cast("bigint")), half).bitwiseOR(F.shiftrightunsigned(x, half))
-        keys += [F.struct(F.lit(2 * band + k).alias("trie"), F.shiftleft(v, 64 - BAND).alias("key")) for k, v in ((0, x), (1, turned))]
-    sent = nodes.select("id", *[F.col("wide")[k].alias(f"v{k}") for k in range(CONFIRM)], F.explode(F.array(*keys)).alias("x"))
-    rows = sent.select("x.trie", "x.key", "id", *[f"v{k}" for k in range(CONFIRM)]).withColumn("head", F.shiftrightunsigned("key", 64 - shard).cast("int"))
 
-    def join(table: pa.Table) -> pa.Table:
-        key = table.column("key").to_numpy().view(np.uint64)
-        order = np.argsort(key, kind="stable")
-        ids = table.column("id").to_numpy()[order]
-        wide = np.stack([table.column(f"v{k}").to_numpy().view(np.uint64)[order] for k in range(CONFIRM)], axis=1)
+def _groups(token: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Start and end of the group of every row of sorted ``token``."""
+    starts = np.flatnonzero(np.concatenate(([True], token[1:] != token[:-1])))
+    size = np.diff(np.append(starts, len(token)))
+    return np.repeat(starts, size), np.repeat(starts + size, size)
+
+
+def shared_tokens(rows: DataFrame, parts: int) -> DataFrame:
+    """The ``rows`` (token, id, n) whose token occurs more than once, with its number of rows as ``held``."""
+
+    def run(batches):
+        token, ids, n = _columns(batches, "token", "id", "n")
+        if not len(token):
+            return
+        order = np.argsort(token, kind="stable")
+        token, ids, n = token[order], ids[order], n[order]
+        lo, hi = _groups(token)
+        at = np.flatnonzero(hi - lo > 1)
+        for k in range(0, len(at), BLOCK):
+            x = at[k : k + BLOCK]
+            yield pa.RecordBatch.from_arrays([pa.array(v) for v in (token[x], ids[x], n[x].astype(np.int32), (hi - lo)[x])], names=["token", "id", "n", "held"])
+
+    return rows.repartition(parts, "token").mapInArrow(run, "token bigint, id bigint, n int, held bigint")
+
+
+def asked_pairs(shared: DataFrame, parts: int, ratio: Fraction, zeros: int, before: int) -> DataFrame:
+    """(a, b, na, nb) for every prefix token that two documents of ``shared`` (token, id, n, root) hold, one of them a pivot.
+
+    A pivot's scrambled id ends in ``zeros`` zero bits; those that end in ``before`` have met all others already. Documents
+    of one root are not paired, nor are sets too different in size to be similar.
+    """
+    num, den = ratio.numerator, ratio.denominator
 
-        def within(limit: int):
-            def close(i, j):
-                far = np.bitwise_count(wide[i] ^ wide[j]).sum(axis=1)
-                best = np.argsort(far, kind="stable")
-                best = best[far[best] <= limit]
-                return i[best], j[best]
+    def run(batches):
+        from utilseq.llm.common import mix
+
+        token, ids, n, root = _columns(batches, "token", "id", "n", "root")
+        if not len(token):
+            return
+        order = np.lexsort((root, token))
+        token, ids, n, root = token[order], ids[order], n[order].astype(np.int64), root[order]
+        low = mix(ids.view(np.uint64) + np.uint64(0x9E3779B97F4A7C15))
+        rank = np.where(low & np.uint64((1 << before) - 1) == 0, 0, np.where(low & np.uint64((1 << zeros) - 1) == 0, 1, 2)) if before else np.where(low & np.uint64((1 << zeros) - 1) == 0, 1, 2)
+        lo, hi = _groups(token)
+        fresh = np.concatenate(([True], (root[1:] != root[:-1]) | (token[1:] != token[:-1])))
+        own = np.flatnonzero(fresh)
+        width = np.diff(np.append(own, len(token)))
+        own_lo, own_hi = np.repeat(own, width), np.repeat(own + width, width)
+        pivots = np.flatnonzero((rank == 1) & (hi - lo > own_hi - own_lo))
+        meets = (hi - lo - (own_hi - own_lo))[pivots]
+        ends = np.cumsum(meets)
+        k = 0
+        while k < len(pivots):
+            stop = max(k + 1, int(np.searchsorted(ends, (ends[k - 1] if k else 0) + BLOCK, "right")))
+            x, m = pivots[k:stop], meets[k:stop]
+            i = np.repeat(x, m)
+            j = lo[i] + np.arange(len(i)) - np.repeat(np.cumsum(m) - m, m)
+            j = np.where(j >= own_lo[i], j + (own_hi - own_lo)[i], j)
+            later = (rank[j] == 2) | ((rank[j] == 1) & (ids[j] > ids[i]))
+            near = later & (np.minimum(n[i], n[j]) * den >= np.maximum(n[i], n[j]) * num)
+            i, j = i[near], j[near]
+            swap = ids[i] > ids[j]
+            i, j = np.where(swap, j, i), np.where(swap, i, j)
+            if len(i):
+                yield pa.RecordBatch.from_arrays([pa.array(v) for v in (ids[i], ids[j], n[i], n[j])], names=["a", "b", "na", "nb"])
+            k = stop
 
-            return close
+    return shared.repartition(parts, "token").mapInArrow(run, "a bigint, b bigint, na bigint, nb bigint")
 
-        n, forest, ends = len(key), Forest(len(key)), []
-        for limit in (sure, loose):
-            trie_links(key[order], 1, [(0, n, 0, n, 0)], shard, 0, turn=half, bottom=BAND, close=within(limit), forest=forest)
-            ends.append(sum(len(x) for x, _ in forest.links))
-        a, b = (np.concatenate([ids[x[k]] for x in forest.links]) if forest.links else np.zeros(0, np.int64) for k in (0, 1))
-        return pa.table({"a": np.minimum(a, b), "b": np.maximum(a, b), "sure": np.arange(len(a)) < ends[0]})
 
-    return rows.groupBy("trie", "head").applyInArrow(join, "a bigint, b bigint, sure boolean")
+def likely(pairs: DataFrame, ratio: Fraction) -> DataFrame:
+    """Pairs (a, b) that share prefix tokens enough to be similar: beyond its prefix a set has ceil(ratio * n) - 1 shingles."""
+    num, den = ratio.numerator, ratio.denominator
+    needed = F.expr(f"({num} * (na + nb) + {num + den - 1}) div {num + den}")
+    beyond = F.expr(f"({num} * greatest(na, nb) + {den - 1}) div {den} - 1")
+    return pairs.groupBy("a", "b", "na", "nb").agg(F.count("*").alias("both")).where(F.col("both") >= needed - beyond).select("a", "b")
 
 
 def similar_enough(edges: DataFrame, docs: DataFrame, similarity: float, words: int) -> DataFrame:
@@ -374,22 +428,30 @@ def similar_enough(edges: DataFrame, docs: DataFrame, similarity: float, words:
 def similar_documents(docs: DataFrame, similarity: float = 0.8, words: int = 5) -> DataFrame:
     """(doc_id, component_id): groups of documents whose shingle sets are similar, by the smallest doc_id.
 
-    ``doc_id`` must be unique. The angle that a Jaccard similarity means for sets of equal size gives the share of
-    fingerprint bits that differ. Pairs of far fewer differing bits link as they are; the others link after a check of
-    their shingle sets, unless the sure links have joined them already. Texts without words are one group.
+    ``doc_id`` must be unique. No similar pair of different groups is lost: every two documents that share a prefix token
+    are compared on their whole shingle sets, unless verified links have joined them or their sizes or prefixes exclude
+    it. A few pivots meet the others first, so that large groups need no pairs. Texts without words are one group.
     """
-    p = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
-    mean, spread = 64 * CONFIRM * p, np.sqrt(64 * CONFIRM * p * (1 - p))
-    fps = written(wide_fingerprints(docs, words), "wide-fingerprints")
-    nodes = cut(fps.where("size(wide) > 0").groupBy("wide").agg(F.min("doc_id").alias("id"), F.first("bands").alias("bands")))
-    found = cut(similar_links(nodes, int(mean - SURE * spread), int(mean + LOOSE * spread), nodes.count()))
-    sure = cut(components(found.where("sure").select("a", "b")))
-    named = found.where("not sure").select("a", "b").distinct()
-    for end in ("a", "b"):
-        named = named.join(sure.select(F.col("node").alias(end), F.col("root").alias(f"{end}_root")), end, "left")
-    open_ = cut(named.where("coalesce(a_root, a) <> coalesce(b_root, b)").select("a", "b"))
-    checked = similar_enough(open_, docs, similarity, words)
-    roots = cut(components(checked.unionByName(sure.select(F.col("node").alias("a"), F.col("root").alias("b")))))
-    named = nodes.join(roots, F.col("id") == F.col("node"), "left").select("wide", F.coalesce("root", "id").alias("component_id"))
-    empty = fps.where("size(wide) = 0").agg(F.min("doc_id").alias("component_id")).select(F.array().cast("array<bigint>").alias("wide"), "component_id")
-    return fps.join(cut(named.unionByName(empty)), "wide").select("doc_id", "component_id")
+    ratio = Fraction(str(similarity))
+    sets = written(set_prefixes(docs, ratio, common_shingles(docs, words), words), "set-prefixes")
+    same = sets.groupBy("d1", "d2").agg(F.count("*").alias("k"), F.min("doc_id").alias("first")).where("k > 1")
+    copies = cut(sets.join(same, ["d1", "d2"]).where("doc_id <> first").select("doc_id", "first"))
+    single = sets.where("n > 0").join(small(copies.select("doc_id"), 32), "doc_id", "left_anti")
+    tokens = sets.agg(F.sum(F.size("prefix"))).first()[0] or 0
+    parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), tokens // TASK + 1)
+    shared = written(shared_tokens(single.select(F.explode("prefix").alias("token"), F.col("doc_id").alias("id"), "n"), parts), "shared-tokens")
+    largest = shared.agg(F.max("held")).first()[0] or 0
+    links, roots, before = None, None, 0
+    for zeros in ROUNDS:
+        if zeros and largest <= 2 << zeros:
+            continue
+        open_ = shared.withColumn("root", F.col("id"))
+        if roots is not None:
+            named = small(roots.select(F.col("node").alias("id"), F.col("root").alias("named")), 32)
+            open_ = shared.join(named, "id", "left").withColumn("root", F.coalesce("named", "id"))
+        pairs = cut(likely(asked_pairs(open_.select("token", "id", "n", "root"), parts, ratio, zeros, before), ratio))
+        found = cut(similar_enough(pairs, docs, similarity, words))
+        links = found if links is None else links.unionByName(found)
+        roots, before = cut(components(links)), zeros
+    named = sets.select("doc_id").join(small(copies, 32), "doc_id", "left").select("doc_id", F.coalesce("first", "doc_id").alias("node"))
+    return named.join(small(roots, 32), "node", "left").select("doc_id", F.coalesce("root", "node").alias("component_id"))
