@@ -152,3 +152,16 @@ def test_copies_that_resemble_only_their_original(spark):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
     comp = {x["doc_id"]: x["component_id"] for x in simhash_trie.similar_documents(df).collect()}
     assert comp == near_truth(texts) and len(set(comp.values())) == 2
+
+
+def test_short_texts_at_the_threshold_all_link(spark):
+    """Eight words and the same with one more: four of five shingles. Every such pair links, and five of seven does not."""
+    r = random.Random(3)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(6))
+    texts = []
+    for k in range(150):
+        w = [word() for _ in range(9 + k % 3)]
+        texts += [" ".join(w[:-1]), " ".join(w), " ".join(w[:-1] + [word(), word()])]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    comp = {x["doc_id"]: x["component_id"] for x in simhash_trie.similar_documents(df).collect()}
+    assert comp == near_truth(texts) and all(comp[3 * k + 1] == 3 * k for k in range(150))
