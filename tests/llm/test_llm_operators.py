@@ -340,6 +340,21 @@ def test_chunk_dedup(docs, odd, none):
     assert len(cut[1]) < len(cut[0]) and cdc_dedup.remove(unique).schema == odd.schema
 
 
+def test_every_repeated_chunk_goes(spark):
+    """Every repeated chunk of copies below 96 bytes and of passages of 51 words goes, however short the run."""
+    r = random.Random(11)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(6))
+    texts = []
+    for words in [12] * 20 + [51] * 60:
+        passage = " ".join(word() for _ in range(words))
+        texts += [" ".join([*(word() for _ in range(30)), passage, *(word() for _ in range(30))]) if words > 12 else passage for _ in range(2)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    out = {x["doc_id"]: x["n_removed"] for x in cdc_dedup.report(df).collect()}
+    for k in range(0, len(texts), 2):
+        one, two = ([t[a:b] for a, b in zip([0, *ends], ends, strict=False)] for t in (texts[k].encode(), texts[k + 1].encode()) for ends in [cdc_dedup.boundaries(t)])
+        assert out[k] == 0 and out[k + 1] == sum(len(c) for c in two if len(c) >= 32 and c in one)
+
+
 # ---- 8
 def fingerprint_truth(t):
     w = [x for x in re.split(r"[\x20\x09-\x0D]+", "".join(c.lower() if "A" <= c <= "Z" else c for c in t or "")) if x]

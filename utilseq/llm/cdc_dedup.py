@@ -2,10 +2,10 @@
 
 A gear hash rolls over the bytes of a text; a chunk ends where its top bits are zero, but not before ``min_size`` bytes;
 if that does not happen within ``max_size`` bytes, it ends at the smallest hash among them. Boundaries depend on the last 64 bytes only, so an insertion shifts the chunks around it and
-no others. Of chunks with equal digests the one in the smallest (doc_id, position) stays; the others are removed where
-they form runs of at least ``min_run`` bytes, so that a single common phrase does not tear a clean document.
+no others. Of chunks with equal digests the one in the smallest (doc_id, position) stays; all others are removed, joined
+to runs where they touch.
 
-Chunks shorter than ``min_size`` (a text's tail) are never removed. Null or empty texts have no chunks and lose nothing;
+Chunks shorter than ``min_size`` (a text's tail, or a whole text that short) are never removed. Null or empty texts have no chunks and lose nothing;
 rows sharing a doc_id are separate texts, the first by row key stays; an empty table gives no rows.
 """
 
@@ -21,7 +21,9 @@ from pyspark.sql import functions as F
 from utilseq.llm.common import KEY, body, gear_hash, small, with_row_key
 from utilseq.session import written
 
-MIN_SIZE, MAX_SIZE, MASK_BITS, MIN_RUN = 32, 1024, 5, 96
+MIN_SIZE, MAX_SIZE, MASK_BITS = 32, 1024, 5
+#: Bytes of a run of repeated chunks from which it is removed: all are.
+MIN_RUN = 1
 #: A digest is hot when more than one in HEAVY chunk rows carries it; its rows are dealt over SALTS keys.
 HEAVY, SALTS = 1024, 64
 CHUNK = "rid bigint, doc_id bigint, start int, stop int, d1 bigint, d2 bigint"
@@ -97,7 +99,7 @@ def _chunk_batch(rid, ids, starts, stops, digests) -> pa.RecordBatch:
 
 
 def repeats(docs: DataFrame, min_size: int = MIN_SIZE, heavy: int = HEAVY) -> tuple[DataFrame, DataFrame]:
-    """(all chunks, repeated chunks): repeated ones are not the first of their digest and long enough to count.
+    """(all chunks, repeated chunks): repeated ones are not the first of their digest and of ``min_size`` or more.
 
     The first of a digest is a minimum, combined before the shuffle; chunk rows then meet only digests that occur twice.
     Both grow with the corpus, so they meet by shuffle at every size. Digests that hold over one in ``heavy`` chunk rows,
