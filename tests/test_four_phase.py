@@ -143,3 +143,36 @@ def test_plans(spark):
     plan = bounds.max_global(local, totals, Threshold.of(percent=50))._jdf.queryExecution().toString()
     assert "CartesianProduct" not in plan and "BroadcastHashJoin" in plan
     assert "LeftAnti" in matrix.prune(c, swu.unpromising(swu.item_gswu(c), 5)).select("seq").agg(F.count("*"))._jdf.queryExecution().toString()
+
+
+def test_many_items_take_the_distributed_way(spark, cells, monkeypatch):
+    plain = rows(M.mine(cells, Threshold.of(percent=60), on_explosion="ignore").patterns)
+    monkeypatch.setattr(M, "SENT_ITEMS", 0)
+    monkeypatch.setattr(M.globalmine, "SENT_BYTES", 0)
+    for options in ({}, {"prune_items": False}, {"bound": "tight"}):
+        assert rows(M.mine(cells, Threshold.of(percent=60), on_explosion="ignore", **options).patterns) == plain
+    assert rows(M.mine(cells, Threshold.of(min_util=81), on_explosion="ignore").patterns) == plain
+
+
+def test_pairs_are_asked_only_where_items_occur(spark, cells):
+    r = M.mine(cells, Threshold.of(percent=60), on_explosion="ignore")
+    every = {tuple(x) for x in M.globalmine.pending(r.candidates, r.totals, r.local).collect()}
+    held = {tuple(x) for x in M.globalmine.pending(r.candidates, r.totals, r.local, cells.select("pid", "item").distinct()).collect()}
+    assert held <= every and {("{d}", 3)} & held == set()
+    assert rows(M.globalmine.finish(r.candidates, M.globalmine.fill(cells.where("item <> 'd'"), r.local.sparkSession.createDataFrame(sorted(held), "pattern string, pid int")), F.col("utility") >= 81)) == {"{a,b,c}": 84}
+
+
+def test_size_cap_and_additive_utility(spark):
+    c = W.basket(spark, SF, m=2).persist()
+    t = Threshold.of(percent=4)
+    whole = rows(M.mine(c, t).patterns)
+    assert rows(M.mine(c, t, max_size=1).patterns) == {p: u for p, u in whole.items() if p.count("{") == 1}
+    facts = spark.createDataFrame([(1, 1, "a", 2, 3), (1, 2, "b", 4, 1)], "s int, o int, i string, q int, w int")
+    added = sequences.build(facts, seq="s", order_by=["o"], item="i", qty="q", weight="w", utility_fn=sequences.total)
+    assert sorted(r["u"] for r in added.collect()) == [5, 5]
+    assert {r["pid"] for r in partitioning.fitted(c, 1, worker_cells=1000).select("pid").distinct().collect()} == set(range(-(-c.count() // 1000)))
+
+
+def test_merging_stops_at_what_a_worker_holds(cells):
+    with pytest.raises(M.ExplosionError):
+        M.mine(cells, Threshold.of(percent=60), worker_cells=5)

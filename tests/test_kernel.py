@@ -85,8 +85,9 @@ def test_random_databases(seed):
         assert found(K.mine(cells, limit)) == want
         assert found(K.mine(cells, limit, chunk_rows=3)) == want
         assert found(K.mine(cells, limit, width=False, depth=False)) == want
+        assert found(K.mine(cells, limit, early=True)) == found(K.mine(cells, limit, early=True, chunk_rows=2)) == want
     some = r.sample(sorted(truth), min(10, len(truth))) + ["{z}", "{a}{z}"]
-    assert K.fill(cells, some) == K.fill(cells, some, shared=False) == {k: truth[k] for k in some if k in truth}
+    assert K.fill(cells, some) == K.fill(cells, some, shared=False) == K.fill(cells, some, chunk_rows=2) == {k: truth[k] for k in some if k in truth}
     short = {k: v for k, v in truth.items() if k.count("{") + k.count(",") <= 2}
     assert found(K.brute(cells, max_len=2)) == short
     assert found(K.brute(cells, max_size=1)) == {k: v for k, v in truth.items() if k.count("{") == 1}

@@ -7,6 +7,7 @@ ITEMS = {
     "brand": "p_brand",
     "type": "p_type",
     "part": "CAST(l_partkey AS VARCHAR)",
+    "tail": "CAST(((l_partkey * 7919) % 20011) * ((l_partkey * 7919) % 20011) * ((l_partkey * 7919) % 20011) // 1602640267 AS VARCHAR)",
     "log": "lpad(CAST(CAST(floor(4 * log2(1 + p_partkey)) AS INT) AS VARCHAR), 2, '0')",
 }
 CLICK = {"k": "lpad(CAST(k AS VARCHAR), 2, '0')", "k20": "lpad(CAST(k % 20 AS VARCHAR), 2, '0')", "type": "event_type"}

@@ -6,18 +6,38 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from utilseq.functions import patterns as P
 from utilseq.functions.utility_hof import best_utility
 from utilseq.operators import kernel, sequences
-from utilseq.operators.localmine import _to_cells
+from utilseq.operators.localmine import _to_cells, each_pid
 from utilseq.schema import LOCAL
 
 
-def pending(candidates: DataFrame, totals: DataFrame, local_df: DataFrame) -> DataFrame:
+#: Largest list of candidates, in bytes, that is sent to every task; beyond it cells and pairs meet by shuffle.
+SENT_BYTES = 64 << 20
+
+
+def pending(candidates: DataFrame, totals: DataFrame, local_df: DataFrame, stats: DataFrame | None = None) -> DataFrame:
     """(pattern, pid) pairs whose utility is still unknown: candidates x partitions, minus local rows.
 
-    The partition list is one row per pid, so the product is candidates x m by construction.
+    With ``stats`` (pid, item, ...) only partitions that hold every item of a pattern are asked, by a join on items, so
+    the product is never formed; elsewhere the utility is 0. Without, the partition list is one row per pid and the
+    product is candidates x m by construction.
     """
-    return candidates.select("pattern").crossJoin(F.broadcast(totals.select("pid"))).join(local_df.select("pattern", "pid"), ["pattern", "pid"], "left_anti")
+    names = candidates.select("pattern")
+    if stats is None:
+        pairs = names.crossJoin(F.broadcast(totals.select("pid")))
+    else:
+        items = names.select("pattern", F.array_distinct(F.flatten(P.parse(F.col("pattern")))).alias("items"))
+        held = items.select("pattern", F.size("items").alias("need"), F.explode("items").alias("item")).join(stats.select("pid", "item"), "item")
+        pairs = held.groupBy("pattern", "pid", "need").agg(F.count("*").alias("n")).where("n = need").select("pattern", "pid")
+    told = local_df.select(F.col("pattern").alias("told"), F.col("pid").alias("by"))
+    return pairs.join(told, (F.col("pattern") == F.col("told")) & (F.col("pid") == F.col("by")), "left_anti")
+
+
+def _filled(pid: int, table: pa.Table, patterns: list[str], variant: str) -> pa.Table:
+    found = kernel.fill(_to_cells(table), patterns, shared=variant == "trie") if patterns else {}
+    return pa.table({"pattern": pa.array(list(found), pa.string()), "pid": pa.array([pid] * len(found), pa.int32()), "su": pa.array(list(found.values()), pa.int64())})
 
 
 def fill(cells: DataFrame, asked: DataFrame, variant: str = "trie") -> DataFrame:
@@ -29,12 +49,19 @@ def fill(cells: DataFrame, asked: DataFrame, variant: str = "trie") -> DataFrame
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         pid = (left if left.num_rows else right).column("pid")[0].as_py()
-        found = kernel.fill(_to_cells(left), right.column("pattern").to_pylist(), shared=variant == "trie") if left.num_rows and right.num_rows else {}
-        return pa.table({"pattern": pa.array(list(found), pa.string()), "pid": pa.array([pid] * len(found), pa.int32()), "su": pa.array(list(found.values()), pa.int64())})
+        return _filled(pid, left, right.column("pattern").to_pylist() if left.num_rows else [], variant)
 
     return cells.select("pid", "seq", "e", "item", "u").groupBy("pid").cogroup(asked.select("pid", "pattern").groupBy("pid")).applyInArrow(run, LOCAL)
 
 
+def fill_sent(laid: DataFrame, candidates: DataFrame, variant: str = "trie") -> DataFrame:
+    """The same over laid-out cells, which stay where they are: candidates (pattern, pids) go to every task, which asks
+    for those its partition has not reported. For lists of at most ``SENT_BYTES``, which the caller checks."""
+    known = candidates.select("pattern", "pids").toArrow()
+    sent = laid.sparkSession.sparkContext.broadcast([(p, frozenset(x)) for p, x in zip(known.column(0).to_pylist(), known.column(1).to_pylist(), strict=True)])
+    return each_pid(laid, lambda pid, t: _filled(pid, t, [p for p, pids in sent.value if pid not in pids], variant), LOCAL)
+
+
 def fill_sql(cells: DataFrame, asked: DataFrame) -> DataFrame:
     """The same without Python: sequences meet the pairs of their partition, a higher-order fold gives the utility."""
     rows = sequences.packed(cells).join(cells.select("seq", "pid").distinct(), "seq")
@@ -42,7 +69,7 @@ def fill_sql(cells: DataFrame, asked: DataFrame) -> DataFrame:
     return rows.join(asked, "pid").select("pattern", "pid", su.alias("su")).where("su is not null").groupBy("pattern", "pid").agg(F.sum("su").alias("su"))
 
 
-def finish(candidates: DataFrame, local_df: DataFrame, filled: DataFrame, is_answer: Column) -> DataFrame:
-    """(pattern, utility) of the answers: known and filled rows summed; ``is_answer`` is a test on ``utility``."""
-    known = local_df.join(candidates.select("pattern"), "pattern", "left_semi")
-    return known.unionByName(filled).groupBy("pattern").agg(F.sum("su").alias("utility")).where(is_answer)
+def finish(candidates: DataFrame, filled: DataFrame, is_answer: Column) -> DataFrame:
+    """(pattern, utility) of the answers: known and filled utilities summed; ``is_answer`` is a test on ``utility``."""
+    known = candidates.select("pattern", F.col("known").alias("su"))
+    return known.unionByName(filled.select("pattern", "su")).groupBy("pattern").agg(F.sum("su").alias("utility")).where(is_answer)

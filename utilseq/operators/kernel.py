@@ -43,27 +43,36 @@ def _ends(starts: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def pack(seq, e, item, u) -> Cells:
-    """Sort and index raw columns; equal (sequence, element, item) rows are summed."""
-    seq, e, u = np.asarray(seq), np.asarray(e), np.asarray(u, dtype=np.int64)
+    """Cells from raw columns with item labels."""
     labels, code = np.unique(np.asarray(item, dtype=object).astype(str), return_inverse=True) if len(seq) else (np.array([], str), np.array([], np.int64))
+    return pack_codes(seq, e, [str(x) for x in labels], code, u)
+
+
+def pack_codes(seq, e, labels: list[str], code, u) -> Cells:
+    """Sort and index columns whose items are codes of sorted ``labels``; equal (sequence, element, item) rows are summed."""
+    seq, e, code, u = np.asarray(seq), np.asarray(e), np.asarray(code), np.asarray(u, dtype=np.int64)
     order = np.lexsort((code, e, seq))
     seq, e, code, u = seq[order], e[order], code[order].astype(np.int64), u[order]
     n = len(seq)
     if n:
         new = np.r_[True, (seq[1:] != seq[:-1]) | (e[1:] != e[:-1]) | (code[1:] != code[:-1])]
         at = np.flatnonzero(new)
-        u, seq, e, code, n = np.add.reduceat(u, at), seq[at], e[at], code[at], len(at)
-        seq_new = np.r_[True, seq[1:] != seq[:-1]]
-        elem_new = seq_new | np.r_[True, e[1:] != e[:-1]]
-    else:
-        seq_new = elem_new = np.zeros(0, bool)
+        u, seq, e, code = np.add.reduceat(u, at), seq[at], e[at], code[at]
+    return _indexed(labels, seq, e, code, u)
+
+
+def _indexed(labels: list[str], seq, e, code, u) -> Cells:
+    """Cells from sorted columns without repeats."""
+    n = len(seq)
+    seq_new = np.concatenate((np.ones(min(n, 1), bool), seq[1:] != seq[:-1]))
+    elem_new = seq_new | np.concatenate((np.ones(min(n, 1), bool), e[1:] != e[:-1]))
     seq_start, seq_end = _ends(seq_new, n)
     elem_start, elem_end = _ends(elem_new, n)
     running = np.cumsum(u)
     upto_seq_end = running[seq_end - 1] if n else running
     dense = np.cumsum(seq_new) - 1
     su = np.add.reduceat(u, np.flatnonzero(seq_new)) if n else np.zeros(0, np.int64)
-    return Cells([str(x) for x in labels], code, u, upto_seq_end - running, dense, elem_start, elem_end, seq_end, su)
+    return Cells(labels, code, u, upto_seq_end - running, dense, elem_start, elem_end, seq_end, su)
 
 
 @dataclass
@@ -105,25 +114,44 @@ def _root(cells: Cells) -> tuple:
     return np.zeros(n, np.int64), np.full(n, SEQUENCE), cells.item, np.arange(n), cells.u
 
 
-def _extend(cells: Cells, chunk: Chunk, max_len, max_size) -> tuple:
-    """All one-item extensions of a chunk: (node, step kind, item, cell, best utility ending at the cell)."""
+@dataclass
+class Targets:
+    """Cells that may extend a pattern: their places, and how many of them come before each cell."""
+
+    at: np.ndarray
+    before: np.ndarray
+
+    @classmethod
+    def of(cls, cells: Cells, items: np.ndarray) -> Targets:
+        """Cells of the items marked in ``items``."""
+        keep = items[cells.item]
+        return cls(np.flatnonzero(keep), np.concatenate(([0], np.cumsum(keep))))
+
+    def ranges(self, lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The targets in lo[k]..hi[k]-1 and, per target, its k."""
+        to, owner = _ranges(self.before[lo], self.before[hi])
+        return self.at[to], owner
+
+
+def _extend(cells: Cells, chunk: Chunk, max_len, max_size, targets: Targets | None = None) -> tuple:
+    """One-item extensions of a chunk, by ``targets`` if given: (node, step kind, item, cell, best utility ending at the cell)."""
+    span = _ranges if targets is None else targets.ranges
     node, cell, best = chunk.node, chunk.cell, chunk.best
     grow = np.ones(len(chunk.patterns), bool) if max_len is None else chunk.length < max_len
     keep = grow[node]
     node, cell, best = node[keep], cell[keep], best[keep]
-    to, owner = _ranges(cell + 1, cells.elem_end[cell])
+    to, owner = span(cell + 1, cells.elem_end[cell])
     i_part = (node[owner], np.full(len(to), ITEMSET), cells.item[to], to, best[owner] + cells.u[to])
     if max_size is not None:
         keep = (chunk.size < max_size)[node]
         node, cell, best = node[keep], cell[keep], best[keep]
     if not len(node):
         return i_part
-    group_new = np.r_[True, (node[1:] != node[:-1]) | (cells.seq[cell[1:]] != cells.seq[cell[:-1]])]
-    run, first = _running_best(group_new, best), np.flatnonzero(group_new)
-    to, owner = _ranges(cells.elem_end[cell[first]], cells.seq_end[cell[first]])
-    n = len(cells)
-    before = np.searchsorted(node * n + cell, node[first][owner] * n + cells.elem_start[to]) - 1
-    s_part = (node[first][owner], np.full(len(to), SEQUENCE), cells.item[to], to, run[before] + cells.u[to])
+    same = (node[1:] == node[:-1]) & (cells.seq[cell[1:]] == cells.seq[cell[:-1]])
+    run, end = _running_best(np.concatenate(([True], ~same)), best), cells.elem_end[cell]
+    # up to the end of the next row's element, the best earlier end is this row's running best
+    to, owner = span(end, np.where(np.append(same, False), np.append(end[1:], 0), cells.seq_end[cell]))
+    s_part = (node[owner], np.full(len(to), SEQUENCE), cells.item[to], to, run[owner] + cells.u[to])
     return tuple(np.concatenate(x) for x in zip(i_part, s_part, strict=True))
 
 
@@ -136,7 +164,9 @@ def _grouped(cells: Cells, grown: tuple) -> tuple:
     node, kind, item, cell, best = grown
     width = len(cells.labels)
     child = (node * 2 + kind) * width + item
-    order = np.lexsort((cell, child))
+    n = len(cells)
+    fits = len(child) and int(child.max()) < (1 << 62) // max(n, 1)
+    order = np.argsort(child * n + cell) if fits else np.lexsort((cell, child))
     child, cell, best = child[order], cell[order], best[order]
     child_new = np.r_[True, child[1:] != child[:-1]]
     seq_new = child_new | np.r_[True, cells.seq[cell[1:]] != cells.seq[cell[:-1]]]
@@ -153,20 +183,66 @@ def _measure(cells: Cells, cell, best, child_new, seq_new):
     return (np.add.reduceat(x, child_at) for x in (per_seq, cells.su[cells.seq[cell[at]]], more))
 
 
-def mine(cells: Cells, min_util: int, *, max_len=None, max_size=None, width=True, depth=True, chunk_rows=400_000) -> Found:
+def item_weights(cells: Cells) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Per item: its own utility, the utility of the sequences that hold it, the largest of these."""
+    k, n = len(cells.labels), len(cells.su) or 1
+    held = np.sort(cells.item * n + cells.seq)
+    held = held[np.concatenate((np.ones(min(len(held), 1), bool), held[1:] != held[:-1]))]
+    item, su = held // n, cells.su[held % n]
+    own, sums, most = np.zeros(k, np.int64), np.zeros(k, np.int64), np.zeros(k, np.int64)
+    np.add.at(own, cells.item, cells.u)
+    np.add.at(sums, item, su)
+    np.maximum.at(most, item, su)
+    return own, sums, most
+
+
+def promising(cells: Cells, min_util: int) -> Cells:
+    """Cells of items whose weighted utility reaches ``min_util``, judged again on what is left until no item falls.
+
+    No pattern of that utility holds another item, and sequences and remainders that shrink make every bound tighter.
+    """
+    while len(cells):
+        good = item_weights(cells)[1] >= min_util
+        keep = good[cells.item]
+        if keep.all():
+            break
+        cells = _indexed(cells.labels, cells.seq[keep], cells.elem_start[keep], cells.item[keep], cells.u[keep])
+    return cells
+
+
+def _reaching(cells: Cells, grown: tuple, min_util: int) -> tuple:
+    """``grown`` without rows of children that cannot reach ``min_util``, told before anything is sorted.
+
+    Rows add what they and all their extensions can be worth into hashed bins; a child's bound is at most its bin's sum.
+    """
+    node, kind, item, cell, best = grown
+    child = ((node * 2 + kind) * len(cells.labels) + item).view(np.uint64)
+    bits = max(12, len(child).bit_length())
+    place = ((child * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - bits)).view(np.int64)
+    worth = np.bincount(place, weights=best + cells.ru[cell], minlength=1 << bits)
+    keep = (worth >= min_util * (1 - 1e-9))[place]
+    return tuple(x[keep] for x in grown)
+
+
+def mine(cells: Cells, min_util: int, *, max_len=None, max_size=None, width=True, depth=True, early=False, chunk_rows=1_000_000) -> Found:
     """All patterns of utility >= ``min_util`` in these sequences, exactly.
 
     ``width`` skips extensions whose weighted bound misses the threshold; ``depth`` stops below a node whose
-    prefix-extension bound misses it. Both are over-estimates, so neither changes the answer. Work is kept in a
-    stack of bounded chunks, deepest first, which bounds memory without recursion.
+    prefix-extension bound misses it; ``early`` drops items whose own weighted bound misses it before the search, and
+    extensions that a hashed sum of the depth bound rules out before they are counted as nodes. All are over-estimates, so none changes the answer. Work is kept in a stack of chunks that grow to
+    about ``chunk_rows`` rows, deepest first, which bounds memory without recursion.
     """
     out = Found()
+    if early:
+        cells = promising(cells, min_util)
     if not len(cells):
         return out
     stack: list[Chunk | None] = [None]
     while stack:
         chunk = stack.pop()
         grown = _root(cells) if chunk is None else _extend(cells, chunk, max_len, max_size)
+        if early and len(grown[0]):
+            grown = _reaching(cells, grown, min_util)
         if not len(grown[0]):
             continue
         child, cell, best, child_new, seq_new = _grouped(cells, grown)
@@ -195,19 +271,23 @@ def mine(cells: Cells, min_util: int, *, max_len=None, max_size=None, width=True
     return out
 
 
+def _growth(cells: Cells, number, cell) -> np.ndarray:
+    """Rows that each projected row can grow into: the rest of its element, and of its sequence for the first end there."""
+    first = np.concatenate(([True], (number[1:] != number[:-1]) | (cells.seq[cell[1:]] != cells.seq[cell[:-1]])))
+    return np.where(first, cells.seq_end[cell], cells.elem_end[cell]) - cell
+
+
 def _split(cells, names, down, length, size, child_new, cell, best, chunk_rows):
-    """Cut surviving children into chunks of about ``chunk_rows`` projected rows."""
+    """Cut surviving children into chunks that grow into about ``chunk_rows`` rows; one child is never cut."""
     number = np.cumsum(child_new) - 1
     keep = down[number]
     number, cell, best = number[keep], cell[keep], best[keep]
     if not len(number):
         return
     start = np.flatnonzero(np.r_[True, number[1:] != number[:-1]])
-    block = start // chunk_rows
-    for b in np.unique(block):
-        lo = start[block == b][0]
-        later = start[block > b]
-        hi = later[0] if len(later) else len(number)
+    block = (np.cumsum(_growth(cells, number, cell)) // chunk_rows)[start]
+    edges = np.append(start[np.flatnonzero(np.r_[True, block[1:] != block[:-1]])], len(number))
+    for lo, hi in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
         ids, node = np.unique(number[lo:hi], return_inverse=True)
         yield Chunk([names[k] for k in ids], length[ids], size[ids], node, cell[lo:hi], best[lo:hi])
 
@@ -222,52 +302,55 @@ def steps(pattern: str) -> list[tuple[int, str]]:
     return [(SEQUENCE if k == 0 else ITEMSET, x) for body in _BRACES.findall(pattern) for k, x in enumerate(body.split(","))]
 
 
-def fill(cells: Cells, patterns: list[str], *, shared=True) -> dict[str, int]:
+def fill(cells: Cells, patterns: list[str], *, shared=True, chunk_rows=1_000_000) -> dict[str, int]:
     """Utility of given patterns in these sequences; patterns that do not occur are left out.
 
-    ``shared`` walks all patterns as one prefix tree, so a common prefix is projected once; otherwise each
-    pattern's single path is walked on its own.
+    ``shared`` walks all patterns as one prefix tree, so a common prefix is projected once; otherwise each pattern's
+    single path is walked on its own. Only cells of items asked for below a chunk are ever met, and chunks are bounded
+    as in ``mine``.
     """
     if not shared:
-        return {k: v for p in patterns for k, v in fill(cells, [p]).items()}
+        return {k: v for p in patterns for k, v in fill(cells, [p], chunk_rows=chunk_rows).items()}
     code = {x: k for k, x in enumerate(cells.labels)}
     wanted, width = set(patterns), max(len(cells.labels), 1)
-    paths = [(p, steps(p)) for p in dict.fromkeys(patterns) if all(x in code for _, x in steps(p))]
+    paths = [steps(p) for p in dict.fromkeys(patterns)]
+    paths = [path for path in paths if all(x in code for _, x in path)]
     out: dict[str, int] = {}
-    chunk, depth = None, 0
-    while paths and len(cells):
-        place = {"": 0} if chunk is None else {p: k for k, p in enumerate(chunk.patterns)}
-        asked, names = {}, {}
-        for p, path in paths:
-            prefix = _join(path[:depth])
-            if prefix in place:
+    if not len(cells):
+        return out
+    # a path waits at the node of its prefix; below it are its remaining steps
+    stack: list[tuple] = [(None, {"": paths}, 0)] if paths else []
+    while stack:
+        chunk, waiting, depth = stack.pop()
+        names: dict[int, str] = {}
+        below: dict[int, list] = {}
+        asked = np.zeros(width, bool)
+        for node, prefix in enumerate([""] if chunk is None else chunk.patterns):
+            for path in waiting[prefix]:
                 kind, label = path[depth]
-                key = (place[prefix] * 2 + kind) * width + code[label]
-                asked[key] = None
-                names[key] = _child_name(prefix, kind, label)
-        grown = _root(cells) if chunk is None else _extend(cells, chunk, None, None)
-        keys = np.array(sorted(asked), dtype=np.int64)
-        if not len(keys) or not len(grown[0]):
-            break
+                asked[code[label]] = True
+                key = (node * 2 + kind) * width + code[label]
+                if key not in names:
+                    names[key], below[key] = _child_name(prefix, kind, label), []
+                if len(path) > depth + 1:
+                    below[key].append(path)
+        targets = Targets.of(cells, asked)
+        if chunk is None:
+            grown = tuple(x[targets.at] for x in _root(cells))
+        else:
+            grown = _extend(cells, chunk, None, None, targets)
+        keys = np.array(sorted(names), dtype=np.int64)
         child = (grown[0] * 2 + grown[1]) * width + grown[2]
-        at = np.minimum(np.searchsorted(keys, child), len(keys) - 1)
-        keep = keys[at] == child
+        keep = keys[np.minimum(np.searchsorted(keys, child), len(keys) - 1)] == child
         if not keep.any():
-            break
+            continue
         child, cell, best, child_new, seq_new = _grouped(cells, tuple(x[keep] for x in grown))
         utility, _, _ = _measure(cells, cell, best, child_new, seq_new)
-        ids = child[child_new]
-        kept = [names[int(k)] for k in ids]
-        out |= {p: int(v) for p, v in zip(kept, utility, strict=True) if p in wanted}
-        node = np.cumsum(child_new) - 1
-        chunk = Chunk(kept, np.zeros(len(kept), np.int64), np.zeros(len(kept), np.int64), node, cell, best)
-        depth += 1
-        paths = [(p, path) for p, path in paths if len(path) > depth]
+        ids = child[child_new].tolist()
+        kept = {k: names[i] for k, i in enumerate(ids)}
+        out |= {kept[k]: int(v) for k, v in enumerate(utility) if kept[k] in wanted}
+        down = np.array([bool(below[i]) for i in ids])
+        none = np.zeros(len(ids), np.int64)
+        rest = {kept[k]: below[i] for k, i in enumerate(ids)}
+        stack.extend((c, rest, depth + 1) for c in _split(cells, kept, down, none, none, child_new, cell, best, chunk_rows))
     return out
-
-
-def _join(path: list[tuple[int, str]]) -> str:
-    name = ""
-    for kind, label in path:
-        name = _child_name(name, kind, label)
-    return name

@@ -1,7 +1,10 @@
-"""Local mining: the tree search runs once per logical partition, inside Arrow tasks."""
+"""Local mining: cells are laid out once, one partition per pid, and every pass over them runs inside Arrow tasks."""
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
+
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -9,10 +12,73 @@ from pyspark.sql import functions as F
 from utilseq.operators import kernel
 from utilseq.schema import MINED
 
+CELL = ("pid", "seq", "e", "item", "u")
+STATS = "pid int, item string, u bigint, lswu bigint, max_su bigint, cells bigint"
+
+
+def lay_out(cells: DataFrame, parts: int | None = None) -> DataFrame:
+    """Narrow cells with all rows of a pid in one partition, in the order of pids: the plan's only shuffle of cells.
+
+    The pid itself names the partition, so pids below ``parts`` (default: the session's shuffle partitions) never share
+    one; beyond it a task works on its pids one after another and holds one at a time.
+    """
+    parts = parts or int(cells.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return cells.select(*CELL).repartitionById(parts, "pid").sortWithinPartitions("pid")
+
+
+def by_pid(batches) -> Iterator[tuple[int, pa.Table]]:
+    """Whole pids of a partition that is ordered by pid."""
+    held: list[pa.RecordBatch] = []
+    now = None
+    for b in batches:
+        if not b.num_rows:
+            continue
+        pid = b.column(b.schema.get_field_index("pid")).to_numpy(zero_copy_only=False)
+        edges = [0, *(np.flatnonzero(np.diff(pid)) + 1).tolist(), len(pid)]
+        for lo, hi in zip(edges[:-1], edges[1:], strict=True):
+            if held and pid[lo] != now:
+                yield now, pa.Table.from_batches(held)
+                held = []
+            now = int(pid[lo])
+            held.append(b.slice(lo, hi - lo))
+    if held:
+        yield now, pa.Table.from_batches(held)
+
+
+def each_pid(laid: DataFrame, fn: Callable[[int, pa.Table], pa.Table], schema) -> DataFrame:
+    """``fn`` (pid, table) -> table over every pid of laid-out cells, without a further shuffle."""
+
+    def run(batches):
+        for pid, table in by_pid(batches):
+            yield from fn(pid, table).to_batches()
+
+    return laid.mapInArrow(run, schema)
+
 
 def _to_cells(table: pa.Table) -> kernel.Cells:
-    col = {n: table.column(n) for n in ("seq", "e", "item", "u")}
-    return kernel.pack(*(col[n].to_numpy(zero_copy_only=False) for n in ("seq", "e", "item", "u")))
+    """Columns to cells; labels become codes in Arrow and only distinct ones are ordered."""
+    coded = table.column("item").dictionary_encode().unify_dictionaries()
+    labels = coded.chunk(0).dictionary.to_pylist() if coded.num_chunks else []
+    order = sorted(range(len(labels)), key=labels.__getitem__)
+    rank = np.empty(len(labels), np.int64)
+    rank[order] = np.arange(len(labels))
+    index = np.concatenate([c.indices.to_numpy(zero_copy_only=False) for c in coded.chunks]) if labels else np.zeros(0, np.int64)
+    seq, e, u = (table.column(n).to_numpy() for n in ("seq", "e", "u"))
+    return kernel.pack_codes(seq, e, [labels[k] for k in order], rank[index], u)
+
+
+def item_stats(laid: DataFrame) -> DataFrame:
+    """Rows of ``STATS``: per item and partition its utility, the utility of the sequences that hold it, the largest of
+    these, and its cells. One pass that packs each partition as the miner will; what leaves a task is a row per item."""
+
+    def run(pid: int, table: pa.Table) -> pa.Table:
+        cells = _to_cells(table)
+        own, sums, most = kernel.item_weights(cells)
+        n = np.bincount(cells.item, minlength=len(own))
+        cols = [np.full(len(own), pid, np.int32), pa.array(cells.labels, pa.string()), own, sums, most, n]
+        return pa.table(dict(zip(("pid", "item", "u", "lswu", "max_su", "cells"), cols, strict=True)))
+
+    return each_pid(laid, run, STATS)
 
 
 def _rows(found: kernel.Found, pid: int) -> pa.Table:
@@ -27,38 +93,24 @@ def _rows(found: kernel.Found, pid: int) -> pa.Table:
     )
 
 
-def _mine_table(table: pa.Table, min_utils: dict[int, int], options: dict) -> pa.Table:
-    pid = table.column("pid")[0].as_py()
-    return _rows(kernel.mine(_to_cells(table), min_utils[pid], **options), pid)
-
-
-def span(cells: DataFrame, min_utils: dict[int, int], *, max_len=None, max_size=None, width=True, depth=True, one_task=False) -> DataFrame:
+def span(cells: DataFrame, min_utils: dict[int, int], *, max_len=None, max_size=None, width=True, depth=True, early=False, one_task=False, laid=False) -> DataFrame:
     """Rows of ``schema.MINED``: local patterns of every pid with utility >= ``min_utils[pid]``, and node counters.
 
-    Shuffles the narrow long form by pid once; a partition must fit one Python worker, which is what m is chosen
-    for. ``one_task`` mines all partitions one after another in a single task (the single-node baseline).
+    ``laid``: the cells come from ``lay_out`` already, so nothing is shuffled. A partition must fit one Python worker,
+    which is what the number of partitions is chosen for (``partitioning.fitted``). ``one_task`` mines all partitions one
+    after another in a single task (the single-node baseline).
     """
-    options = {"max_len": max_len, "max_size": max_size, "width": width, "depth": depth}
-    narrow = cells.select("pid", "seq", "e", "item", "u")
+    options = {"max_len": max_len, "max_size": max_size, "width": width, "depth": depth, "early": early}
+    rows = cells if laid else lay_out(cells)
     if one_task:
-
-        def serial(batches):
-            whole = pa.Table.from_batches(list(batches))
-            pids = whole.column("pid").to_numpy() if whole.num_rows else []
-            for pid in sorted(set(pids)):
-                yield from _mine_table(whole.filter(pa.array(pids == pid)), min_utils, options).to_batches()
-
-        return narrow.coalesce(1).mapInArrow(serial, MINED)
-    return narrow.groupBy("pid").applyInArrow(lambda t: _mine_table(t, min_utils, options), MINED)
+        rows = rows.coalesce(1)
+    return each_pid(rows, lambda pid, t: _rows(kernel.mine(_to_cells(t), min_utils[pid], **options), pid), MINED)
 
 
 def brute(cells: DataFrame, *, max_len=None, max_size=None) -> DataFrame:
     """Rows of ``schema.MINED``: every pattern that occurs in each partition. Exponential: give ``max_len``."""
 
-    def run(table: pa.Table) -> pa.Table:
-        return _rows(kernel.brute(_to_cells(table), max_len=max_len, max_size=max_size), table.column("pid")[0].as_py())
-
-    return cells.select("pid", "seq", "e", "item", "u").groupBy("pid").applyInArrow(run, MINED)
+    return each_pid(lay_out(cells), lambda pid, t: _rows(kernel.brute(_to_cells(t), max_len=max_len, max_size=max_size), pid), MINED)
 
 
 def patterns_of(mined: DataFrame) -> DataFrame:

@@ -8,6 +8,18 @@ from pyspark.sql import functions as F
 from utilseq.session import cut
 
 
+#: Cells that one Python worker mines without strain: about 100 bytes each at the peak.
+WORKER_CELLS = 20_000_000
+
+
+def fitted(cells: DataFrame, at_least: int = 1, worker_cells: int = WORKER_CELLS) -> DataFrame:
+    """Cells dealt by hash over as many partitions as keep each within ``worker_cells``, from a count of the cells.
+
+    More partitions lower each local threshold, so no more than needed are made beyond ``at_least`` (tasks to keep busy).
+    """
+    return assign(cells, max(at_least, -(-cells.count() // worker_cells)), "hash")
+
+
 def assign(cells: DataFrame, m: int, how: str = "mod", column: str | None = None) -> DataFrame:
     """Replace ``pid``: 'mod' (pmod of seq), 'hash', 'range' (contiguous seq blocks), 'ordinal' (dense rank of the
     sequence key modulo m), 'balanced' (near-equal cells per partition), 'by_column', 'single'."""
@@ -22,9 +34,7 @@ def assign(cells: DataFrame, m: int, how: str = "mod", column: str | None = None
     if how in plain:
         return cells.withColumn("pid", plain[how]().cast("int"))
     if how == "range":
-        cuts = cells.select("seq").distinct().approxQuantile("seq", [k / m for k in range(1, m)], 0.0 if m < 50 else 0.001) if m > 1 else []
-        pid = sum((F.when(F.col("seq") > c, 1).otherwise(0) for c in cuts), F.lit(0))
-        return cells.withColumn("pid", pid.cast("int"))
+        return cells.drop("pid").join(ordinals(cells, "seq"), "seq").withColumn("pid", F.expr(f"cast(n * {m} div total as int)")).select(cells.columns)
     if how == "ordinal":
         return cells.drop("pid").join(ordinals(cells), "seq").withColumn("pid", F.pmod("n", F.lit(m)).cast("int")).select(cells.columns)
     if how == "balanced":
@@ -33,13 +43,15 @@ def assign(cells: DataFrame, m: int, how: str = "mod", column: str | None = None
 
 
 def ordinals(cells: DataFrame, key: str = "cast(seq as string)") -> DataFrame:
-    """(seq, n): dense position of each sequence in the order of ``key``, by ranges instead of one global sort task."""
+    """(seq, n, total): dense position of each sequence in the order of ``key`` and their number, by ranges instead of one
+    global sort task."""
     keys = cells.select("seq", F.expr(key).alias("k")).distinct()
     ranged = cut(keys.repartitionByRange("k", "seq").select("seq", "k", F.spark_partition_id().alias("part")))
     counts = ranged.groupBy("part").agg(F.count("*").alias("c"))
-    before = counts.withColumn("b", F.sum("c").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)))
+    # one row per range partition
+    before = counts.withColumn("b", F.sum("c").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1))).withColumn("total", F.sum("c").over(Window.partitionBy()))
     number = F.row_number().over(Window.partitionBy("part").orderBy("k", "seq"))
-    return ranged.withColumn("r", number).join(F.broadcast(before), "part").select("seq", (F.col("r") - 1 + F.coalesce("b", F.lit(0))).alias("n"))
+    return ranged.withColumn("r", number).join(F.broadcast(before), "part").select("seq", (F.col("r") - 1 + F.coalesce("b", F.lit(0))).alias("n"), "total")
 
 
 def _balanced(cells: DataFrame, m: int, shares: int = 64) -> DataFrame:

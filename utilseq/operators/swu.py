@@ -28,16 +28,28 @@ def per_sequence(cells: DataFrame) -> DataFrame:
 
 
 def item_stats(cells: DataFrame) -> DataFrame:
-    """(pid, item, u, lswu, max_su): all that the first phase needs, from one pass.
-
-    Per item and partition: its own utility, the utility of the sequences that hold it, and the largest of these.
-    Totals, weighted bounds and totals after pruning are sums over these few rows.
-    """
+    """(pid, item, u, lswu, max_su): per item and partition its own utility, the utility of the sequences that hold it,
+    and the largest of these; the relational form of what ``localmine.item_stats`` gives over laid-out cells."""
     held = cells.groupBy("seq", "pid", "item").agg(F.sum("u").alias("u"))
     su = held.withColumn("su", F.sum("u").over(Window.partitionBy("seq")))
     return su.groupBy("pid", "item").agg(F.sum("u").alias("u"), F.sum("su").alias("lswu"), F.max("su").alias("max_su"))
 
 
+def partition_totals(stats: DataFrame, threshold: Threshold) -> DataFrame:
+    """(pid, total, max_su, cells, kept, kept_max, kept_cells): totals of every partition with all items, and with the
+    promising ones alone. One pass over item statistics: the database's total is a sum of the same rows."""
+    gswu = F.sum("lswu").over(Window.partitionBy("item")).cast("decimal(38,0)")
+    if threshold.absolute is not None:
+        good = gswu >= F.lit(threshold.absolute)
+    else:
+        stats = stats.crossJoin(F.broadcast(stats.agg(F.sum("u").alias("grand"))))
+        good = (gswu * F.lit(threshold.den).cast("decimal(18,0)") >= F.col("grand").cast("decimal(20,0)") * F.lit(threshold.num).cast("decimal(18,0)")) & (gswu > 0)
+    kept = lambda c: F.when(F.col("good"), F.col(c))
+    rows = stats.withColumn("good", good)
+    sums = [F.sum("u").alias("total"), F.max("max_su").alias("max_su"), F.sum("cells").alias("cells")]
+    return rows.groupBy("pid").agg(*sums, F.sum(kept("u")).alias("kept"), F.max(kept("max_su")).alias("kept_max"), F.sum(kept("cells")).alias("kept_cells"))
+
+
 def gswu_of(per_seq: DataFrame) -> DataFrame:
     """(item, gswu) from ``per_sequence`` rows: one exchange of at most one row per item and task."""
     return per_seq.select("su", F.explode("items").alias("item")).groupBy("item").agg(F.sum("su").alias("gswu"))

@@ -1,6 +1,6 @@
 """The four-phase exact plan and its two baselines.
 
-A: totals, weighted utility of items, unpromising items.  B: local mining per partition on pruned cells.
+A: one pass lays cells out by partition and gives totals and items' weighted utility.  B: local mining on pruned cells.
 C: drop local patterns whose upper bound misses the global threshold.  D: fill in utilities of other partitions, sum.
 """
 
@@ -9,7 +9,9 @@ from __future__ import annotations
 import time
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, Observation, Row
 from pyspark.sql import functions as F
 
 from utilseq.functions import patterns as P
@@ -24,7 +26,7 @@ class ExplosionError(ValueError):
 
 @dataclass
 class MiningResult:
-    """Answers plus what each phase saw. Intermediate frames stay available for inspection."""
+    """Answers plus what each phase saw. Intermediate frames stay available for inspection; ``filled`` is computed anew."""
 
     patterns: DataFrame
     threshold: Threshold
@@ -49,6 +51,11 @@ def _guard(totals, threshold: Threshold, limit: float, max_len) -> list[int]:
     return [r["pid"] for r in totals if threshold.min_util(r["total"]) <= limit * r["max_su"]]
 
 
+#: Rows of item statistics that the driver sums itself, and promising items that are sent to tasks; beyond it both are
+#: joins and aggregations.
+SENT_ITEMS = 2_000_000
+
+
 def mine(
     cells: DataFrame,
     threshold,
@@ -65,19 +72,26 @@ def mine(
     one_task: bool = False,
     on_explosion: str = "merge",
     explosion_factor: float = 1.0,
+    partitions: int | None = None,
+    worker_cells: int = partitioning.WORKER_CELLS,
     measure: bool = False,
 ) -> MiningResult:
     """All patterns whose utility over the database reaches ``threshold``, with exact utilities.
 
-    ``cells``: (seq, pid, e, item, u). ``local_total`` says which partition total sets the local threshold:
-    'updated' (after unpromising items are gone, so that the bound of phase C can prune) or 'original' (with which the
-    bound provably never prunes). ``bound``: 'paper' or 'tight'. The answer is the same under every option.
+    ``cells``: (seq, pid, e, item, u); ``partitions``: how many tasks they are laid out over (pids below it never share
+    one; default: the session's shuffle partitions). Cells are shuffled once, by pid; every phase is a pass over that
+    layout. ``local_total`` says which partition total sets the local threshold: 'updated' (after unpromising items are
+    gone, so that the bound of phase C can prune) or 'original' (with which the bound provably never prunes). ``bound``:
+    'paper' or 'tight'. ``prune_items`` drops items by their global weighted utility from the cells, and by their local
+    one from a partition's extensions. The answer is the same under every option.
 
     A local threshold below one sequence's utility makes every sub-sequence of that sequence local. Such partitions are
     detected before mining; ``on_explosion`` 'merge' halves the number of partitions until none is left (and raises at
-    one), 'raise' stops at once, 'ignore' goes on.
+    one, or where a merged partition would hold more than ``worker_cells`` cells), 'raise' stops at once, 'ignore' goes
+    on.
 
-    The driver sees one row per partition and counters, never patterns or sequences.
+    The driver sees one row per partition, counters, the promising items (at most the items of the longest sequence over
+    the share, so few at any size) and, when small, the candidates; never sequences.
     """
     if bound not in ("paper", "tight") or local_total not in ("updated", "original") or fill not in ("trie", "chain", "sql"):
         raise ValueError("unknown option")
@@ -87,71 +101,110 @@ def mine(
         nonlocal clock
         seconds[name], clock = round(time.monotonic() - clock, 3), time.monotonic()
 
-    spark, given = cells.sparkSession, cells
-    cells = cells.select("seq", "pid", "e", "item", "u")
-    keep = not given.is_cached  # a caller's own cache is enough
-    cells = cells.persist() if keep else cells
-    stats = swu.item_stats(cells).persist() if prune_items else None
-    before = (_stat_totals(stats) if prune_items else utility.totals(cells)).collect()
-    total = sum(r["total"] for r in before)
+    spark = cells.sparkSession
+    laid = localmine.lay_out(cells, partitions).persist()
+    first = _initialise(localmine.item_stats(laid.coalesce(1) if one_task else laid), threshold, prune_items)
+    before, total = first.before, sum(r["total"] for r in first.before)
     share = threshold.resolve(total)
     if not before:
+        laid.unpersist()
         empty = spark.createDataFrame([], "pattern string, utility bigint")
         return MiningResult(empty, share, 0, counters={"answers": 0}, seconds=seconds)
-    pruned, after = cells, before
+    pruned, after = laid, before
     if prune_items:
-        bad = cut(swu.unpromising(swu.global_(stats), share.min_util(total)))
-        counters["unpromising"] = bad.count()
-        if counters["unpromising"]:
-            pruned = matrix.prune(cells, bad)
-            after = _stat_totals(matrix.prune(stats, bad)).collect()
-        stats.unpersist()
+        counters["unpromising"] = first.unpromising
+        after = first.after
+        if first.good is None:
+            pruned = localmine.lay_out(matrix.prune(laid, cut(swu.unpromising(swu.global_(first.stats), share.min_util(total)))), partitions).persist()
+        elif first.unpromising:
+            names = spark.createDataFrame(pa.table({"item": first.good}))
+            pruned = laid.join(F.broadcast(names), "item", "left_semi").select(*localmine.CELL)
     lap("A_initialise")
 
     use = after if local_total == "updated" else _original(before, after)
-    m = len(use)
+    m, held = len(use), sum(r["cells"] for r in use)
     while bad_pids := _guard(use, share, explosion_factor, max_len):
         if on_explosion == "ignore":
             break
-        if on_explosion == "raise" or m <= 1:
+        if on_explosion == "raise" or m <= 1 or held / max(1, m // 2) > worker_cells:
             raise ExplosionError(f"partitions {bad_pids[:5]}: local threshold below the utility of one sequence; give max_len, fewer partitions or a higher threshold")
         m = max(1, m // 2)
-        merged = lambda df, m=m: partitioning.assign(df, m, "hash")
-        cells, pruned = merged(cells), merged(pruned)
-        before, after = utility.totals(cells).collect(), utility.totals(pruned).collect()
+        merged = lambda df, m=m: localmine.lay_out(partitioning.assign(df, m, "hash"), m)
+        laid, pruned = merged(laid), merged(pruned).persist()
+        before, after = utility.totals(laid).collect(), utility.totals(pruned).collect()
         use = after if local_total == "updated" else _original(before, after)
     counters["partitions"] = len(use)
     limits = {r["pid"]: share.min_util(r["total"]) for r in use}
     totals = spark.createDataFrame([(r["pid"], r["total"]) for r in use], "pid int, total bigint")
-    mined = cut(localmine.span(pruned, limits, max_len=max_len, max_size=max_size, width=width, depth=depth, one_task=one_task))
+    seen = Observation()
+    mined = localmine.span(pruned, limits, max_len=max_len, max_size=max_size, width=width, depth=depth, early=prune_items and width and depth, one_task=one_task, laid=True)
+    mined = cut(mined.observe(seen, F.sum(F.length("pattern") + 48).alias("bytes")))
     local_df = localmine.patterns_of(mined)
     lap("B_local")
 
     mode = bound if prune_candidates else "off"
     lswu = swu.item_lswu(pruned) if mode == "tight" else None
-    chosen = bounds.candidates(local_df, totals, share, total, mode, lswu)
+    chosen = bounds.candidates(local_df, {r["pid"]: r["total"] for r in use}, share, total, mode, lswu)
     chosen = cut(chosen.coalesce(1) if one_task else chosen)
     lap("C_candidates")
 
-    asked = globalmine.pending(chosen, totals, local_df)
+    source = pruned.coalesce(1) if one_task else pruned
     if fill == "sql":
-        filled = globalmine.fill_sql(pruned, asked)
+        filled = globalmine.fill_sql(pruned, globalmine.pending(chosen, totals, local_df))
+    elif (seen.get["bytes"] or 0) <= globalmine.SENT_BYTES:
+        filled = globalmine.fill_sent(source, chosen, fill)
     else:
-        filled = globalmine.fill(pruned.coalesce(1) if one_task else pruned, asked, fill)
-    filled = cut(filled)
+        filled = globalmine.fill(source, globalmine.pending(chosen, totals, local_df, pruned.select("pid", "item").distinct()), fill)
     is_answer = F.col("utility") >= F.lit(share.min_util(total))
-    answers = cut(globalmine.finish(chosen, local_df, filled, is_answer))
+    answers = cut(globalmine.finish(chosen, filled, is_answer))
     lap("D_global")
     if measure:
+        asked = globalmine.pending(chosen, totals, local_df)
         counters |= {"tree_nodes": localmine.counters_of(mined).agg(F.sum("value")).first()[0] or 0, "local_rows": local_df.count(), "local_patterns": local_df.select("pattern").distinct().count(), "candidates": chosen.count(), "pending": asked.count(), "answers": answers.count()}
-    if keep:
-        cells.unpersist()
+    for df in (laid, pruned):
+        df.unpersist()
     return MiningResult(answers, share, total, local_df, chosen, filled, totals, counters, seconds)
 
 
-def _stat_totals(stats: DataFrame) -> DataFrame:
-    """(pid, total, max_su) from item statistics."""
-    return stats.groupBy("pid").agg(F.sum("u").alias("total"), F.max("max_su").alias("max_su"))
+@dataclass
+class _First:
+    """What the first phase knows: totals per partition before and after pruning, promising items (None: too many)."""
+
+    stats: DataFrame
+    before: list
+    after: list
+    good: pa.Array | None
+    unpromising: int
+
+
+def _initialise(stats: DataFrame, threshold: Threshold, prune: bool) -> _First:
+    """Totals and promising items from item statistics, which are few rows: within ``SENT_ITEMS`` the driver sums them,
+    beyond that the same sums are two aggregations."""
+    seen = Observation()
+    stats = cut(stats.observe(seen, F.count(F.lit(1)).alias("n")))
+    row = lambda r, a="total", b="max_su", c="cells": Row(pid=r["pid"], total=r[a], max_su=r[b], cells=r[c])
+    sums = [("u", "sum"), ("max_su", "max"), ("cells", "sum")]
+    if seen.get["n"] <= SENT_ITEMS:
+        table = stats.toArrow()
+        before = [row(r, "u_sum", "max_su_max", "cells_sum") for r in table.group_by("pid").aggregate(sums).to_pylist()]
+        if not prune or not before:
+            return _First(stats, before, before, None, 0)
+        total = sum(r["total"] for r in before)
+        weights = table.group_by("item").aggregate([("lswu", "sum")])
+        good = weights.filter(pc.greater_equal(weights.column("lswu_sum"), threshold.resolve(total).min_util(total))).column("item").combine_chunks()
+        kept = table.filter(pc.is_in(table.column("item"), value_set=good)).group_by("pid").aggregate(sums).to_pylist()
+        return _First(stats, before, [row(r, "u_sum", "max_su_max", "cells_sum") for r in kept], good, len(weights) - len(good))
+    if not prune:
+        found = stats.groupBy("pid").agg(F.sum("u").alias("total"), F.max("max_su").alias("max_su"), F.sum("cells").alias("cells")).collect()
+        return _First(stats, [row(r) for r in found], [row(r) for r in found], None, 0)
+    found = swu.partition_totals(stats, threshold).collect()
+    before = [row(r) for r in found]
+    total = sum(r["total"] for r in before)
+    limit = threshold.resolve(total).min_util(total)
+    weights = swu.global_(stats)
+    good = swu.high(weights, limit).limit(SENT_ITEMS + 1).toArrow().column("item").combine_chunks()
+    after = [row(r, "kept", "kept_max", "kept_cells") for r in found if r["kept"]]
+    return _First(stats, before, after, good if len(good) <= SENT_ITEMS else None, swu.unpromising(weights, limit).count())
 
 
 def _original(before, after):

@@ -24,11 +24,11 @@ def uniform_qty(*keys: Column) -> Column:
     return (F.floor(_unit(*keys, F.lit("q")) * 100) + 1).cast("bigint")
 
 
-def generate(spark: SparkSession, D: int, C: float = 10, T: float = 3, S: int = 4, I: float = 3, N: int = 10_000, n_patterns: int = 100, seed: int = 7, m: int = 4) -> DataFrame:  # noqa: E741
+def generate(spark: SparkSession, D: int, C: float = 10, T: float = 3, S: int = 4, I: float = 3, N: int = 10_000, n_patterns: int = 100, skew: float = 2.0, seed: int = 7, m: int = 4) -> DataFrame:  # noqa: E741
     """Cells of ``D`` sequences of about ``C`` elements with about ``T`` items of ``N``.
 
     Each sequence plants one of ``n_patterns`` maximal patterns (``S`` elements of about ``I`` items) at its head and
-    is filled up with items skewed towards low codes. Quantities are uniform, weights log-normal, both 1..100.
+    is filled up with items skewed towards low codes (``skew`` 1: evenly). Quantities are uniform, weights log-normal, both 1..100.
     """
     s = F.lit(seed)
     seqs = spark.range(D).select(F.col("id").alias("seq"), F.pmod(F.xxhash64("id", s), F.lit(n_patterns)).alias("plan"))
@@ -38,7 +38,7 @@ def generate(spark: SparkSession, D: int, C: float = 10, T: float = 3, S: int =
     width = F.when(planted, F.lit(I)).otherwise(F.lit(T)) * (0.5 + _unit(F.when(planted, F.col("plan")).otherwise(F.col("seq")), "e", s, F.lit("t")))
     slots = elems.select("seq", "plan", "e", F.explode(F.sequence(F.lit(1), F.greatest(F.lit(1), F.round(width)).cast("int"))).alias("slot"))
     owner = F.when(F.col("e") <= S, -1 - F.col("plan")).otherwise(F.col("seq"))
-    code = F.floor(F.pow(_unit(owner, "e", "slot", s), F.lit(2.0)) * N).cast("bigint")
+    code = F.floor(F.pow(_unit(owner, "e", "slot", s), F.lit(skew)) * N).cast("bigint")
     rows = slots.select("seq", "e", code.alias("code")).distinct()
     u = uniform_qty(F.col("seq"), F.col("e"), F.col("code")) * lognormal_weight(F.col("code"))
     item = F.lpad(F.col("code").cast("string"), len(str(N)), "0")

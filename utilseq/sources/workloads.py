@@ -11,10 +11,13 @@ from pyspark.sql import functions as F
 from utilseq.operators import sequences
 from utilseq.sources.tables import table
 
+#: Item names. "tail" puts parts into 5,000 items whose shares fall like a retail chain's: few sell often, most hardly
+#: ever. Primes 7919 and 20011, and 20011 cubed over 5,000.
 BASKET_ITEMS = {
     "brand": "p_brand",
     "type": "p_type",
     "part": "l_partkey",
+    "tail": "cast(((l_partkey * 7919) % 20011) * ((l_partkey * 7919) % 20011) * ((l_partkey * 7919) % 20011) div 1602640267 as string)",
     "log": "lpad(cast(cast(floor(4 * log2(1 + p_partkey)) as int) as string), 2, '0')",
 }
 #: Weight of part k, log-normal in shape over 1..100. Primes 7919/1009, 104729/1013, 1299709/1019; 2.5, 1.8, 1.5.

@@ -120,7 +120,7 @@ class IncrementalMiner:
         total = totals.agg(F.sum("total")).first()[0]
         chosen = bounds.candidates(self.local, totals, self.threshold, total)
         filled = globalmine.fill(self.cells, globalmine.pending(chosen, totals, self.local))
-        return globalmine.finish(chosen, self.local, filled, F.col("utility") >= self.threshold.min_util(total))
+        return globalmine.finish(chosen, filled, F.col("utility") >= self.threshold.min_util(total))
 
 
 def mine_stream(stream: DataFrame, to_cells: Callable[[DataFrame], DataFrame], threshold, max_len: int | None = None) -> DataFrame:
