@@ -1,6 +1,9 @@
 """Operators against brute force on small tables, with nulls, empties, very long texts, ties and repeats."""
 
 import hashlib
+import os
+import subprocess
+import sys
 import random
 import re
 from collections import Counter, defaultdict
@@ -12,6 +15,7 @@ from pyspark.sql import functions as F
 
 from utilseq.llm import cdc_dedup, lsm_dedup, mixing, pii_bootstrap, simhash_trie, suffix_decontam, suffix_dedup, token_rollup, toxicity_knn, url_templates
 from utilseq.llm.common import components
+from utilseq.llm import induced_sort
 from utilseq.llm.induced_sort import Workspace, suffix_array
 
 SF = "/root/testdata/sf0.001"
@@ -424,7 +428,7 @@ def test_components(spark):
 
 # ---- 9
 @pytest.mark.parametrize("seed", range(30))
-def test_suffix_array(seed):
+def test_suffix_array(seed, monkeypatch):
     r = random.Random(seed)
     k = r.choice([1, 2, 3, 9, 200])
     t = [r.randint(1, k) for _ in range(r.randint(1, 80))] + [0]
@@ -435,13 +439,67 @@ def test_suffix_array(seed):
         while t[a + n] == t[b + n]:
             n += 1
         lcp.append(n)
-    for base, memory in ((1 << 30, 1 << 30), (0, 64)):  # in memory, and recursive with everything on disk
+    if seed % 2:
+        monkeypatch.setattr(induced_sort, "GROUPS", 2)
+    for fit, memory, block in ((None, 1 << 30, 1 << 20), (0, 64, 3), (2, 0, 5)):  # in memory, and recursive with everything on disk
         space = Workspace(memory)
-        sa, com = suffix_array(np.array(t, np.uint16), 1000, space, base=base)
-        assert sa.tolist() == order and com.tolist() == lcp
+        space.block = block
+        for dtype in (np.uint8, np.uint16):
+            sa, com = suffix_array(np.array(t, dtype), 1000, space, fit=fit)
+            assert sa.tolist() == order and com.tolist() == lcp
         space.close()
 
 
+@pytest.mark.parametrize("fit", [4, 50])
+def test_names_are_dealt_through_disk(fit):
+    r = random.Random(fit)
+    unit = [r.randint(1, 3) for _ in range(40)]
+    t = np.array([*(unit * 6), *(r.randint(1, 2) for _ in range(400)), *([1] * 50), 0], np.uint8)
+    space = Workspace(0)
+    space.block = 16
+    small = induced_sort.classify(t, space)
+    seeds = induced_sort.local_minima(small, space)
+    names = induced_sort._Namer(t, small, seeds, 4, space)
+    names.fit = fit
+    names.run()
+    ends = [*seeds[1:].tolist(), len(t) - 1]
+    text = [[(int(t[k]), bool(small[k])) for k in range(a, b + 1)] for a, b in zip(seeds.tolist(), ends, strict=True)]
+    text[-1] = text[-1][:1]
+    assert names.rank.tolist() == [sum(x < y for x in text) for y in text] and names.distinct == len({tuple(x) for x in text})
+    space.close()
+
+
+def test_shard_beyond_memory():
+    """A shard is sorted in a process whose own memory is far smaller than what the shard would take as arrays."""
+    code = """
+import random, resource, sys
+import numpy as np
+from utilseq.llm import induced_sort
+from utilseq.llm.induced_sort import Workspace, suffix_array
+r = np.random.default_rng(1)
+n = 1_200_000
+t = r.integers(1, 5, n, dtype=np.uint8)
+t[n // 2 : n // 2 + 20_000] = t[:20_000]
+t[-1] = 0
+space = Workspace(4 << 20)
+used = int(next(x for x in open('/proc/self/status') if x.startswith('VmData')).split()[1]) << 10
+resource.setrlimit(resource.RLIMIT_DATA, (used + (40 << 20),) * 2)
+sa, lcp = suffix_array(t, 100, space)
+at = r.integers(1, n, 300)
+for k in at.tolist():
+    a, b = int(sa[k - 1]), int(sa[k])
+    x, y = t[a : a + 100].tobytes(), t[b : b + 100].tobytes()
+    common = next((i for i in range(min(len(x), len(y))) if x[i] != y[i]), min(len(x), len(y)))
+    assert (x <= y) and common == lcp[k], (k, a, b, common, lcp[k])
+more = next(k for k in range(99) if t[20_000 + k] != t[n // 2 + 20_000 + k])
+assert int(np.sum(lcp >= 100)) == 20_000 + more - 99
+space.close()
+print('sorted')
+"""
+    out = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, cwd=os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__)))), timeout=300)
+    assert out.stdout.strip() == "sorted", out.stderr[-2000:]
+
+
 def removal_truth(rows, length):
     seen = Counter()
     raws = [(t or "").encode() for _, t in rows]
@@ -460,16 +518,29 @@ def removal_truth(rows, length):
     return Counter(out)
 
 
-@pytest.mark.parametrize("length,shard", [(400, 6 << 20), (100, 20_000)])
-def test_substring_dedup(docs, odd, odd_rows, none, length, shard):
+@pytest.mark.parametrize("length,shard,way", [(400, 6 << 20, "plain"), (100, 20_000, "hot"), (100, 20_000, "shuffled")])
+def test_substring_dedup(docs, odd, odd_rows, none, length, shard, way, monkeypatch):
+    if way == "hot":
+        monkeypatch.setattr(suffix_dedup, "HEAVY", 1 << 30)  # every repeated hash counts as hot
+    if way == "shuffled":
+        monkeypatch.setattr(suffix_dedup, "MAP_BITS", 1)
     cols = ("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
     assert bag(suffix_dedup.report(odd, length, shard), *cols) == removal_truth([r[:2] for r in odd_rows], length)
     rows = [(r["doc_id"], r["text"]) for r in docs.collect()]
     assert bag(suffix_dedup.report(docs, length, shard), *cols) == removal_truth(rows, length)
     if length == 400:
         assert suffix_dedup.report(none).count() == 0
-        cut = suffix_dedup.remove(odd)
-        assert cut.schema == odd.schema and cut.count() == odd.count()
+        cut = suffix_dedup.remove(odd.withColumn("cut_rid", F.lit(1)).withColumn("rid", F.lit(2)))
+        assert set(cut.columns) == {*odd.columns, "cut_rid", "rid"} and cut.count() == odd.count()
+
+
+def test_repeated_passages(spark):
+    r = random.Random(3)
+    words = lambda n: " ".join("".join(r.choices("abcdefghijklmnop", k=r.randint(2, 9))) for _ in range(n))
+    passage = words(70)
+    rows = [(1, words(50) + " " + passage + " " + words(30)), (2, passage + " " + words(200)), (3, words(400)), (4, None), (5, words(5)), (6, words(300_000 // 6))]
+    got = {x["doc_id"]: x["n_passages"] for x in suffix_dedup.report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert len(passage) > 300 and got[1] > 0 and got[2] > 0 and [got[k] for k in (3, 4, 5, 6)] == [0] * 4
 
 
 # ---- 10

@@ -52,10 +52,16 @@ def keep_rows(docs: DataFrame, decide) -> DataFrame:
     return keyed.join(small(dropped, 32), F.col(KEY) == F.col(f"{KEY}_dropped"), "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
-def small(df: DataFrame, bytes_per_row: int, rows: int | None = None) -> DataFrame:
-    """``df`` with a broadcast hint if its counted rows fit ``BROADCAST_BYTES``; else unchanged, so joins shuffle."""
-    n = df.count() if rows is None else rows
-    return F.broadcast(df) if n * bytes_per_row <= BROADCAST_BYTES else df
+def small(df: DataFrame, row_bytes: int | Column, rows: int | None = None) -> DataFrame:
+    """``df`` with a broadcast hint if its rows fit ``BROADCAST_BYTES``; else unchanged, so joins shuffle.
+
+    ``row_bytes``: the size of a row, or, where rows hold texts or arrays of any length, an expression that is summed.
+    """
+    if isinstance(row_bytes, Column):
+        size = df.agg(F.sum(row_bytes.cast("bigint"))).first()[0] or 0
+    else:
+        size = (df.count() if rows is None else rows) * row_bytes
+    return F.broadcast(df) if size <= BROADCAST_BYTES else df
 
 
 def gear_table(seed: int = 20_24) -> np.ndarray:
