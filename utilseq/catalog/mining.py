@@ -14,6 +14,7 @@ from utilseq.plans import four_phase, metrics, support
 from utilseq.plans.level_wise import mine_level_wise
 from utilseq.sources import synth, toy
 from utilseq.sources import workloads as W
+from utilseq.sources.tables import table
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -51,12 +52,12 @@ add("item_dictionary", _cells(sequences.item_dictionary), _with(B, "SELECT item,
 RU = "SELECT *, CAST(coalesce(sum(u) OVER (PARTITION BY seq ORDER BY e DESC, item DESC ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS ru FROM cells"
 add("utility_matrix_basket", _cells(matrix.build), _with(B, RU))
 add(
-    "utility_grid_one_customer",
-    _cells(lambda c: matrix.to_grid(c, 11).select("item", F.concat_ws("|", *[F.col(f"`{x}`") for x in matrix.to_grid(c, 11).columns[1:]]).alias("grid"))),
+    "utility_grids",
+    _cells(matrix.to_grids),
     _with(
         B,
-        f", m AS (SELECT * FROM ({RU}) WHERE seq = 11), g AS (SELECT i.item, x.e, coalesce(m.u || '/' || m.ru, '-') AS v FROM (SELECT DISTINCT item FROM m) i CROSS JOIN (SELECT DISTINCT e FROM m) x"
-        " LEFT JOIN m ON m.item = i.item AND m.e = x.e) SELECT item, string_agg(v, '|' ORDER BY e) AS grid FROM g GROUP BY 1",
+        f", m AS ({RU}), g AS (SELECT i.seq, i.item, x.e, coalesce(m.u || '/' || m.ru, '-') AS v FROM (SELECT DISTINCT seq, item FROM m) i JOIN (SELECT DISTINCT seq, e FROM m) x ON x.seq = i.seq"
+        " LEFT JOIN m ON m.seq = i.seq AND m.item = i.item AND m.e = x.e) SELECT seq, item, string_agg(v, '|' ORDER BY e) AS grid FROM g GROUP BY ALL",
     ),
 )
 add("dwell_utility", lambda s, d: W.dwell(s, d).select("event_id", "user_id", "dwell"), _with(S.dwell(), "SELECT event_id, user_id, dwell FROM dwell"))
@@ -64,7 +65,7 @@ add("dwell_capped_15min", lambda s, d: W.dwell(s, d, 900).select("event_id", "dw
 add("click_age_weight", lambda s, d: W.freshness(s, d).select("event_id", "item", "weight"), _with(S.freshness(), "SELECT event_id, item, weight FROM fresh"))
 add("replicated_baskets", _cells(lambda c: W.replicated(c, 5)), _with(B, "SELECT seq * 5 + r AS seq, CAST((seq * 5 + r) % 4 AS INT) AS pid, e, item, u FROM cells, range(5) t(r)"))
 add("synthetic_shape", lambda s, d: synth.generate(s, 1000, N=100).groupBy("seq").agg(F.countDistinct("e").alias("elements"), F.count("*").alias("cells")).agg(F.count("*").alias("sequences"), F.avg("elements").alias("elements"), F.avg("cells").alias("cells")))
-add("toy_cells", lambda s, d: toy.cells(s))
+add("toy_cells", lambda s, d: toy.cells(s), "SELECT CAST(a AS BIGINT) AS seq, CAST(b AS INT) AS pid, CAST(c AS INT) AS e, d AS item, CAST(f AS BIGINT) AS u FROM (VALUES " + ", ".join(f"({q}, {p}, {e}, '{i}', {u})" for q, p, e, i, u in toy.rows()) + ") t(a, b, c, d, f)")
 
 # ---- totals and weighted utility ----
 add("partition_totals", _cells(utility.totals), _with(B, ", p AS (SELECT seq, pid, sum(u) AS su FROM cells GROUP BY ALL) SELECT pid, CAST(sum(su) AS BIGINT) AS total, count(*) AS n_seq, CAST(max(su) AS BIGINT) AS max_su FROM p GROUP BY 1"))
@@ -243,7 +244,15 @@ def _pending(s, d):
     return globalmine.pending(r.candidates, r.totals, r.local)
 
 
+def _pending_held(s, d):
+    """Only partitions that hold every item of a pattern."""
+    r = _run(2)(s, d)
+    return globalmine.pending(r.candidates, r.totals, r.local, swu.item_stats(_pruned(W.basket(s, d))))
+
+
 add("pending_pairs", _pending, L2 + PEND + " SELECT * FROM pend")
+HELD = ", its AS (SELECT DISTINCT pattern, unnest(regexp_extract_all(pattern, '[^{},]+')) AS item FROM good), need AS (SELECT pattern, count(*) AS k FROM its GROUP BY 1), own AS (SELECT pattern, pid, count(*) AS n FROM its JOIN (SELECT DISTINCT pid, item FROM base) USING (item) GROUP BY ALL)"
+add("pending_pairs_held", _pending_held, L2 + PEND + HELD + " SELECT pend.pattern, pend.pid FROM pend JOIN own USING (pattern, pid) JOIN need USING (pattern) WHERE n = k")
 FILLED = L2 + PEND + " SELECT pattern, pid, su FROM loc JOIN pend USING (pattern, pid)"
 for variant in ("chain", "trie", "sql"):
     add(f"filled_utilities_{variant}", lambda s, d, v=variant: _run(2, fill=v)(s, d).filled, FILLED)
@@ -262,15 +271,20 @@ add("global_basket_log_1pct", _answers(1), S.answers(B, 1, 100, 6))
 add("global_basket_brand_1pct", _answers(1, args={"kind": "brand"}), S.answers(S.basket("brand"), 1, 100, 4))
 add("global_basket_type_5pct", _answers(5, args={"kind": "type"}), S.answers(S.basket("type"), 1, 20, 5))
 add("global_basket_part_len2", _answers("0.06", args={"kind": "part", "per_year": False}, max_len=2), S.answers(S.basket("part", False), 6, 10000, 2))
-add("global_click_type_15pct", _answers(15, W.click, args={"kind": "type"}, max_len=3), S.answers(S.click("type"), 3, 20, 3))
-add("global_click_type_aged_15pct", _answers(15, W.click, args={"kind": "type", "aged": True}, max_len=3), S.answers(S.click("type", True), 3, 20, 3))
-add("global_click_k20_4pct", _answers(4, W.click, max_len=2), S.answers(S.click(), 1, 25, 2))
-add("global_click_k20_aged_2pct", _answers(2, W.click, args={"aged": True}, max_len=2), S.answers(S.click("k20", True), 1, 50, 2))
-add("global_click_k_1pct", _answers(1, W.click, args={"kind": "k"}, max_len=2), S.answers(S.click("k"), 1, 100, 2))
+add("global_click_type_20pct", _answers(20, W.click, args={"kind": "type"}), S.answers(S.click("type"), 1, 5, 6))
+add("global_click_type_aged_20pct", _answers(20, W.click, args={"kind": "type", "aged": True}), S.answers(S.click("type", True), 1, 5, 6))
+add("global_click_k20_4pct", _answers(4, W.click), S.answers(S.click(), 1, 25, 4))
+add("global_click_k20_aged_4pct", _answers(4, W.click, args={"aged": True}), S.answers(S.click("k20", True), 1, 25, 4))
+add("global_click_k_1pct", _answers(1, W.click, args={"kind": "k"}), S.answers(S.click("k"), 1, 100, 4))
+add("global_click_15min_2pct", _answers(2, W.click, args={"cap": 900}), S.answers(S.click(cap=900), 1, 50, 4))
 for pct in (4, 2, 1):
     add(f"global_wide_log_{pct}pct", _answers(pct, args={"wide": True}), S.answers(S.basket(wide=True), pct, 100, 6))
-add("global_conversation_roles", _answers(20, W.roles, max_len=7), S.answers(S.roles(), 1, 5, 7))
-add("global_words_len2", _answers(1, W.words, max_len=2), S.answers(S.words(), 1, 100, 2))
+# turns are few, so the enumeration is complete
+add("global_conversation_roles", _answers(20, W.roles), S.answers(S.roles(), 1, 5, 99))
+# pairs over whole texts are too many for the enumeration; tests/test_workloads.py has brute force on a small table
+add("global_words_len2", _answers(1, W.words, max_len=2))
+add("max_size_basket_log_1", _answers(2, max_size=1), f"WITH a AS ({A2}) SELECT * FROM a WHERE pattern NOT LIKE '%}}{{%'")
+add("max_len_basket_log_2", _answers(2, max_len=2), S.answers(B, 1, 50, 2))
 add("global_replicated_2pct", lambda s, d: four_phase.mine(W.replicated(W.basket(s, d), 3), Threshold.of(percent=2)).patterns, f"WITH a AS ({A2}) SELECT pattern, utility * 3 AS utility FROM a")
 add("global_min_util_absolute", lambda s, d: four_phase.mine(W.basket(s, d), Threshold.of(min_util=2_000_000_000)).patterns if d else None, f"WITH RECURSIVE {B}, {S.occurrences(5)} SELECT pattern, CAST(sum(su) AS BIGINT) AS utility FROM loc GROUP BY 1 HAVING sum(su) >= 2000000000")
 add("global_decoded", lambda s, d: _run(2)(s, d).decode().drop("share"), f"WITH a AS ({A2}) SELECT pattern, CAST(length(pattern) - length(replace(pattern, '{{', '')) + length(pattern) - length(replace(pattern, ',', '')) AS INT) AS length, CAST(length(pattern) - length(replace(pattern, '{{', '')) AS INT) AS size, utility FROM a")
@@ -288,6 +302,32 @@ add("variant_candidates_only", _answers(2, prune_items=False), A2)
 add("variant_no_width_no_depth_len3", _answers(2, width=False, depth=False, max_len=3), S.answers(B, 1, 50, 3))
 for how in ("hash", "range", "balanced", "ordinal", "single"):
     add(f"partitioner_{how}", lambda s, d, h=how: four_phase.mine(partitioning.assign(W.basket(s, d), 1 if h == "single" else 4, h), Threshold.of(percent=2)).patterns, A2)
+add("partitioner_fitted", lambda s, d: four_phase.mine(partitioning.fitted(W.basket(s, d), 2), Threshold.of(percent=2)).patterns, A2)
+
+
+def _by_column(s, d):
+    """Sequences dealt by a column of their own: the customer, so that a customer's years stay together."""
+    c = W.basket(s, d).withColumn("customer", F.expr("seq div 10"))
+    return four_phase.mine(partitioning.assign(c, 4, "by_column", "customer"), Threshold.of(percent=2)).patterns
+
+
+add("partitioner_by_column", _by_column, A2)
+
+
+def _additive(s, d):
+    """The general utility function: quantity plus weight instead of their product."""
+    lines = table(s, d, "lineitem", "l_orderkey", "l_partkey", "l_quantity").join(table(s, d, "orders", "o_orderkey", "o_custkey"), F.expr("l_orderkey = o_orderkey"))
+    facts = lines.selectExpr("o_custkey", "l_orderkey", "l_partkey % 40 as item", "cast(l_quantity as bigint) as qty", "l_partkey % 7 + 1 as weight")
+    return sequences.build(facts, seq="o_custkey", order_by=["l_orderkey"], item="item", qty="qty", weight="weight", utility_fn=sequences.total)
+
+
+add(
+    "cells_additive_utility",
+    _additive,
+    "WITH f AS (SELECT o_custkey AS seq, l_orderkey, CAST(l_partkey % 40 AS VARCHAR) AS item, sum(CAST(l_quantity AS BIGINT) + l_partkey % 7 + 1) AS u FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY ALL)"
+    " SELECT seq, CAST(seq % 4 AS INT) AS pid, CAST(dense_rank() OVER (PARTITION BY seq ORDER BY l_orderkey) AS INT) AS e, item, CAST(u AS BIGINT) AS u FROM f",
+)
+add("mined_additive_utility", lambda s, d: four_phase.mine(_additive(s, d), Threshold.of(percent=4)).patterns, None)
 add("topk_patterns", lambda s, d: four_phase.mine_topk(W.basket(s, d), 20), f"WITH RECURSIVE {B}, {S.occurrences(5)} SELECT pattern, CAST(sum(su) AS BIGINT) AS utility FROM loc GROUP BY 1 ORDER BY utility DESC, pattern LIMIT 20")
 add("frequent_sequences_support", _cells(lambda c: support.frequent_sequences(c, 60, max_len=3)), f"WITH RECURSIVE {B}, {S.occurrences(3)} SELECT pattern, count(DISTINCT seq) AS support FROM occ GROUP BY 1 HAVING count(DISTINCT seq) >= 60")
 
@@ -329,20 +369,6 @@ def _sweep(s, d):
 add("patterns_per_threshold", _sweep, f"WITH a AS ({A2}), t AS (SELECT unnest([8, 6, 4, 3, 2]) AS percent), tt AS (SELECT sum(u) AS t FROM (WITH {B} SELECT u FROM cells)) SELECT percent, count(CASE WHEN utility * 100 >= percent * tt.t THEN 1 END) AS n FROM t, tt, a GROUP BY 1")
 
 
-def _scaling(s, d, weak):
-    rows = []
-    c = W.basket(s, d, m=4)
-    for part, m in ((4, 1), (2, 2), (1, 4)):
-        use = c.where(F.pmod("seq", F.lit(part)) == 0) if weak else c
-        _, sec = metrics.timed(lambda use=use, m=m: four_phase.mine(partitioning.assign(use, m, "hash"), Threshold.of(percent=4)).patterns.count())
-        rows.append((m, float(sec)))
-    return s.createDataFrame(rows, "partitions int, seconds double")
-
-
-add("strong_scaling", lambda s, d: _scaling(s, d, False))
-add("weak_scaling", lambda s, d: _scaling(s, d, True))
-
-
 def _shuffled(s, d):
     c = W.basket(s, d)
     out = {"full": metrics.shuffle_bytes(s, lambda: four_phase.mine(c, Threshold.of(percent=4))), "basic": metrics.shuffle_bytes(s, lambda: four_phase.mine_basic(c, Threshold.of(percent=4)))}

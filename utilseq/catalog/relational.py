@@ -139,7 +139,7 @@ add("sort_limit_topk", _b(lambda c: c.groupBy("item").agg(F.sum("u").alias("tota
 # sets
 SETS = {"union_all": ("UNION ALL", lambda a, b: a.unionAll(b)), "union": ("UNION", lambda a, b: a.union(b).distinct()), "intersect": ("INTERSECT", lambda a, b: a.intersect(b)), "intersect_all": ("INTERSECT ALL", lambda a, b: a.intersectAll(b)), "except": ("EXCEPT", lambda a, b: a.subtract(b)), "except_all": ("EXCEPT ALL", lambda a, b: a.exceptAll(b))}
 for name, (word, fn) in SETS.items():
-    add(f"set_{name}", _b(lambda c, f=fn: f(c.where("pid = 0").select("item"), c.where("pid = 1 and e > 1").select("item"))), _w(f"SELECT item FROM cells WHERE pid = 0 {word} SELECT item FROM cells WHERE pid = 1 AND e > 1"))
+    add(f"set_{name}", _b(lambda c, f=fn: f(c.where("e = 1").select("item"), c.where("e > 1").select("item"))), _w(f"SELECT item FROM cells WHERE e = 1 {word} SELECT item FROM cells WHERE e > 1"))
 
 # strings, dates, numbers, arrays, maps, documents
 PAT = "SELECT '{' || item || '}{' || lower(item) || ',x}' AS p FROM (SELECT DISTINCT item FROM cells)"
@@ -172,14 +172,14 @@ add("sql_phase_a", _sql_surface, _w(f", {S.gswu()} SELECT item, gswu FROM gswu W
 
 
 def _recursive(s: SparkSession, d: str) -> DataFrame:
-    W.basket(s, d).where("pid = 0").createOrReplaceTempView("cells_rec")
+    W.basket(s, d).createOrReplaceTempView("cells_rec")
     return s.sql(
         "WITH RECURSIVE occ(seq, e, item, util, len) AS (SELECT seq, e, item, u, 1 FROM cells_rec UNION ALL SELECT o.seq, c.e, c.item, o.util + c.u, o.len + 1 FROM occ o JOIN cells_rec c ON c.seq = o.seq AND (c.e > o.e OR (c.e = o.e AND c.item > o.item)) WHERE o.len < 2)"
         " SELECT len, count(*) AS n, sum(util) AS util FROM occ GROUP BY len"
     )
 
 
-add("sql_recursive_occurrences", _recursive, f"WITH RECURSIVE {B}, z AS (SELECT * FROM cells WHERE pid = 0), {S.occurrences(2, 'z')} SELECT len, count(*) AS n, CAST(sum(util) AS BIGINT) AS util FROM occ GROUP BY 1")
+add("sql_recursive_occurrences", _recursive, f"WITH RECURSIVE {B}, {S.occurrences(2)} SELECT len, count(*) AS n, CAST(sum(util) AS BIGINT) AS util FROM occ GROUP BY 1")
 
 # streams
 add("stream_tumbling", st.tumbling, "SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, event_type, count(*) AS n FROM events GROUP BY ALL")
@@ -196,7 +196,7 @@ def _stream_mine(s: SparkSession, d: str) -> DataFrame:
     """Conversations arrive as closed sequences; each micro-batch is one more partition."""
     raw = s.readStream.schema(table(s, d, "conversations").schema).parquet(f"{d}/conversations.parquet*")
     make = lambda df: sequences.build(df.withColumn("qty", F.length("text")), seq="conv_id", order_by=["turn"], item="role", qty="qty")
-    return st.mine_stream(raw, make, "0.2", max_len=4)
+    return st.mine_stream(raw, make, "0.2")
 
 
-add("stream_mining", _stream_mine, S.answers(S.roles(), 1, 5, 4))
+add("stream_mining", _stream_mine, S.answers(S.roles(), 1, 5, 99))

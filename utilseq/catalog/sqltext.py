@@ -50,8 +50,8 @@ def freshness(kind: str = "k20") -> str:
     )
 
 
-def click(kind: str = "k20", aged: bool = False) -> str:
-    source = freshness(kind) if aged else dwell() + f", fresh AS (SELECT *, {CLICK[kind]} AS item, 1 AS weight FROM dwell)"
+def click(kind: str = "k20", aged: bool = False, cap: int = 86400) -> str:
+    source = freshness(kind) if aged else dwell(cap) + f", fresh AS (SELECT *, {CLICK[kind]} AS item, 1 AS weight FROM dwell)"
     return (
         source + ", facts AS (SELECT CAST(user_id * 1000 + date_diff('day', DATE '2024-01-01', CAST(date_trunc('week', ts) AS DATE)) // 7 AS BIGINT) AS seq,"
         " ts, event_id, item, sum(dwell * weight) AS u FROM fresh GROUP BY ALL), " + _cells("ts, event_id")
@@ -60,7 +60,7 @@ def click(kind: str = "k20", aged: bool = False) -> str:
 
 def words() -> str:
     return (
-        "lines AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS body, generate_subscripts(string_split(text, chr(10)), 1) AS line FROM documents WHERE n_chars < 400),"
+        "lines AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS body, generate_subscripts(string_split(text, chr(10)), 1) AS line FROM documents),"
         " ws AS (SELECT doc_id, line, unnest(regexp_extract_all(lower(body), '([a-z]+)', 1)) AS w FROM lines),"
         " facts AS (SELECT doc_id AS seq, line, w AS item, sum(length(w)) AS u FROM ws GROUP BY ALL), " + _cells("line")
     )

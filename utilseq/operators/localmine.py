@@ -93,17 +93,17 @@ def _rows(found: kernel.Found, pid: int) -> pa.Table:
     )
 
 
-def span(cells: DataFrame, min_utils: dict[int, int], *, max_len=None, max_size=None, width=True, depth=True, early=False, one_task=False, laid=False) -> DataFrame:
+def span(cells: DataFrame, min_utils: dict[int, int], *, max_len=None, max_size=None, width=True, depth=True, early=False, tasks=None, laid=False) -> DataFrame:
     """Rows of ``schema.MINED``: local patterns of every pid with utility >= ``min_utils[pid]``, and node counters.
 
     ``laid``: the cells come from ``lay_out`` already, so nothing is shuffled. A partition must fit one Python worker,
-    which is what the number of partitions is chosen for (``partitioning.fitted``). ``one_task`` mines all partitions one
-    after another in a single task (the single-node baseline).
+    which is what the number of partitions is chosen for (``partitioning.fitted``). ``tasks`` bounds how many
+    partitions are mined at a time (1: the single-node baseline).
     """
     options = {"max_len": max_len, "max_size": max_size, "width": width, "depth": depth, "early": early}
     rows = cells if laid else lay_out(cells)
-    if one_task:
-        rows = rows.coalesce(1)
+    if tasks:
+        rows = rows.coalesce(tasks)
     return each_pid(rows, lambda pid, t: _rows(kernel.mine(_to_cells(t), min_utils[pid], **options), pid), MINED)
 
 

@@ -24,7 +24,12 @@ def prune(cells: DataFrame, unpromising: DataFrame) -> DataFrame:
     return cells.join(unpromising.select("item"), "item", "left_anti").select(cells.columns)
 
 
-def to_grid(cells: DataFrame, seq: int) -> DataFrame:
-    """Dense item x element view of one sequence, absent cells as utility 0 (for display)."""
-    one = build(cells.where(F.col("seq") == seq))
-    return one.groupBy("item").pivot("e").agg(F.first(F.concat_ws("/", F.col("u").cast("string"), F.col("ru").cast("string")))).na.fill("-")
+def to_grids(cells: DataFrame) -> DataFrame:
+    """(seq, item, grid): per sequence and item one line of the dense item x element view, ``u/ru`` per element of the
+    sequence, '-' where the item is absent. One aggregation by sequence."""
+    built = build(cells)
+    line = F.struct("e", F.concat_ws("/", F.col("u").cast("string"), F.col("ru").cast("string")).alias("text"))
+    per_item = built.groupBy("seq", "item").agg(F.map_from_entries(F.collect_list(line)).alias("at"))
+    elements = cells.groupBy("seq").agg(F.array_sort(F.collect_set("e")).alias("es"))
+    text = F.transform("es", lambda e: F.coalesce(F.try_element_at("at", e), F.lit("-")))
+    return per_item.join(elements, "seq").select("seq", "item", F.array_join(text, "|").alias("grid"))

@@ -69,7 +69,7 @@ def mine(
     max_size: int | None = None,
     width: bool = True,
     depth: bool = True,
-    one_task: bool = False,
+    tasks: int | None = None,
     on_explosion: str = "merge",
     explosion_factor: float = 1.0,
     partitions: int | None = None,
@@ -79,7 +79,7 @@ def mine(
     """All patterns whose utility over the database reaches ``threshold``, with exact utilities.
 
     ``cells``: (seq, pid, e, item, u); ``partitions``: how many tasks they are laid out over (pids below it never share
-    one; default: the session's shuffle partitions). Cells are shuffled once, by pid; every phase is a pass over that
+    one; default: the session's shuffle partitions); ``tasks``: at most so many of them at a time (1: the single node). Cells are shuffled once, by pid; every phase is a pass over that
     layout. ``local_total`` says which partition total sets the local threshold: 'updated' (after unpromising items are
     gone, so that the bound of phase C can prune) or 'original' (with which the bound provably never prunes). ``bound``:
     'paper' or 'tight'. ``prune_items`` drops items by their global weighted utility from the cells, and by their local
@@ -103,7 +103,7 @@ def mine(
 
     spark = cells.sparkSession
     laid = localmine.lay_out(cells, partitions).persist()
-    first = _initialise(localmine.item_stats(laid.coalesce(1) if one_task else laid), threshold, prune_items)
+    first = _initialise(localmine.item_stats(laid.coalesce(tasks) if tasks else laid), threshold, prune_items)
     before, total = first.before, sum(r["total"] for r in first.before)
     share = threshold.resolve(total)
     if not before:
@@ -137,7 +137,7 @@ def mine(
     limits = {r["pid"]: share.min_util(r["total"]) for r in use}
     totals = spark.createDataFrame([(r["pid"], r["total"]) for r in use], "pid int, total bigint")
     seen = Observation()
-    mined = localmine.span(pruned, limits, max_len=max_len, max_size=max_size, width=width, depth=depth, early=prune_items and width and depth, one_task=one_task, laid=True)
+    mined = localmine.span(pruned, limits, max_len=max_len, max_size=max_size, width=width, depth=depth, early=prune_items and width and depth, tasks=tasks, laid=True)
     mined = cut(mined.observe(seen, F.sum(F.length("pattern") + 48).alias("bytes")))
     local_df = localmine.patterns_of(mined)
     lap("B_local")
@@ -145,10 +145,10 @@ def mine(
     mode = bound if prune_candidates else "off"
     lswu = swu.item_lswu(pruned) if mode == "tight" else None
     chosen = bounds.candidates(local_df, {r["pid"]: r["total"] for r in use}, share, total, mode, lswu)
-    chosen = cut(chosen.coalesce(1) if one_task else chosen)
+    chosen = cut(chosen.coalesce(tasks) if tasks else chosen)
     lap("C_candidates")
 
-    source = pruned.coalesce(1) if one_task else pruned
+    source = pruned.coalesce(tasks) if tasks else pruned
     if fill == "sql":
         filled = globalmine.fill_sql(pruned, globalmine.pending(chosen, totals, local_df))
     elif (seen.get["bytes"] or 0) <= globalmine.SENT_BYTES:
@@ -220,7 +220,7 @@ def mine_basic(cells: DataFrame, threshold, **options) -> MiningResult:
 
 def mine_single_node(cells: DataFrame, threshold, **options) -> MiningResult:
     """Baseline: the full plan with all mining in one task."""
-    return mine(cells, threshold, **{"one_task": True, **options})
+    return mine(cells, threshold, **{"tasks": 1, **options})
 
 
 def mine_local_exact(cells: DataFrame, threshold, **options) -> DataFrame:
@@ -240,17 +240,17 @@ def mine_exhaustive(cells: DataFrame, threshold, *, max_len: int) -> DataFrame:
     return utility.global_(found).where(F.col("utility") >= share.min_util(total))
 
 
-def mine_topk(cells: DataFrame, k: int, *, start="0.1", max_len=None, floor="0.000001", **options) -> DataFrame:
+def mine_topk(cells: DataFrame, k: int, *, start="0.1", max_len=None, **options) -> DataFrame:
     """The k patterns of largest utility: halve the threshold until k answers are found, then rank.
 
-    Exact: once at least k patterns reach a threshold, the k best are among them. Ties at rank k go to the smaller
-    pattern text.
+    Exact: once at least k patterns reach a threshold, the k best are among them. The last threshold is a utility of one,
+    which every pattern has: then all there are come out. Ties at rank k go to the smaller pattern text.
     """
     from fractions import Fraction
 
     share = Fraction(start)
     while True:
-        found = mine(cells, Threshold.of(delta=share), max_len=max_len, **options).patterns
-        if share <= Fraction(floor) or found.limit(k).count() >= k:
-            return found.orderBy(F.desc("utility"), "pattern").limit(k)
+        got = mine(cells, Threshold.of(delta=share), max_len=max_len, **options)
+        if share * got.total <= 1 or got.patterns.limit(k).count() >= k:
+            return got.patterns.orderBy(F.desc("utility"), "pattern").limit(k)
         share /= 2

@@ -43,3 +43,9 @@ def generate(spark: SparkSession, D: int, C: float = 10, T: float = 3, S: int =
     u = uniform_qty(F.col("seq"), F.col("e"), F.col("code")) * lognormal_weight(F.col("code"))
     item = F.lpad(F.col("code").cast("string"), len(str(N)), "0")
     return rows.select("seq", F.pmod("seq", F.lit(m)).cast("int").alias("pid"), "e", item.alias("item"), u.alias("u"))
+
+
+def shape(cells: DataFrame) -> DataFrame:
+    """(sequences, elements, items): number of sequences, elements per sequence, items per element."""
+    per = cells.groupBy("seq").agg(F.countDistinct("e").alias("elements"), F.count("*").alias("cells"))
+    return per.agg(F.count("*").alias("sequences"), F.avg("elements").alias("elements"), (F.sum("cells") / F.sum("elements")).alias("items"))

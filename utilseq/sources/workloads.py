@@ -80,8 +80,8 @@ def click(spark: SparkSession, sf_dir: str, kind: str = "k20", m: int = 4, *, ag
 
 
 def words(spark: SparkSession, sf_dir: str, m: int = 4) -> DataFrame:
-    """Sequence = a document of under 400 characters (the workload's definition), element = line, item = word, utility = count x length."""
-    docs = table(spark, sf_dir, "documents", "doc_id", "text", "n_chars").where("n_chars < 400")
+    """Sequence = a document, element = line, item = word, utility = count x length."""
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
     lines = docs.select("doc_id", F.posexplode(F.split("text", "\n")).alias("line", "body"))
     rows = lines.select("doc_id", "line", F.explode(F.regexp_extract_all(F.lower("body"), F.lit("([a-z]+)"), F.lit(1))).alias("word"))
     return sequences.build(rows.withColumn("qty", F.length("word")), seq="doc_id", order_by=["line"], item="word", qty="qty", partitions=m)
