@@ -362,7 +362,7 @@ def removals(keyed: DataFrame, length: int = LENGTH, shard_bytes: int = SHARD_BY
         occ = segments(_with_held(rows, sides, length), None, hot, length)
     occ = written(occ, "segments")
     found = written(decisions(occ, length, shard_bytes), "repeats")
-    places = occ.select("rid", "start", "digest").join(small(found, F.size("starts") * 4 + 64), "digest")
+    places = occ.select("rid", "start", "digest").join(found.hint("merge"), "digest")  # both grow with the corpus
     moved = F.transform("starts", lambda x: x + F.col("start"))
     cuts = places.select("rid", moved.alias("starts")).groupBy("rid").agg(F.flatten(F.collect_list("starts")).alias("starts"))
     if not passages:
