@@ -1,11 +1,13 @@
 """Operators against brute force on small tables, with nulls, empties, very long texts, ties and repeats."""
 
 import hashlib
+import math
 import os
 import subprocess
-import sys
 import random
 import re
+import sys
+import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -549,23 +551,74 @@ def test_index_is_exact():
     rows = []
     for k in range(700):
         ids = sorted(r.sample(range(60), r.randint(0, 8)))
-        rows.append((k, r.randint(0, 1), ids, [r.randint(1, 4) for _ in ids]))
-    m = toxicity_knn.build(rows, np.array([r.randint(1, 300) for _ in range(60)], float), 1000)
-    kept = sorted((e for e in rows if e[2]), key=lambda e: (e[2], e[0]))
-    dense = np.zeros((len(kept), 60))
-    for k, e in enumerate(kept):
-        dense[k, e[2]] = toxicity_knn.weighted(np.array(e[2]), np.array(e[3], float), m.idf)
-    for e in kept[:200]:
-        ids, w = np.array(e[2]), toxicity_knn.weighted(np.array(e[2]), np.array(e[3], float), m.idf)
+        rows.append((k, r.randint(0, 1), np.array(ids, np.int32), np.array([r.randint(1, 4) for _ in ids], np.int32)))
+    m = toxicity_knn.build(rows, np.array([r.uniform(0.5, 9) for _ in range(60)]))
+    by = {e[0]: e for e in rows}
+    dense = np.zeros((len(m.ids), 60))
+    for k, i in enumerate(m.ids.tolist()):
+        dense[k, by[i][2]] = m.weights(*by[i][2:])
+    for e in [e for e in rows if len(e[2])][:200]:
         q = np.zeros(60)
-        q[ids] = w
+        q[e[2]] = m.weights(*e[2:])
         cosine = dense @ q
-        order = np.lexsort((np.arange(len(kept)), -np.round(cosine, 12)))[: toxicity_knn.NEIGHBOURS]
+        order = np.lexsort((np.arange(len(cosine)), -np.round(cosine, 12)))[: toxicity_knn.NEIGHBOURS]
         order = order[cosine[order] > 0]
-        at, got = m.neighbours(ids, w)
+        at, got = m.neighbours(e[2], m.weights(*e[2:]))
         assert at.tolist() == order.tolist() and np.allclose(got, cosine[order])
 
 
+def plain_scores(docs, labels, fit_rows):
+    """Scores by definition: dense vectors, all cosines, pooled votes. ``docs``: (doc_id, text); labels usable and unique."""
+    tally = [Counter(re.findall(r"[^\W\d_]+", (t or "").lower())) for _, t in docs]
+    text_of = {i: c for (i, _), c in zip(docs, tally, strict=True)}
+    kept = {i: y for i, y in labels.items() if i in text_of}
+    q, p = sum(not y for y in kept.values()), sum(kept.values())
+    words = sorted(w for w, n in Counter(w for i in kept for w in text_of[i]).items() if n >= toxicity_knn.MIN_DF)
+    df = {w: sum(w in c for c in tally) for w in words}
+    a, rate = toxicity_knn.SMOOTH, p / (p + q)
+    held = {w: [sum(w in text_of[i] for i, y in kept.items() if y == side) for side in (0, 1)] for w in words}
+    heavy = {w: (math.log((len(docs) + 1) / (df[w] + 1)) + 1) * max(1.0, (held[w][1] + a * rate) / (held[w][0] + a * (1 - rate)) * q / p) for w in words}
+
+    def unit(c):
+        v = {w: (1 + math.log(c[w])) * heavy[w] for w in c if w in heavy}
+        n = math.sqrt(sum(x * x for x in v.values()))
+        return {w: x / n for w, x in v.items()}
+
+    vecs = {i: unit(text_of[i]) for i in kept}
+    blank = [y for i, y in kept.items() if not vecs[i]]
+    empty = (sum(blank) + rate) / (len(blank) + 1)
+    number = {w: k for k, w in enumerate(words)}
+    raw = {i: {w: (1 + math.log(text_of[i][w])) * heavy[w] for w in vecs[i]} for i in kept}
+    order = sorted((i for i in kept if vecs[i]), key=lambda i: (min((-x, number[w]) for w, x in raw[i].items())[1], i))
+
+    def vote(v, skip=None):
+        found = sorted(((-round(sum(x * vecs[i].get(w, 0) for w, x in v.items()), 12), k, i) for k, i in enumerate(order) if i != skip))[: toxicity_knn.NEIGHBOURS]
+        found = [(-c, i) for c, _, i in found if c < 0]
+        w = [c * c for c, _ in found]
+        return (sum(x * kept[i] for x, (_, i) in zip(w, found, strict=True)) + 0.05 * rate) / (sum(w) + 0.05) if found else None
+
+    own = [vote(vecs[i], i) for i in order]
+    xs, ys = toxicity_knn.isotonic(np.array([empty if v is None else v for v in own]), np.array([kept[i] for i in order], float))
+    out = []
+    for (i, _), c in zip(docs, tally, strict=True):
+        v = vote(unit(c)) if any(w in heavy for w in c) else None
+        out.append((i, empty if v is None else float(np.interp(v, xs, ys))))
+    return out
+
+
+def test_scores_by_definition(spark):
+    r = random.Random(11)
+    vocab = ["w" + "".join(r.choices("abcdefgh", k=3)) for _ in range(120)]
+    docs = [(i, " ".join(r.choices(vocab, k=r.randint(1, 25)) + (["awful"] if i % 5 == 0 else []))) for i in range(1, 260)] + [(300, None), (301, ""), (302, "unseen"), (303, "12 34")]
+    labels = {i: int(i % 5 == 0) for i, _ in docs if i < 230 and zlib.crc32(str(i).encode()) % 4 != 2}
+    given = spark.createDataFrame([*labels.items(), (400, 1), (250, None)], "doc_id bigint, toxic int")
+    got = {x["doc_id"]: x for x in toxicity_knn.score(spark.createDataFrame(docs, "doc_id bigint, text string"), given).collect()}
+    for i, want in plain_scores(docs, labels, 8000):
+        assert abs(got[i]["score"] - want) < 1e-9 and got[i]["predicted"] == (want >= 0.3)
+        assert got[i]["held_out"] == (zlib.crc32(str(i).encode()) % 4 == 2)
+    assert all(got[i]["evidence"] for i in range(1, 260)) and got[302]["evidence"] == []
+
+
 def test_toxicity_held_out(spark):
     sf = "/root/testdata/sf0.1"
     docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
@@ -585,3 +638,8 @@ def test_toxicity_edges(spark, odd, none):
     assert toxicity_knn.score(odd, labels).count() == odd.count()
     assert toxicity_knn.score(odd, labels.limit(0)).where("score > 0").count() == 0
     assert toxicity_knn.score(none, labels).count() == 0
+    twice = odd.select("doc_id", "text").unionByName(odd.select("doc_id", "text"))
+    scores = defaultdict(set)
+    for x in toxicity_knn.score(twice.withColumn("ids", F.lit(1)).withColumn("label_id", F.lit(2)), labels).collect():
+        scores[x["doc_id"]].add((x["score"], tuple(x["evidence"])))
+    assert all(len(v) == 1 for k, v in scores.items() if k not in (None, 0))  # 0 and null name different texts

@@ -1,19 +1,26 @@
 """Toxicity by nearest labelled examples: exact TF-IDF cosine over a block-max inverted index.
 
-Features are words and word beginnings. Which ones enter the index is chosen on a sample of labelled rows of a
-documented size (``fit_rows``), by how strongly they lean to label 1; document frequencies for the weights are counted
-over all documents. A query's neighbours are exact: per block of 64 examples the index keeps each feature's largest
-weight, blocks are visited by their upper bound and left out only when the bound is below the k-th best cosine. Votes
-are weighted by the squared cosine; the share of label 1 is calibrated by isotonic regression on the sample itself, each
-row judged without its own vote. A text without features gets the label rate of such texts.
+The examples are a sample of labelled rows of a documented size (``fit_rows``); every word that two of them hold is
+indexed, nothing is chosen by label. A word weighs (1 + log tf) x idf, with document frequencies over all documents, times
+its relevance: the smoothed odds of label 1 among examples that hold it over the odds among all, at least 1. Without the
+last factor a handful of telling words is lost among hundreds of others of a long text (README has the figures).
+
+A query's neighbours are exact: common words have a row of weights over all examples and give each example its share by
+one matrix product; for the others, the index keeps each word's largest weight per block of 64 examples. A block's bound
+is its best share plus these. The blocks of largest bound are scored first, then all others whose bound reaches the k-th
+best cosine. Votes are weighted by the
+squared cosine; the share of label 1 is calibrated by isotonic regression on the sample itself, each row judged without
+its own vote. A text that shares no word with any example gets the label rate of such texts, or of all.
 
 Scores depend on texts alone; doc_id is only used to look up labels of the sample. Null texts are empty; labels that are
-null or missing are not used; a doc_id labelled twice counts with its largest label; repeated rows each get a score. With
-no usable label every score is the prior, 0. An empty table gives no rows.
+null or missing are not used; a null doc_id has no label and is never held out; a doc_id labelled twice counts with its
+largest label; repeated rows each get a score; equal cosines go to the smaller example. With no usable label every score
+is the prior, 0. An empty table gives no rows. Other columns of the inputs are never read, whatever they are called.
 """
 
 from __future__ import annotations
 
+import hashlib
 import math
 import re
 from collections import Counter
@@ -26,21 +33,20 @@ from pyspark.sql import functions as F
 
 from utilseq.session import cut, written
 
-FIT_ROWS = 12_000
-FEATURES = 2_048
+FIT_ROWS = 4_000
 NEIGHBOURS = 15
 BLOCK = 64
-MIN_DF = 4
+#: Blocks scored before the k-th best cosine decides about the others.
+FIRST_BLOCKS = 6
+#: Examples that must hold a word, and pseudo-examples behind its relevance.
+MIN_DF, SMOOTH = 2, 10.0
+#: A word that more than one in so many examples holds has a full row of weights; texts scored at a time.
+COMMON, BATCH = 12, 64
 REJECT = 0.3
 WORD = re.compile(r"[^\W\d_]+")
 OUT = "doc_id bigint, held_out boolean, score double, predicted int, evidence array<bigint>"
 
 
-def features_of(word: str) -> list[str]:
-    """The word, and its beginnings of three to six letters."""
-    return [word, *["^" + word[:k] for k in range(3, 7) if len(word) >= k]]
-
-
 def counted(text: str) -> Counter:
     return Counter(WORD.findall(text.lower()))
 
@@ -56,120 +62,179 @@ def sample(labels: DataFrame, rows: int = FIT_ROWS, seed: int = 5) -> DataFrame:
     return kept.orderBy(F.xxhash64("label_id", F.lit(seed)), "label_id").limit(rows)
 
 
-def choose_features(docs: DataFrame, chosen: DataFrame, n: int = FEATURES) -> list[str]:
-    """Features that lean to label 1 in the sample, strongest first. ``chosen`` is bounded, so it is broadcast."""
-    rows = docs.join(F.broadcast(chosen), F.col("doc_id") == F.col("label_id")).select("toxic", F.coalesce("text", F.lit("")).alias("text"))
+@dataclass
+class Vocabulary:
+    """Words of the sample in order, how many examples with label 0 and 1 hold each, and how many there are."""
+
+    words: list[str]
+    held: np.ndarray  # words x 2
+    examples: tuple[int, int]
+
+    def relevance(self) -> np.ndarray:
+        """Smoothed odds of label 1 among a word's examples over the odds among all; at least 1."""
+        q, p = self.examples
+        if not p or not q:
+            return np.ones(len(self.words))
+        rate = p / (p + q)
+        return np.maximum(1.0, (self.held[:, 1] + SMOOTH * rate) / (self.held[:, 0] + SMOOTH * (1 - rate)) * q / p)
+
+
+def vocabulary(docs: DataFrame, chosen: DataFrame) -> Vocabulary:
+    """Words that at least ``MIN_DF`` texts of the sample hold. ``chosen`` is bounded, so it is broadcast."""
+    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("label_id")).select("toxic", F.coalesce("text", F.lit("")).alias("text"))
 
     def run(batches):
         for b in batches:
-            sums: dict = {}
+            sums: dict[str, list[int]] = {}
+            totals = [0, 0]
             for y, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                for f in {f for w in counted(t) for f in features_of(w)}:
-                    s = sums.get(f)
-                    if s is None:
-                        sums[f] = s = [0, 0]
-                    s[y > 0] += 1
-            keys = list(sums)
-            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.string()), *[pa.array([sums[k][i] for k in keys], pa.int64()) for i in (0, 1)]], names=["feature", "neg", "pos"])
-
-    total = chosen.agg(F.sum((F.col("toxic") > 0).cast("long")).alias("p"), F.count("*").alias("n")).first()
-    p, q = total["p"] or 0, (total["n"] or 0) - (total["p"] or 0)
-    if not p:
-        return []
-    sums = rows.mapInArrow(run, "feature string, neg bigint, pos bigint").groupBy("feature").agg(F.sum("neg").alias("neg"), F.sum("pos").alias("pos"))
-    # two-proportion z; only features clearly above chance are kept
-    rate = (F.col("pos") + F.col("neg")) / (p + q)
-    z = (F.col("pos") / p - F.col("neg") / max(q, 1)) / F.sqrt(rate * (1 - rate + 1e-9) * (1 / p + 1 / max(q, 1)))
-    strong = sums.where(F.col("pos") >= MIN_DF).withColumn("z", z).where("z > 4.5 and pos > 2 * neg")
-    return [r["feature"] for r in strong.orderBy(F.desc("z"), "feature").limit(n).select("feature").collect()]
-
-
-def vector(text: str, known: dict[str, int], cache: dict) -> list[tuple[int, int]]:
-    """Sorted (feature, count) of a text; ``cache`` remembers words' features, up to a bound."""
-    vec: dict[int, int] = {}
-    for w, c in counted(text).items():
-        hit = cache.get(w)
-        if hit is None:
-            if len(cache) > 500_000:
-                cache.clear()
-            hit = cache[w] = tuple(known[f] for f in features_of(w) if f in known)
-        for f in hit:
-            vec[f] = vec.get(f, 0) + c
-    return sorted(vec.items())
-
-
-def vectors(docs: DataFrame, names: list[str]) -> DataFrame:
-    """(doc_id, ids, tfs) for every document, from one read of the texts."""
-    sent = docs.sparkSession.sparkContext.broadcast({f: k for k, f in enumerate(names)})
+                totals[y > 0] += 1
+                for w in counted(t):
+                    sums.setdefault(w, [0, 0])[y > 0] += 1
+            sums[""] = totals
+            yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.string()), *[pa.array([v[k] for v in sums.values()], pa.int64()) for k in (0, 1)]], names=["word", "neg", "pos"])
+
+    sums = rows.mapInArrow(run, "word string, neg bigint, pos bigint").groupBy("word").agg(F.sum("neg").alias("neg"), F.sum("pos").alias("pos"))
+    found = sorted((r["word"], r["neg"], r["pos"]) for r in sums.where(F.col("neg") + F.col("pos") >= MIN_DF).collect())
+    examples = (found[0][1], found[0][2]) if found and found[0][0] == "" else (0, 0)
+    found = [f for f in found if f[0]]
+    return Vocabulary([f[0] for f in found], np.array([f[1:] for f in found], float).reshape(-1, 2), examples)
+
+
+def vector(text: str, known: dict[str, int]) -> tuple[np.ndarray, np.ndarray]:
+    """Word numbers, ascending, and their counts."""
+    found = sorted((known[w], c) for w, c in counted(text).items() if w in known)
+    return np.array([f for f, _ in found], np.int32), np.array([c for _, c in found], np.int32)
+
+
+def vectors(docs: DataFrame, words: list[str]) -> DataFrame:
+    """(doc_id, ids, tfs) for every document, from one read of the texts; vectors are arrays of int32 as bytes."""
+    sent = docs.sparkSession.sparkContext.broadcast({w: k for k, w in enumerate(words)})
 
     def run(batches):
-        known, cache = sent.value, {}
+        known = sent.value
         for b in batches:
-            ids, tfs = [], []
-            for t in b.column(1).to_pylist():
-                row = vector(t, known, cache)
-                ids.append([f for f, _ in row])
-                tfs.append([c for _, c in row])
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array(tfs, pa.list_(pa.int32()))], names=["doc_id", "ids", "tfs"])
+            rows = [vector(t, known) for t in b.column(1).to_pylist()]
+            cols = [pa.array([r[k].tobytes() for r in rows], pa.binary()) for k in (0, 1)]
+            yield pa.RecordBatch.from_arrays([b.column(0), *cols], names=["doc_id", "ids", "tfs"])
 
-    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit(""))).mapInArrow(run, "doc_id bigint, ids array<int>, tfs array<int>")
+    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit(""))).mapInArrow(run, "doc_id bigint, ids binary, tfs binary")
 
 
-def weighted(ids: np.ndarray, tfs: np.ndarray, idf: np.ndarray) -> np.ndarray:
-    w = (1 + np.log(tfs)) * idf[ids]
-    return w / math.sqrt(float(w @ w))
+def document_frequencies(rows: DataFrame, words: int) -> tuple[np.ndarray, int]:
+    """How many documents hold each word, and how many there are; a task sends one row per word it met."""
+
+    def run(batches):
+        df, n = np.zeros(words, np.int64), 0
+        for b in batches:
+            n += b.num_rows
+            for ids in b.column(0):
+                df[np.frombuffer(ids.as_buffer(), np.int32)] += 1
+        at = np.flatnonzero(df)
+        yield pa.RecordBatch.from_arrays([pa.array(np.append(at, -1)), pa.array(np.append(df[at], n))], names=["word", "n"])
+
+    table = rows.select("ids").mapInArrow(run, "word bigint, n bigint").groupBy("word").agg(F.sum("n").alias("n")).toArrow()
+    sums = dict(zip(table.column(0).to_pylist(), table.column(1).to_pylist(), strict=True))
+    n = sums.pop(-1, 0)
+    out = np.zeros(words)
+    out[list(sums)] = list(sums.values())
+    return out, n
+
+
+def _spans(lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Concatenated ranges lo[k]..hi[k]-1 and, per value, its k."""
+    n = hi - lo
+    owner = np.repeat(np.arange(len(lo)), n)
+    return np.arange(int(n.sum())) - (np.cumsum(n) - n)[owner] + lo[owner], owner
 
 
 @dataclass
 class Model:
     """Index of labelled examples, their labels and ids, and the calibration curve."""
 
-    idf: np.ndarray
+    weight_of: np.ndarray  # per word: idf times relevance
     labels: np.ndarray
     ids: np.ndarray
-    place: list[np.ndarray]  # per feature: example numbers, ascending
-    weight: list[np.ndarray]
-    block_start: np.ndarray  # features x (blocks + 1): where a block begins in the feature's list
-    block_max: np.ndarray  # features x blocks
+    row: np.ndarray  # per word: its row of ``dense``, or -1
+    dense: np.ndarray  # common words x examples
+    entry: np.ndarray  # per word: its first block entry
+    block: np.ndarray  # per entry: block number, largest weight, first posting
+    top: np.ndarray
+    posting: np.ndarray
+    place: np.ndarray  # per posting: example, weight
+    weight: np.ndarray
     prior: float
     empty: float
     curve_x: np.ndarray
     curve_y: np.ndarray
 
-    def neighbours(self, ids: np.ndarray, weights: np.ndarray, k: int = NEIGHBOURS, skip: int = -1) -> tuple[np.ndarray, np.ndarray]:
+    def weights(self, ids: np.ndarray, tfs: np.ndarray) -> np.ndarray:
+        w = (1 + np.log(tfs)) * self.weight_of[ids]
+        return w / math.sqrt(float(w @ w))
+
+    def shares(self, queries: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
+        """What common words add to the cosine of each query (word numbers, weights) and example."""
+        by = np.zeros((len(queries), len(self.dense)))
+        for k, (ids, w) in enumerate(queries):
+            rows = self.row[ids]
+            by[k, rows[rows >= 0]] = w[rows >= 0]
+        return by @ self.dense
+
+    def neighbours(self, ids: np.ndarray, weights: np.ndarray, k: int = NEIGHBOURS, skip: int = -1, share: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
         """The k examples of largest cosine > 0 and the cosines; ties to the smaller number."""
-        if not len(ids) or not len(self.labels):
+        n = len(self.labels)
+        if not len(ids) or not n:
             return np.zeros(0, np.int64), np.zeros(0)
-        bound = weights @ self.block_max[ids]
+        share = self.shares([(ids, weights)])[0] if share is None else share
+        rare = self.row[ids] < 0
+        ids, weights = ids[rare], weights[rare]
+        entries, owner = _spans(self.entry[ids], self.entry[ids + 1])
+        blocks, w = self.block[entries], weights[owner]
+        starts = np.arange(0, n, BLOCK)
+        bound = np.bincount(blocks, weights=w * self.top[entries], minlength=len(starts)) + np.maximum.reduceat(share, starts)
         order = np.argsort(-bound, kind="stable")
         best_at, best = np.zeros(0, np.int64), np.zeros(0)
-        for b in order:
-            if bound[b] <= 0 or (len(best) == k and bound[b] < best[-1] - 1e-9):
-                break
-            score = np.zeros(BLOCK)
-            for f, w in zip(ids, weights, strict=True):
-                lo, hi = self.block_start[f, b], self.block_start[f, b + 1]
-                if hi > lo:
-                    score[self.place[f][lo:hi] - b * BLOCK] += w * self.weight[f][lo:hi]
-            at = np.flatnonzero(score > 0)
-            num = at + b * BLOCK
-            at, num = at[num != skip], num[num != skip]
-            every, places = np.concatenate((best, score[at])), np.concatenate((best_at, num))
+        lo, hi = 0, min(FIRST_BLOCKS, len(order))
+        while hi > lo:
+            if hi - lo == len(order):
+                use, inside = slice(None), slice(None)
+            else:
+                live = np.zeros(len(bound), bool)
+                live[order[lo:hi]] = True
+                use, inside = live[blocks], np.repeat(live, BLOCK)[:n]
+            posts, of = _spans(self.posting[entries[use]], self.posting[entries[use] + 1])
+            score = np.bincount(self.place[posts], weights=w[use][of] * self.weight[posts], minlength=n).astype(float)
+            score[inside] += share[inside]
+            if skip >= 0:
+                score[skip] = 0
+            at = np.flatnonzero(score > 1e-15)
+            if len(at) > 4 * k:
+                at = at[score[at] >= np.partition(score[at], -k)[-k] - 1e-9]
+            every, places = np.concatenate((best, score[at])), np.concatenate((best_at, at))
             keep = np.lexsort((places, -np.round(every, 12)))[:k]
             best, best_at = every[keep], places[keep]
+            if lo:
+                break
+            limit = best[-1] - 1e-9 if len(best) == k else 0.0
+            lo, hi = hi, int(np.searchsorted(-bound[order], -limit, "right"))
         return best_at, best
 
     def vote(self, at: np.ndarray, cosine: np.ndarray) -> float:
         w = cosine * cosine
-        return float((w @ self.labels[at] + 0.5 * self.prior) / (w.sum() + 0.5))
-
-    def score(self, ids: np.ndarray, tfs: np.ndarray) -> tuple[float, list[int]]:
-        if not len(ids):
-            return self.empty, []
-        at, cosine = self.neighbours(ids, weighted(ids, tfs, self.idf))
-        if not len(at):
-            return self.empty, []
-        return float(np.interp(self.vote(at, cosine), self.curve_x, self.curve_y)), [int(x) for x in self.ids[at[:3]]]
+        return float((w @ self.labels[at] + 0.05 * self.prior) / (w.sum() + 0.05))
+
+    def scores(self, texts: list[tuple[np.ndarray, np.ndarray]]) -> list[tuple[float, list[int]]]:
+        """(score, up to three nearest examples) of texts given as (word numbers, counts)."""
+        out: list[tuple[float, list[int]]] = [(self.empty, [])] * len(texts)
+        live = [k for k, (ids, _) in enumerate(texts) if len(ids)]
+        for lo in range(0, len(live), BATCH):
+            some = live[lo : lo + BATCH]
+            queries = [(texts[k][0], self.weights(*texts[k])) for k in some]
+            for k, (ids, w), share in zip(some, queries, self.shares(queries), strict=True):
+                at, cosine = self.neighbours(ids, w, share=share)
+                if len(at):
+                    out[k] = float(np.interp(self.vote(at, cosine), self.curve_x, self.curve_y)), [int(x) for x in self.ids[at[:3]]]
+        return out
 
 
 def isotonic(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -186,68 +251,87 @@ def isotonic(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.array(xs), np.maximum.accumulate(np.array(ys))
 
 
-def build(examples: list[tuple[int, int, list[int], list[int]]], df: np.ndarray, n_docs: int) -> Model:
-    """Model from sample rows (id, label, ids, tfs) and document frequencies over all documents."""
-    idf = np.log((n_docs + 1) / (df + 1)) + 1
+def build(examples: list[tuple[int, int, np.ndarray, np.ndarray]], weight_of: np.ndarray) -> Model:
+    """Model from sample rows (id, label, word numbers, counts) and the words' weights."""
     y_all = np.array([e[1] > 0 for e in examples], float)
     prior = float(y_all.mean()) if len(y_all) else 0.0
-    blank = np.array([not e[2] for e in examples], bool)
+    blank = np.array([not len(e[2]) for e in examples], bool)
     empty = float((y_all[blank].sum() + prior) / (blank.sum() + 1)) if len(y_all) else 0.0
-    rows = sorted((e for e in examples if e[2]), key=lambda e: (e[2], e[0]))
-    vecs = [(np.array(e[2]), weighted(np.array(e[2]), np.array(e[3], float), idf)) for e in rows]
-    n, blocks = len(rows), max(1, -(-len(rows) // BLOCK))
-    place: list[list[int]] = [[] for _ in range(len(df))]
-    weight: list[list[float]] = [[] for _ in range(len(df))]
-    for k, (ids, w) in enumerate(vecs):
-        for f, v in zip(ids, w, strict=True):
-            place[f].append(k)
-            weight[f].append(float(v))
-    start, top = np.zeros((len(df), blocks + 1), np.int64), np.zeros((len(df), blocks))
-    for f in range(len(df)):
-        at = np.array(place[f], np.int64) // BLOCK
-        start[f] = np.searchsorted(at, np.arange(blocks + 1))
-        np.maximum.at(top[f], at, np.array(weight[f]))
-    y = np.array([e[1] > 0 for e in rows], float)
-    model = Model(idf, y, np.array([e[0] for e in rows], np.int64), [np.array(p, np.int64) for p in place], [np.array(w) for w in weight], start, top, prior, empty, np.array([0.0, 1.0]), np.array([0.0, 1.0]))
+    unit = []
+    for i, y, ids, tfs in examples:
+        if len(ids):
+            w = (1 + np.log(tfs)) * weight_of[ids]
+            unit.append((int(ids[np.argmax(w)]), i, y, ids, tfs, w / math.sqrt(float(w @ w))))
+    unit.sort(key=lambda e: e[:2])  # examples with the same heaviest word share blocks
+    sizes = np.array([len(e[3]) for e in unit], np.int64)
+    word = np.concatenate([e[3] for e in unit]).astype(np.int64) if unit else np.zeros(0, np.int64)
+    weight = np.concatenate([e[5] for e in unit]) if unit else np.zeros(0)
+    place = np.repeat(np.arange(len(unit)), sizes)
+    order = np.argsort(word, kind="stable")
+    word, weight, place = word[order], weight[order], place[order]
+    blocks = max(1, -(-len(unit) // BLOCK))
+    common = np.flatnonzero(np.bincount(word, minlength=len(weight_of)) * COMMON > len(unit))
+    row = np.full(len(weight_of), -1)
+    row[common] = np.arange(len(common))
+    dense, many = np.zeros((len(common), len(unit))), row[word] >= 0
+    dense[row[word[many]], place[many]] = weight[many]
+    word, weight, place = word[~many], weight[~many], place[~many]
+    key = word * blocks + place // BLOCK
+    first = np.flatnonzero(np.concatenate((np.ones(min(len(key), 1), bool), key[1:] != key[:-1])))
+    top = np.maximum.reduceat(weight, first) if len(first) else np.zeros(0)
+    entry = np.searchsorted(word[first], np.arange(len(weight_of) + 1))
+    y = np.array([e[2] > 0 for e in unit], float)
+    ids = np.array([e[1] for e in unit], np.int64)
+    model = Model(weight_of, y, ids, row, dense, entry, (key[first] % blocks), top, np.append(first, len(key)), place, weight, prior, empty, np.array([0.0, 1.0]), np.array([0.0, 1.0]))
     votes = []
-    for k, (ids, w) in enumerate(vecs):
-        at, cosine = model.neighbours(ids, w, skip=k)
+    for k, e in enumerate(unit):
+        at, cosine = model.neighbours(e[3], e[5], skip=k)
         votes.append(model.vote(at, cosine) if len(at) else empty)
-    if n:
+    if unit:
         model.curve_x, model.curve_y = isotonic(np.array(votes), y)
     return model
 
 
-def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS, n_features: int = FEATURES) -> tuple[Model, DataFrame, list[str]]:
-    """The model, vectors of all documents (kept in the shared folder) and the features' names. The driver gathers the bounded sample only."""
+def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> tuple[Model, DataFrame, list[str]]:
+    """The model, vectors of all documents (kept in the shared folder) and the words. The driver gathers the bounded sample only."""
     chosen = cut(sample(labels, fit_rows))
-    names = choose_features(docs, chosen, n_features)
-    rows = written(vectors(docs, names), "feature-vectors")
-    df = np.zeros(len(names))
-    for r in rows.select(F.explode("ids").alias("f")).groupBy("f").count().collect():
-        df[r["f"]] = r["count"]
+    known = vocabulary(docs, chosen)
+    rows = written(vectors(docs, known.words), "word-vectors")
+    df, n = document_frequencies(rows, len(known.words))
+    weight_of = (np.log((n + 1) / (df + 1)) + 1) * known.relevance()
     picked = rows.join(F.broadcast(chosen), F.col("doc_id") == F.col("label_id"))
-    one = picked.groupBy("label_id", "toxic").agg(F.min(F.struct("ids", "tfs")).alias("v")).collect()
-    examples = [(r["label_id"], r["toxic"], list(r["v"]["ids"]), list(r["v"]["tfs"])) for r in one]
-    return build(examples, df, rows.count()), rows, names
+    one = picked.groupBy("label_id", "toxic").agg(F.min(F.struct("ids", "tfs")).alias("v")).select("label_id", "toxic", "v.ids", "v.tfs").toArrow().to_pylist()
+    examples = [(r["label_id"], r["toxic"], np.frombuffer(r["ids"], np.int32), np.frombuffer(r["tfs"], np.int32)) for r in one]
+    return build(examples, weight_of), rows, known.words
+
+
+class _Remembered:
+    """Scores of texts, those met lately from memory."""
+
+    def __init__(self, model: Model, most: int = 20_000):
+        self.model, self.most, self.seen = model, most, {}
+
+    def __call__(self, texts: list[tuple[bytes, bytes]]) -> list[tuple[float, list[int]]]:
+        """``texts``: word numbers and counts as bytes."""
+        keys = [hashlib.md5(b"|".join(t), usedforsecurity=False).digest() for t in texts]
+        fresh = {k: t for k, t in zip(keys, texts, strict=True) if k not in self.seen}
+        got = self.model.scores([tuple(np.frombuffer(x, np.int32) for x in t) for t in fresh.values()])
+        out = self.seen | dict(zip(fresh, got, strict=True)) if len(fresh) < len(keys) else dict(zip(fresh, got, strict=True))
+        if len(self.seen) >= self.most:
+            self.seen.clear()
+        self.seen.update(zip(fresh, got, strict=True))
+        return [out[k] for k in keys]
 
 
-def score(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS, n_features: int = FEATURES) -> DataFrame:
+def score(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> DataFrame:
     """(doc_id, held_out, score, predicted, evidence) for every row; evidence names up to three nearest examples."""
-    model, rows, _ = fit(docs, labels, fit_rows, n_features)
+    model, rows, _ = fit(docs, labels, fit_rows)
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
-        m, cache = sent.value, {}
+        judge = _Remembered(sent.value)
         for b in batches:
-            got = []
-            for ids, tfs in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-                key = (tuple(ids), tuple(tfs))
-                if key not in cache:
-                    if len(cache) > 50_000:
-                        cache.clear()
-                    cache[key] = m.score(np.array(ids, np.int64), np.array(tfs, float))
-                got.append(cache[key])
+            got = judge(list(zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True)))
             s = [g[0] for g in got]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(s, pa.float64()), pa.array([int(x >= REJECT) for x in s], pa.int32()), pa.array([g[1] for g in got], pa.list_(pa.int64()))], names=["doc_id", "score", "predicted", "evidence"])
 
@@ -255,24 +339,18 @@ def score(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS, n_featur
     return out.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", "predicted", "evidence")
 
 
-def drop_toxic(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS, n_features: int = FEATURES) -> DataFrame:
+def drop_toxic(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> DataFrame:
     """``docs`` without texts scored at or above the limit, columns unchanged; texts are judged where they are read."""
-    model, _, names = fit(docs, labels, fit_rows, n_features)
-    sent = docs.sparkSession.sparkContext.broadcast((model, {f: k for k, f in enumerate(names)}))
+    model, _, words = fit(docs, labels, fit_rows)
+    sent = docs.sparkSession.sparkContext.broadcast((model, {w: k for k, w in enumerate(words)}))
     at = docs.columns.index("text")
 
     def keep(batches):
-        m, known = sent.value
-        words, cache = {}, {}
+        model, known = sent.value
+        judge = _Remembered(model)
         for b in batches:
-            ok = []
-            for t in b.column(at).to_pylist():
-                key = tuple(vector(t or "", known, words))
-                if key not in cache:
-                    if len(cache) > 50_000:
-                        cache.clear()
-                    cache[key] = m.score(np.array([f for f, _ in key], np.int64), np.array([c for _, c in key], float))[0] < REJECT
-                ok.append(cache[key])
+            texts = [tuple(v.tobytes() for v in vector(t or "", known)) for t in b.column(at).to_pylist()]
+            ok = [s < REJECT for s, _ in judge(texts)]
             yield b.filter(pa.array(ok, pa.bool_()))
 
     return docs.mapInArrow(keep, docs.schema)
