@@ -2,9 +2,10 @@
 
 Inserts add, deletes subtract, a revised row is a delete of its old text and an insert of the new one. Each batch is
 folded into one delta row per key and committed under its batch id; a batch id that is already committed changes
-nothing, so a replay after a failure is safe. Totals are the sum of committed deltas; compaction folds them into one.
+nothing, so a replay after a failure is safe. Totals are the sum of committed deltas; compaction folds them into a base
+that names the batches it holds, in one commit, so a stop at any point counts no batch twice.
 
-Null text counts as empty (0 tokens, 1 document); null source or language is a key of its own; repeated rows count
+Null text counts as empty (0 tokens, 1 document); a null source or language is a key of its own; repeated rows count
 each time; an empty table commits an empty delta.
 """
 
@@ -13,6 +14,7 @@ from __future__ import annotations
 import ast
 import base64
 from collections import Counter
+from functools import reduce
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -23,6 +25,9 @@ from utilseq.session import scratch_path
 TOKENIZERS = "/opt/tokenizers"
 DELTA = "source string, lang string, tokenizer string, n_docs bigint, n_tokens bigint, n_bytes bigint"
 KEYS = ("source", "lang", "tokenizer")
+#: A base has the folded totals, and one row with nothing but its id for every batch they hold.
+BASE = DELTA + ", batch string"
+SUMS = ("n_docs", "n_tokens", "n_bytes")
 #: Words of more than this many distinct pieces are kept in a worker's table before it is emptied.
 CACHE = 400_000
 
@@ -103,58 +108,84 @@ class TokenRollup:
         p = jvm.org.apache.hadoop.fs.Path(where)
         return p.getFileSystem(self.spark._jsc.hadoopConfiguration()), p
 
-    def _exists(self, where: str) -> bool:
-        fs, p = self._fs(where)
-        return fs.exists(p)
+    def _complete(self, folder: str) -> list[str]:
+        """Names below a folder whose write was committed, in order."""
+        fs, p = self._fs(f"{self.path}/{folder}")
+        names = sorted(s.getPath().getName() for s in fs.listStatus(p)) if fs.exists(p) else []
+        return [n for n in names if fs.exists(self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{folder}/{n}/_SUCCESS"))]
 
-    def committed(self, batch_id: str) -> bool:
-        return self._exists(f"{self.path}/deltas/batch={batch_id}/_SUCCESS") or self._exists(f"{self.path}/folded/{batch_id}")
+    def _base(self) -> tuple[DataFrame | None, set[str]]:
+        """The latest complete base and the batches it holds."""
+        names = self._complete("base")
+        if not names:
+            return None, set()
+        base = self.spark.read.schema(BASE).parquet(f"{self.path}/base/{names[-1]}")
+        return base.where("batch is null").drop("batch"), {r["batch"] for r in base.where("batch is not null").select("batch").collect()}
+
+    def batches(self) -> set[str]:
+        """Ids of all committed batches, folded or not."""
+        return {n.split("=", 1)[1] for n in self._complete("deltas")} | self._base()[1]
 
     def commit(self, batch_id: str, changes: DataFrame, **options) -> bool:
         """Fold ``changes`` into one delta under ``batch_id``; False, with nothing done, if it was committed before.
 
         The delta counts once its success marker exists; a write that died without it is overwritten by the retry.
         """
-        if self.committed(batch_id):
+        if batch_id in self.batches():
             return False
         delta_of(changes, **options).write.mode("overwrite").parquet(f"{self.path}/deltas/batch={batch_id}")
         return True
 
-    def _deltas(self) -> tuple[DataFrame, list[str]]:
-        fs, p = self._fs(f"{self.path}/deltas")
-        names = [s.getPath().getName() for s in fs.listStatus(p)] if fs.exists(p) else []
-        done = [n for n in sorted(names) if self._exists(f"{self.path}/deltas/{n}/_SUCCESS")]
-        parts = [f"{self.path}/deltas/{n}" for n in done]
-        ids = [n.split("=", 1)[1] for n in done if not self._exists(f"{self.path}/folded/{n.split('=', 1)[1]}")]
-        parts = [f"{self.path}/deltas/batch={i}" for i in ids]
-        fs, p = self._fs(f"{self.path}/base")
-        bases = sorted(s.getPath().getName() for s in fs.listStatus(p)) if fs.exists(p) else []
-        bases = [b for b in bases if self._exists(f"{self.path}/base/{b}/_SUCCESS")]
-        parts += [f"{self.path}/base/{bases[-1]}"] if bases else []
-        df = self.spark.read.schema(DELTA).parquet(*parts) if parts else self.spark.createDataFrame([], DELTA)
-        return df, ids
+    def _parts(self) -> tuple[DataFrame, set[str]]:
+        """Rows that add up to the totals, and the batches in them."""
+        base, folded = self._base()
+        fresh = [n for n in self._complete("deltas") if n.split("=", 1)[1] not in folded]
+        rows = [base] if base is not None else []
+        rows += [self.spark.read.schema(DELTA).parquet(*[f"{self.path}/deltas/{n}" for n in fresh])] if fresh else []
+        rows = rows or [self.spark.createDataFrame([], DELTA)]
+        return reduce(DataFrame.unionByName, rows), folded | {n.split("=", 1)[1] for n in fresh}
 
     def totals(self) -> DataFrame:
         """Current totals; keys whose every count fell to zero are gone."""
-        df, _ = self._deltas()
-        agg = df.groupBy(*KEYS).agg(*[F.sum(c).alias(c) for c in ("n_docs", "n_tokens", "n_bytes")])
+        agg = self._parts()[0].groupBy(*KEYS).agg(*[F.sum(c).alias(c) for c in SUMS])
         return agg.where("n_docs <> 0 or n_tokens <> 0 or n_bytes <> 0")
 
     def compact(self) -> None:
-        """Fold committed deltas into a new base; their ids stay known, so replays still change nothing."""
-        df, ids = self._deltas()
+        """Fold committed deltas into a new base; their ids stay known, so replays still change nothing.
+
+        Base rows and ids are one write: before its success marker the old base and deltas count, after it the new base
+        alone, and only then are the folded deltas removed.
+        """
+        rows, held = self._parts()
+        ids = self.spark.createDataFrame([(i,) for i in sorted(held)], "batch string")
+        sums = rows.groupBy(*KEYS).agg(*[F.sum(c).alias(c) for c in SUMS]).withColumn("batch", F.lit(None).cast("string"))
         fs, p = self._fs(f"{self.path}/base")
         n = len(list(fs.listStatus(p))) if fs.exists(p) else 0
-        df.groupBy(*KEYS).agg(*[F.sum(c).alias(c) for c in ("n_docs", "n_tokens", "n_bytes")]).write.parquet(f"{self.path}/base/{n:08d}")
-        for i in ids:
-            fs, p = self._fs(f"{self.path}/folded/{i}")
-            fs.create(p, True).close()
+        sums.unionByName(ids, allowMissingColumns=True).write.parquet(f"{self.path}/base/{n:08d}")
+        for i in held:
+            fs, p = self._fs(f"{self.path}/deltas/batch={i}")
+            fs.delete(p, True)
+
+
+def revised(old: DataFrame, new: DataFrame) -> DataFrame:
+    """Changes that replace rows ``old`` by ``new`` (text, source, lang): deletes and inserts."""
+    cols = ("text", "source", "lang")
+    return old.select(F.lit(-1).alias("sign"), *cols).unionByName(new.select(F.lit(1).alias("sign"), *cols))
 
 
 def count_documents(docs: DataFrame, **options) -> DataFrame:
-    """Totals of a whole table: one insert batch, committed, and committed again to no effect."""
+    """Totals of a whole table, the way rows arrive: rows without a language are first counted under 'und'.
+
+    The load is committed, a replay of it changes nothing, the base is folded, and a second batch revises the rows of
+    'und': deleted there and inserted under null.
+    """
     rollup = TokenRollup(docs.sparkSession, scratch_path(docs.sparkSession, "token-rollup"))
-    inserts = docs.select(F.lit(1).alias("sign"), "text", "source", "lang")
-    rollup.commit("bulk-0", inserts, **options)
-    rollup.commit("bulk-0", inserts, **options)
+    rows = docs.select("text", "source", F.col("lang").cast("string").alias("lang"))
+    given = rows.withColumn("lang", F.coalesce("lang", F.lit("und")))
+    inserts = given.select(F.lit(1).alias("sign"), "*")
+    rollup.commit("load", inserts, **options)
+    rollup.commit("load", inserts, **options)
+    rollup.compact()
+    unknown = rows.where("lang is null")
+    rollup.commit("languages", revised(unknown.withColumn("lang", F.lit("und")), unknown), **options)
     return rollup.totals()
