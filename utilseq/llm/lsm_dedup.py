@@ -1,9 +1,11 @@
 """Exact deduplication through a log-structured merge index of text digests.
 
 Tasks gather (digest, id) in a bounded memtable that combines equal digests; a full one is flushed as a run sorted by
-shard and digest, with a Bloom filter per shard. Compaction merges runs to one entry per digest with the identifier
-that stays (smallest by default) and the number of rows. A digest seen twice is a hit, and hits are compared byte by
-byte: texts that differ under one digest are told apart.
+shard and digest, with a Bloom filter per shard. Compaction merges runs level by level, ``FANOUT`` at a time, to one
+entry per digest with the identifier that stays (smallest by default) and the number of rows. Digests with more than one
+row are hits; the last level keeps filters of its hits per shard. A row asks the filters first: what they exclude is
+alone and decided where it is read, the rest looks its digest up among the hits. Hits are compared byte by byte: texts
+that differ under one digest are told apart.
 
 Null text counts as empty; a null doc_id never stays over another; a table without rows gives none. Rows repeated with
 the same doc_id are one document: all carry the same keep_id and kept.
@@ -23,6 +25,8 @@ SHARDS = 64
 MEMTABLE = 200_000
 RUN = "kind string, run string, shard int, digest binary, keep_id bigint, n bigint, filter binary"
 HASHES = 5
+#: Runs that one merge takes.
+FANOUT = 64
 
 
 def text_digest(text=None):
@@ -122,40 +126,51 @@ class LsmIndex:
     def compact(self) -> DataFrame:
         """Merge all runs: (digest, keep_id, n), one row per digest. A hot digest brings one row per memtable."""
         best = F.max("keep_id") if self.largest else F.min("keep_id")
-        entries = self._runs().where("kind = 'entry'")
-        return written(entries.groupBy("digest").agg(best.alias("keep_id"), F.sum("n").alias("n")), "lsm-level")
+        merged = [best.alias("keep_id"), F.sum("n").alias("n")]
+        entries = self._runs().where("kind = 'entry'").select("run", "digest", "keep_id", "n")
+        runs = self.filters().select("run").distinct().count()
+        while runs > FANOUT:
+            runs = -(-runs // FANOUT)
+            group = F.pmod(F.xxhash64("run"), F.lit(runs)).cast("string").alias("run")
+            entries = written(entries.groupBy(group, "digest").agg(*merged), "lsm-level")
+        return written(entries.groupBy("digest").agg(*merged), "lsm-level")
+
+    def screen(self, digests: DataFrame, entries: DataFrame) -> DataFrame:
+        """``digests`` (with a column digest) plus ``maybe``: false where no entry can hold the digest, by filters.
+
+        Filters of ``entries`` are made per shard and sent to every task if all fit the broadcast limit; otherwise every
+        row may be held.
+        """
+        if entries.count() * 10 // 8 > BROADCAST_BYTES:
+            return digests.withColumn("maybe", F.lit(True))
+        shard = F.pmod(F.conv(F.hex(F.substring("digest", 1, 4)), 16, 10).cast("bigint"), F.lit(SHARDS)).cast("int")
+
+        def made(table: pa.Table) -> pa.Table:
+            found = table.column("digest").to_pylist()
+            return pa.table({"shard": table.column("shard").slice(0, 1), "filter": pa.array([bloom(_matrix(found))], pa.binary())})
+
+        filters = entries.select(shard.alias("shard"), "digest").groupBy("shard").applyInArrow(made, "shard int, filter binary")
+        sent = self.spark.sparkContext.broadcast({r["shard"]: bytes(r["filter"]) for r in filters.collect()})
+        at = digests.columns.index("digest")
+
+        def ask(batches):
+            for b in batches:
+                d = b.column(at).to_pylist()
+                of = np.array([int.from_bytes(x[:4], "big") % SHARDS for x in d], dtype=np.int64)
+                ok = np.zeros(len(d), bool)
+                for s in np.unique(of).tolist():
+                    if s in sent.value:
+                        mine = np.flatnonzero(of == s)
+                        ok[mine] = maybe(sent.value[s], _matrix([d[k] for k in mine]))
+                yield pa.RecordBatch.from_arrays([*b.columns, pa.array(ok)], names=[*b.schema.names, "maybe"])
+
+        return digests.mapInArrow(ask, digests.withColumn("maybe", F.lit(True)).schema)
 
     def probe(self, digests: DataFrame) -> DataFrame:
-        """(doc_id, digest, keep_id) of rows whose digest the index holds.
-
-        Filters decide first, shard by shard, when all of them fit the broadcast limit; only rows they let through
-        are joined with entries.
-        """
-        filters = cut(self.filters())
-        n = filters.agg(F.sum(F.length("filter"))).first()[0] or 0
-        rows = digests.select("doc_id", "digest")
-        if 0 < n <= BROADCAST_BYTES:
-            held: dict[int, list[bytes]] = {}
-            for r in filters.collect():
-                held.setdefault(r["shard"], []).append(bytes(r["filter"]))
-            sent = self.spark.sparkContext.broadcast(held)
-
-            def keep(batches):
-                for b in batches:
-                    d = b.column("digest").to_pylist()
-                    shard = np.array([int.from_bytes(x[:4], "big") % SHARDS for x in d], dtype=np.int64)
-                    ok = np.zeros(len(d), bool)
-                    for s in np.unique(shard):
-                        at = np.flatnonzero(shard == s)
-                        m = _matrix([d[k] for k in at])
-                        for f in sent.value.get(int(s), []):
-                            ok[at] |= maybe(f, m)
-                    yield b.filter(pa.array(ok))
-
-            rows = rows.mapInArrow(keep, "doc_id bigint, digest binary")
-        best = F.max("keep_id") if self.largest else F.min("keep_id")
-        entries = self._runs().where("kind = 'entry'").groupBy("digest").agg(best.alias("keep_id"))
-        return rows.join(entries, "digest").select("doc_id", "digest", "keep_id")
+        """(doc_id, digest, keep_id) of rows whose digest the index holds; filters decide first."""
+        entries = self.compact()
+        rows = self.screen(digests.select("doc_id", "digest"), entries).where("maybe")
+        return rows.join(entries.select("digest", "keep_id"), "digest").select("doc_id", "digest", "keep_id")
 
 
 def deduplicate(docs: DataFrame, keep: str = "max", digest=None) -> DataFrame:
@@ -169,8 +184,11 @@ def deduplicate(docs: DataFrame, keep: str = "max", digest=None) -> DataFrame:
     digests = written(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), of(F.col("text")).alias("digest"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256")), "digests")
     index = LsmIndex(spark, keep=keep)
     index.ingest(digests)
-    hits = index.compact().where("n > 1")
+    hits = written(index.compact().where("n > 1"), "lsm-hits")
     n_hits = hits.count()
+    asked = written(index.screen(digests, hits), "lsm-asked")
+    alone = _decide(asked.where(~F.col("maybe")).drop("maybe").withColumn("keep_id", F.lit(None).cast("bigint")).withColumn("n", F.lit(None).cast("bigint")))
+    digests = asked.where("maybe").drop("maybe")
     wide = F.broadcast(hits.select("digest")) if n_hits * 64 <= BROADCAST_BYTES else hits.select("digest")
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).withColumn("digest", of(F.col("text")))
     # equal bytes throughout a group exactly when its smallest and largest text agree; combines before the shuffle
@@ -178,12 +196,12 @@ def deduplicate(docs: DataFrame, keep: str = "max", digest=None) -> DataFrame:
     clashes = cut(compared.where("lo <> hi").select("digest"))
     side = F.broadcast(hits) if n_hits * 96 <= BROADCAST_BYTES else hits
     if clashes.isEmpty():
-        return _decide(digests.join(side, "digest", "left"))
+        return alone.unionByName(_decide(digests.join(side, "digest", "left")))
     plain = _decide(digests.join(clashes, "digest", "left_anti").join(side, "digest", "left"))
     odd = texts.join(clashes, "digest", "left_semi")
     best = F.max("doc_id") if keep == "max" else F.min("doc_id")
     groups = odd.groupBy("text").agg(best.alias("keep_id"), F.count("*").alias("n"))
-    return plain.unionByName(_decide(odd.join(groups, "text").withColumn("text_sha256", F.sha2("text", 256))))
+    return alone.unionByName(plain).unionByName(_decide(odd.join(groups, "text").withColumn("text_sha256", F.sha2("text", 256))))
 
 
 def _decide(rows: DataFrame) -> DataFrame:
