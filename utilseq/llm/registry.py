@@ -21,7 +21,7 @@ def exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return suffix_decontam.contamination(_t(spark, sf_dir, "documents"), _t(spark, sf_dir, "benchmark")).drop("longest_words", "item_ids")
+    return suffix_decontam.contamination(_t(spark, sf_dir, "documents"), _t(spark, sf_dir, "benchmark")).drop("longest_words", "item_ids", "matches")
 
 
 def page_labels(labels: DataFrame) -> DataFrame:
@@ -90,7 +90,8 @@ OP3 = (
 )
 
 
-def _op4(depth: int = url_templates.DEPTH) -> str:
+def _op4(depth: int = 8) -> str:
+    """``depth``: levels that the SQL spells out; at least those of the deepest url of the tables, which have two."""
     low = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
     url = "(?s)^.*?://([^/?#]*)([^?#]*)"
     sql = (
@@ -98,11 +99,10 @@ def _op4(depth: int = url_templates.DEPTH) -> str:
         " l0 AS (SELECT *, list_filter(string_split(path, '/'), lambda s: s <> '') AS segs, host AS t0 FROM u)"
     )
     for k in range(1, depth + 1):
-        tail = f" WHEN len(segs) > {k} THEN '**'" if k == depth else ""
         sql += (
-            f", s{k} AS (SELECT *, CASE WHEN segs[{k}] IS NULL THEN NULL{tail} WHEN regexp_matches(segs[{k}], '{url_templates.VARIABLE}') THEN '*' ELSE segs[{k}] END AS s FROM l{k - 1}),"
-            f" w{k} AS (SELECT t{k - 1} AS wide FROM s{k} WHERE s IS NOT NULL AND s NOT IN ('*', '**') GROUP BY 1 HAVING count(DISTINCT s) > {url_templates.MAX_CHILDREN}),"
-            f" l{k} AS (SELECT * EXCLUDE (s, wide), CASE WHEN s IS NULL THEN t{k - 1} WHEN s = '**' THEN t{k - 1} || '/**' WHEN wide IS NOT NULL THEN t{k - 1} || '/*' ELSE t{k - 1} || '/' || s END AS t{k} FROM s{k} LEFT JOIN w{k} ON t{k - 1} = wide)"
+            f", s{k} AS (SELECT *, CASE WHEN segs[{k}] IS NULL THEN NULL WHEN regexp_matches(segs[{k}], '{url_templates.VARIABLE}') THEN '*' ELSE segs[{k}] END AS s FROM l{k - 1}),"
+            f" w{k} AS (SELECT t{k - 1} AS wide FROM s{k} WHERE s IS NOT NULL AND s <> '*' GROUP BY 1 HAVING count(DISTINCT s) > {url_templates.MAX_CHILDREN}),"
+            f" l{k} AS (SELECT * EXCLUDE (s, wide), CASE WHEN s IS NULL THEN t{k - 1} WHEN wide IS NOT NULL THEN t{k - 1} || '/*' ELSE t{k - 1} || '/' || s END AS t{k} FROM s{k} LEFT JOIN w{k} ON t{k - 1} = wide)"
         )
     path = f"list_filter([{', '.join(f't{k}' for k in range(depth + 1))}], lambda x, i: i = 1 OR x <> [{', '.join(f't{k}' for k in range(depth + 1))}][i - 1])"
     z2, prior = url_templates.Z2, url_templates.PRIOR

@@ -6,7 +6,8 @@ different values. A branch whose share of bad labels does not differ from its pa
 branch) merges into the parent; it stays where it differs. A template is rejected when the smoothed bad share of the
 node it ends in reaches ``reject``. Explicit rules go first; the longest that fits wins.
 
-The tree is ``depth`` levels deep; all further segments together are one last wildcard. Labels are a table of (page_id,
+The tree is as deep as the urls. A node that holds no more pages than ``max_children`` can widen nowhere below, so its
+pages are finished at once and only busy nodes go on to the next level. Labels are a table of (page_id,
 bad) rows; null labels and pages without one count for structure only. A null url or one without '://' has an empty host
 and path, and the template of that host. Repeated rows each get a verdict; labels repeated for a page count once, by the
 largest. An empty table gives no rows.
@@ -14,13 +15,14 @@ largest. An empty table gives no rows.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from utilseq.llm.common import ascii_lower, small
 from utilseq.session import cut, written
 
-DEPTH = 4
 MAX_CHILDREN = 24
 Z2 = 6.63  # squared normal quantile of 99 %
 PRIOR = 8.0
@@ -46,35 +48,45 @@ def rule_of(host: Column, path: Column, rules=RULES) -> tuple[Column, Column]:
     return rule, verdict
 
 
-def templates(urls: DataFrame, depth: int = DEPTH, max_children: int = MAX_CHILDREN) -> DataFrame:
-    """``urls`` (host, path, ...) with ``t0``..``t{depth}``: the template's prefix of every level, from the host down.
+def _prefixes(k: int) -> Column:
+    """Prefixes of every level from the k-th on, below ``node``."""
+    return F.transform(F.sequence(F.lit(k), F.size("segs")), lambda i: F.concat("node", F.lit("/"), F.array_join(F.slice("segs", k, i - (k - 1)), "/")))
+
+
+def templates(urls: DataFrame, max_children: int = MAX_CHILDREN) -> DataFrame:
+    """``urls`` (host, path, ...) with ``nodes``: the template's prefix of every level, from the host down to itself.
 
     One aggregation by (prefix, value) per level; a hot host's rows combine before they are shuffled.
     """
-    segs = F.filter(F.split("path", "/"), lambda s: s != "")
-    rows = urls.withColumn("segs", segs).withColumn("t0", F.col("host"))
-    for k in range(1, depth + 1):
-        raw = F.try_element_at(F.col("segs"), F.lit(k))
-        last = F.size("segs") > k if k == depth else F.lit(False)
-        fixed = F.when(raw.isNull(), None).when(last, F.lit("**")).when(raw.rlike(VARIABLE), F.lit("*")).otherwise(raw)
-        rows = rows.withColumn("s", fixed)
-        many = rows.where("s is not null and s not in ('*', '**')").select(f"t{k - 1}", "s").distinct().groupBy(f"t{k - 1}").agg(F.count("*").alias("kids"))
-        many = cut(many.where(F.col("kids") > max_children).select(F.col(f"t{k - 1}").alias("wide")))
-        rows = rows.join(small(many, 256), F.col(f"t{k - 1}") == F.col("wide"), "left")
-        step = F.when(F.col("s").isNull(), None).when(F.col("s") == "**", F.lit("**")).when(F.col("wide").isNotNull(), F.lit("*")).otherwise(F.col("s"))
-        rows = rows.withColumn(f"t{k}", F.when(step.isNull(), F.col(f"t{k - 1}")).otherwise(F.concat(f"t{k - 1}", F.lit("/"), step))).drop("s", "wide")
-    return rows.drop("segs")
-
-
-def judged_templates(rows: DataFrame, labels: DataFrame, depth: int = DEPTH, z2: float = Z2, prior: float = PRIOR, reject: float = REJECT) -> DataFrame:
+    raw = F.filter(F.split("path", "/"), lambda s: s != "")
+    segs = F.transform(raw, lambda s: F.when(s.rlike(VARIABLE), F.lit("*")).otherwise(s))
+    live = urls.select("*", segs.alias("segs"), F.array("host").alias("nodes"))
+    done, k = [live.where(F.size("segs") == 0)], 0
+    live = live.where(F.size("segs") > 0)
+    while not live.isEmpty():
+        k += 1
+        at = live.withColumn("node", F.element_at("nodes", -1)).withColumn("s", F.element_at("segs", k))
+        kids = at.groupBy("node", "s").agg(F.count("*").alias("n"))
+        stat = kids.groupBy("node").agg(F.sum("n").alias("n"), F.count(F.when(F.col("s") != "*", 1)).alias("kids"))
+        busy = cut(stat.where(F.col("n") > max_children).select(F.col("node").alias("busy"), (F.col("kids") > max_children).alias("wide")))
+        rows = at.join(small(busy, F.length("busy") + 32), F.col("node") == F.col("busy"), "left")
+        rest = _prefixes(k)
+        step = F.concat("node", F.lit("/"), F.when(F.col("wide"), "*").otherwise(F.col("s")))
+        grown = F.when(F.col("busy").isNull(), F.concat("nodes", rest)).otherwise(F.concat("nodes", F.array(step)))
+        rows = written(rows.withColumn("nodes", grown).drop("node", "s", "busy", "wide"), "templates")
+        done.append(rows.where(F.size("nodes") > F.size("segs")))
+        live = rows.where(F.size("nodes") <= F.size("segs"))
+    return reduce(DataFrame.unionByName, done).drop("segs")
+
+
+def judged_templates(rows: DataFrame, labels: DataFrame, z2: float = Z2, prior: float = PRIOR, reject: float = REJECT) -> DataFrame:
     """(template, node, purity, rejected): each template with the node it merges into and that node's bad share."""
     marks = labels.select(F.col("page_id").alias("marked"), F.col("bad").cast("int").alias("bad")).where("bad is not null").groupBy("marked").agg(F.max("bad").alias("bad"))
     marked = rows.join(marks, F.col("page_id") == F.col("marked"))
-    nodes = F.array_distinct(F.array(*[F.col(f"t{k}") for k in range(depth + 1)]))
-    stats = cut(marked.select("bad", F.explode(nodes).alias("node")).groupBy("node").agg(F.count("*").alias("n"), F.sum("bad").alias("b")))
-    whole = stats.join(rows.select(F.col("t0").alias("node")).distinct(), "node", "left_semi").agg(F.sum("n").alias("wn"), F.sum("b").alias("wb"))
-    distinct = rows.groupBy(*[f"t{k}" for k in range(depth + 1)]).agg(F.count("*").alias("pages"))
-    chain = distinct.select(F.col(f"t{depth}").alias("template"), F.posexplode(nodes).alias("level", "node"), nodes.alias("path"))
+    stats = cut(marked.select("bad", F.explode("nodes").alias("node")).groupBy("node").agg(F.count("*").alias("n"), F.sum("bad").alias("b")))
+    whole = stats.join(rows.select(F.col("nodes")[0].alias("node")).distinct(), "node", "left_semi").agg(F.sum("n").alias("wn"), F.sum("b").alias("wb"))
+    distinct = rows.groupBy("nodes").agg(F.count("*").alias("pages"))
+    chain = distinct.select(F.element_at("nodes", -1).alias("template"), F.posexplode("nodes").alias("level", "node"), F.col("nodes").alias("path"))
     chain = chain.withColumn("parent", F.when(F.col("level") > 0, F.try_element_at("path", F.greatest(F.col("level"), F.lit(1))))).drop("path")
     up = stats.select(F.col("node").alias("parent"), F.col("n").alias("pn"), F.col("b").alias("pb"))
     joined = chain.join(stats, "node", "left").join(up, "parent", "left").crossJoin(F.broadcast(whole))
@@ -88,13 +100,13 @@ def judged_templates(rows: DataFrame, labels: DataFrame, depth: int = DEPTH, z2:
     return end.select("template", F.col("x.node").alias("node"), purity.alias("purity"), (purity >= reject).alias("rejected"))
 
 
-def filter_urls(pages: DataFrame, labels: DataFrame, rules=RULES, depth: int = DEPTH, max_children: int = MAX_CHILDREN, reject: float = REJECT) -> DataFrame:
+def filter_urls(pages: DataFrame, labels: DataFrame, rules=RULES, max_children: int = MAX_CHILDREN, reject: float = REJECT) -> DataFrame:
     """(page_id, host, path, rule, verdict, template, purity) for every page."""
     host, path = parts(F.col("url"))
     base = written(pages.select(F.col("page_id"), host.alias("host"), path.alias("path")), "urls")
-    rows = written(templates(base, depth, max_children), "templates")
-    verdicts = cut(judged_templates(rows, labels, depth, reject=reject))
+    rows = templates(base, max_children)
+    verdicts = cut(judged_templates(rows, labels, reject=reject))
     rule, fixed = rule_of(F.col("host"), F.col("path"), rules)
     learned = F.when(F.col("rejected"), "block").otherwise("allow")
-    out = rows.join(small(verdicts, 512), F.col(f"t{depth}") == F.col("template"), "left")
-    return out.select("page_id", "host", "path", rule.alias("rule"), F.coalesce(fixed, learned).alias("verdict"), F.col(f"t{depth}").alias("template"), "purity")
+    out = rows.withColumn("own", F.element_at("nodes", -1)).join(small(verdicts, F.length("template") + F.length("node") + 64), F.col("own") == F.col("template"), "left")
+    return out.select("page_id", "host", "path", rule.alias("rule"), F.coalesce(fixed, learned).alias("verdict"), F.col("own").alias("template"), "purity")
