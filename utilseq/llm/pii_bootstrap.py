@@ -1,10 +1,11 @@
 """Personal data: fixed base patterns, and bootstrapped contextual extraction on top.
 
-Base spans (email, ip, card, phone) are seeds. The words around a seed make lexical patterns; any token with digits or an
-at-sign is a possible instance, seed or not. Pattern and instance score each other over the graph of their occurrences,
-for a fixed number of rounds, as Spark aggregations: a pattern's score is the smoothed share of trusted instances among
-its own, an instance's the noisy-or over its patterns. Patterns of high score and enough different seeds name the
-unknown instances they hold. Base spans always stay; a discovered span never overlaps one.
+Base spans (email, ip, card, phone) are seeds. The two words before, around or after a seed make lexical patterns; those
+that enough different seeds stand in are candidates. Every text is then searched for them, and whatever word stands in
+such a place, with digits or without, is an instance. Pattern and instance score each other over the graph of their
+occurrences, for a fixed number of rounds, as Spark aggregations: a pattern's score is the smoothed share of trusted
+instances among its own, an instance's the noisy-or over its patterns. Patterns of high score name the unknown instances
+they hold. Base spans always stay; a discovered span never overlaps one.
 
 Positions are code points, end exclusive. Null texts are empty and have no spans; repeated rows each give a result; ties
 between kinds go to the one listed first; an empty table gives no rows.
@@ -14,13 +15,13 @@ from __future__ import annotations
 
 import hashlib
 import re
-from bisect import bisect_left
+from bisect import bisect_left, bisect_right
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from utilseq.llm.common import small
+from utilseq.llm.common import BROADCAST_BYTES, small, with_row_key
 from utilseq.session import cut, written
 
 KINDS = ("email", "ip", "card", "phone")
@@ -30,9 +31,10 @@ IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
 CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 DIGIT = re.compile("[0-9]")
-TOKEN = re.compile(r"\S*[0-9@]\S*")
-ROUNDS, MIN_SCORE, MIN_SEEDS, MIN_DIGITS, SMOOTH = 3, 0.7, 3, 6, 2.0
-FOUND = "rid bigint, doc_id bigint, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base_sha256 string, base string, near array<struct<start:int,stop:int,kind:string,instance:string,patterns:array<string>>>"
+WORD = re.compile(r"\S+")
+ZEROS, EDGE = str.maketrans("0123456789", "0" * 10), ".,;:!?\"'()[]{}"
+ROUNDS, MIN_SCORE, MIN_SEEDS, SMOOTH = 3, 0.7, 3, 2.0
+FOUND = "rid bigint, doc_id bigint, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base_sha256 string, base string, near array<struct<instance:string,patterns:array<string>>>"
 
 
 def luhn(digits: str) -> bool:
@@ -78,52 +80,93 @@ def joined(spans) -> str:
     return ",".join(f"{k}:{a}:{b}" for a, b, k in spans)
 
 
-def _word(text: str) -> str:
-    return re.sub("[0-9]", "0", text.strip(".,;:!?\"'()[]{}").lower())[:40]
+def _short(text: str, size: int) -> str:
+    """The text itself, or a digest of it where it is longer than ``size``: different texts stay different."""
+    return text if len(text) <= size else "#" + hashlib.md5(text.encode(), usedforsecurity=False).hexdigest()
 
 
-def _patterns(text: str, a: int, b: int) -> list[str]:
-    left = [_word(w) for w in text[max(0, a - 120) : a].split()[-2:]]
-    right = [_word(w) for w in text[b : b + 120].split()[:2]]
+def _instance(text: str) -> str:
+    return _short(re.sub(r"[\s().-]", "", text.lower()), 200)
+
+
+def _norm(word: str) -> str:
+    return _short(word.lower().translate(ZEROS).strip(EDGE), 40)
+
+
+class _Words:
+    """Words of a text with their places and normal forms, found once for all its spans."""
+
+    def __init__(self, text: str):
+        self.text = text
+        found = [m.span() for m in WORD.finditer(text)]
+        self.starts, self.stops = [a for a, _ in found], [b for _, b in found]
+        low = text.lower()
+        words = low.translate(ZEROS).split() if len(low) == len(text) else [text[a:b].lower().translate(ZEROS) for a, b in found]
+        self.norm = [_short(w.strip(EDGE), 40) for w in words]
+
+    def around(self, a: int, b: int) -> tuple[list[str], list[str]]:
+        """The two words before and after a span; a word that reaches into it is cut."""
+        k, out = bisect_left(self.starts, a), ([], [])
+        for i in range(max(0, k - 2), k):
+            out[0].append(self.norm[i] if self.stops[i] <= a else _norm(self.text[self.starts[i] : a]))
+        k = bisect_right(self.stops, b)
+        for i in range(k, min(k + 2, len(self.starts))):
+            out[1].append(self.norm[i] if self.starts[i] >= b else _norm(self.text[b : self.stops[i]]))
+        return out
+
+
+def _patterns(left: list[str], right: list[str]) -> list[tuple[str, str, str]]:
+    """Where the words stand: both before (l), around (m) or both after (r) the place."""
     out = []
     if len(left) == 2:
-        out.append(f"{left[0]} {left[1]} _")
+        out.append(("l", *left))
     if left and right:
-        out.append(f"{left[-1]} _ {right[0]}")
+        out.append(("m", left[-1], right[0]))
     if len(right) == 2:
-        out.append(f"_ {right[0]} {right[1]}")
+        out.append(("r", *right))
     return out
 
 
-def contexts(text: str, spans) -> list[dict]:
-    """Occurrences of possible instances: base spans with their kind, other tokens with digits or '@' without one."""
-    out = [{"start": a, "stop": b, "kind": k, "instance": k + ":" + _instance(text[a:b]), "patterns": _patterns(text, a, b)} for a, b, k in spans]
-    taken: list[list[int]] = []  # merged, so one look tells whether a token touches a base span
+def seed_contexts(text: str, spans) -> list[dict]:
+    """Each base span with its patterns."""
+    if not spans:
+        return []
+    words = _Words(text)
+    return [{"instance": k + ":" + _instance(text[a:b]), "patterns": [" ".join(p) for p in _patterns(*words.around(a, b))]} for a, b, k in spans]
+
+
+def contexts(text: str, spans, known: set[tuple[str, str, str]] | None) -> list[dict]:
+    """Occurrences of ``known`` patterns (None: of all): base spans with their kind, other words without one."""
+    words, out = _Words(text), []
+    keep = (lambda p: True) if known is None else known.__contains__
+    for a, b, k in spans:
+        found = [" ".join(p) for p in _patterns(*words.around(a, b)) if keep(p)]
+        if found:
+            out.append({"start": a, "stop": b, "kind": k, "instance": k + ":" + _instance(text[a:b]), "patterns": found})
+    taken: list[list[int]] = []  # merged, so one look tells whether a word touches a base span
     for a, b, _ in spans:
         if taken and a <= taken[-1][1]:
             taken[-1][1] = max(taken[-1][1], b)
         else:
             taken.append([a, b])
-    starts = [x for x, _ in taken]
-    for m in TOKEN.finditer(text):
-        a, b = m.span()
+    starts, norm = [x for x, _ in taken], words.norm
+    for i in range(len(norm)):
+        found = [" ".join(p) for p in _patterns(norm[max(0, i - 2) : i], norm[i + 1 : i + 3]) if keep(p)]
+        if not found:
+            continue
+        a, b = words.starts[i], words.stops[i]
         while a < b and text[a] in "\"'([{<":
             a += 1
         while b > a and text[b - 1] in ".,;:!?\"')]}>":
             b -= 1
-        if sum(c.isdigit() for c in text[a:b]) >= MIN_DIGITS or "@" in text[a:b]:
-            k = bisect_left(starts, b) - 1
-            if k < 0 or taken[k][1] <= a:
-                out.append({"start": a, "stop": b, "kind": None, "instance": "?:" + _instance(text[a:b]), "patterns": _patterns(text, a, b)})
+        k = bisect_left(starts, b) - 1
+        if a < b and (k < 0 or taken[k][1] <= a):
+            out.append({"start": a, "stop": b, "kind": None, "instance": "?:" + _instance(text[a:b]), "patterns": found})
     return out
 
 
-def _instance(text: str) -> str:
-    return re.sub(r"[\s().-]", "", text.lower())[:200]
-
-
-def scan(docs: DataFrame) -> DataFrame:
-    """Base results and contexts per row, in one read of the texts. Rows get a key that is stored with them."""
+def scan(keyed: DataFrame) -> DataFrame:
+    """Base results and the seeds' contexts per row (rid, doc_id, text), in one read of the texts."""
 
     def run(batches):
         for b in batches:
@@ -131,16 +174,36 @@ def scan(docs: DataFrame) -> DataFrame:
             for rid, i, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
                 spans = base_spans(t)
                 text = joined(spans)
-                near = contexts(t, spans) if spans or DIGIT.search(t) or "@" in t else []
-                rows.append((rid, i, *[sum(s[2] == k for s in spans) for k in KINDS], hashlib.sha256(text.encode()).hexdigest(), text, near))
+                rows.append((rid, i, *[sum(s[2] == k for s in spans) for k in KINDS], hashlib.sha256(text.encode()).hexdigest(), text, seed_contexts(t, spans)))
             cols = list(zip(*rows, strict=True)) or [()] * 9
-            near_type = pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32()), ("kind", pa.string()), ("instance", pa.string()), ("patterns", pa.list_(pa.string()))]))
-            kinds = [pa.int64()] * 6 + [pa.string(), pa.string(), near_type]
+            kinds = [pa.int64()] * 6 + [pa.string(), pa.string(), pa.list_(pa.struct([("instance", pa.string()), ("patterns", pa.list_(pa.string()))]))]
             names = ["rid", "doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "base", "near"]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=names)
 
-    rows = docs.select(F.monotonically_increasing_id().alias("rid"), F.col("doc_id").cast("bigint"), F.coalesce("text", F.lit("")))
-    return written(rows.mapInArrow(run, FOUND), "pii")
+    return written(keyed.mapInArrow(run, FOUND), "pii")
+
+
+def occurrences(keyed: DataFrame, candidates: DataFrame) -> DataFrame:
+    """(rid, start, stop, kind, instance, pattern) of every place in the texts where a candidate pattern (pattern) holds.
+
+    Candidates within the broadcast limit are searched for where the texts are read; beyond it every word's patterns are
+    written out and meet them by shuffle.
+    """
+    size = candidates.agg(F.sum(F.length("pattern") + 200)).first()[0] or 0
+    known = {tuple(r["pattern"].split(" ")) for r in candidates.collect()} if size <= BROADCAST_BYTES else None
+    sent = keyed.sparkSession.sparkContext.broadcast(known)
+
+    def run(batches):
+        known = sent.value
+        for b in batches:
+            rows = [(rid, x["start"], x["stop"], x["kind"], x["instance"], x["patterns"]) for rid, t in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), strict=True) for x in contexts(t, base_spans(t), known)]
+            cols = list(zip(*rows, strict=True)) or [()] * 6
+            kinds = [pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.string(), pa.list_(pa.string())]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["rid", "start", "stop", "kind", "instance", "patterns"])
+
+    rows = keyed.mapInArrow(run, "rid bigint, start int, stop int, kind string, instance string, patterns array<string>")
+    flat = rows.select("rid", "start", "stop", "kind", "instance", F.explode("patterns").alias("pattern"))
+    return written(flat if known is not None else flat.join(candidates.select("pattern"), "pattern", "left_semi"), "pii-occurrences")
 
 
 def score_patterns(near: DataFrame, rounds: int = ROUNDS, min_score: float = MIN_SCORE, min_seeds: int = MIN_SEEDS) -> DataFrame:
@@ -167,11 +230,13 @@ def score_patterns(near: DataFrame, rounds: int = ROUNDS, min_score: float = MIN
 
 def extract(docs: DataFrame) -> DataFrame:
     """(doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_discovered) for every row."""
-    found = scan(docs)
-    occ = found.select("rid", F.explode("near").alias("x")).select("rid", "x.*")
-    flat = occ.select("rid", "start", "stop", "kind", "instance", F.explode("patterns").alias("pattern"))
+    keyed = with_row_key(docs, F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    found = scan(keyed)
+    seeds = found.select(F.explode("near").alias("x")).select("x.instance", F.explode("x.patterns").alias("pattern"))
+    candidates = cut(seeds.groupBy("pattern").agg(F.countDistinct("instance").alias("seeds")).where(F.col("seeds") >= MIN_SEEDS).select("pattern"))
+    flat = occurrences(keyed, candidates)
     trusted = cut(score_patterns(flat.select("instance", "kind", "pattern")))
-    named = flat.where("kind is null").drop("kind").join(small(trusted, 200), "pattern")
+    named = flat.where("kind is null").drop("kind").join(small(trusted, F.length("pattern") + 64), "pattern")
     each = named.groupBy("rid", "start", "stop").agg(F.max(F.struct("score", "kind")).alias("x")).select("rid", "start", "stop", F.col("x.kind").alias("kind"))
     extra = each.groupBy("rid").agg(F.collect_list(F.struct("start", "stop", "kind")).alias("extra"))
     order = F.array(*[F.lit(k) for k in KINDS])
@@ -180,5 +245,5 @@ def extract(docs: DataFrame) -> DataFrame:
     more = F.transform("extra", lambda x: F.struct(x["start"].alias("start"), F.array_position(order, x["kind"]).cast("int").alias("k"), F.concat_ws(":", x["kind"], x["start"].cast("string"), x["stop"].cast("string")).alias("text")))
     every = F.array_sort(F.concat(base, F.coalesce(more, F.array().cast("array<struct<start:int,k:int,text:string>>"))))
     spans = F.array_join(F.transform(every, lambda x: x["text"]), ",")
-    out = found.join(small(cut(extra), 200), "rid", "left")
+    out = found.join(small(cut(extra), F.size("extra") * 48 + 64), "rid", "left")
     return out.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", spans.alias("spans"), F.coalesce(F.size("extra"), F.lit(0)).cast("bigint").alias("n_discovered"))
