@@ -92,6 +92,33 @@ def test_token_deltas(spark, tmp_path):
     assert {(r["source"], r["lang"]): (r["n_docs"], r["n_tokens"]) for r in roll.totals().collect()} == got
 
 
+@pytest.mark.parametrize("stop", ["before the base", "after the base"])
+def test_a_stop_inside_compaction_counts_nothing_twice(spark, tmp_path, stop, monkeypatch):
+    roll = token_rollup.TokenRollup(spark, str(tmp_path / "roll"))
+    make = lambda text: spark.createDataFrame([(1, text, "s", "en")], "sign int, text string, source string, lang string")
+    roll.commit("a", make("one two"))
+    roll.commit("b", make("three"))
+    got = lambda: [(r["n_docs"], r["n_tokens"]) for r in roll.totals().collect()]
+    fs = token_rollup.TokenRollup._fs
+
+    def broken(self, where):
+        if "/deltas/batch=" in where:
+            raise OSError("lost")
+        return fs(self, where)
+
+    if stop == "after the base":
+        monkeypatch.setattr(token_rollup.TokenRollup, "_fs", broken)
+        with pytest.raises(OSError):
+            roll.compact()
+        monkeypatch.undo()
+    else:
+        roll._parts()[0].withColumn("batch", F.lit(None).cast("string")).write.parquet(str(tmp_path / "roll" / "base" / "00000000"))
+        os.remove(tmp_path / "roll" / "base" / "00000000" / "_SUCCESS")
+    assert got() == [(2, 3)]
+    roll.compact()
+    assert got() == [(2, 3)] and roll.batches() == {"a", "b"} and not roll.commit("a", make("x"))
+
+
 # ---- 2
 def exact_truth(rows):
     groups = defaultdict(list)
@@ -132,6 +159,15 @@ def test_index_probe_and_filters(spark, docs):
     assert len(rows) == 2 and all(b.column("kind").to_pylist().count("filter") >= 1 for b in rows)
 
 
+def test_compaction_in_levels_and_filters_on_the_way(docs, odd, odd_rows, monkeypatch):
+    cols = ("doc_id", "keep_id", "group_size", "kept", "text_sha256")
+    want = exact_truth([r[:2] for r in odd_rows])
+    monkeypatch.setattr(lsm_dedup, "FANOUT", 2)
+    assert bag(lsm_dedup.deduplicate(odd), *cols) == want
+    monkeypatch.setattr(lsm_dedup, "BROADCAST_BYTES", 0)  # no filter fits: every row looks its digest up
+    assert bag(lsm_dedup.deduplicate(odd), *cols) == want
+
+
 # ---- 3
 def contamination_truth(docs, items, window=10):
     word = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
@@ -167,13 +203,22 @@ def test_decontamination(spark, odd, odd_rows, docs, none, monkeypatch):
     assert kept.schema == odd.schema and kept.count() == sum(n for r, n in truth.items() if not r[-1])
     assert suffix_decontam.contamination(odd, bench.limit(0)).where("contaminated").count() == 0
     assert suffix_decontam.contamination(none, bench).count() == 0
-    blocks = [suffix_decontam.TestSuffixes([(str(i), (t or "").encode())]) for i, t in items + [x for x in extra if x[0] is not None]]
-    import pyarrow as pa
-
-    batch = pa.RecordBatch.from_arrays([pa.array([r[0] for r in odd_rows], pa.int64()), pa.array([(r[1] or "").encode() for r in odd_rows], pa.binary())], names=["doc_id", "body"])
     monkeypatch.setattr(suffix_decontam, "SHARD_WORDS", 500)
-    got = Counter(tuple(r[c] for c in cols) for b in suffix_decontam.scan([batch], blocks) for r in b.to_pylist())
-    assert sum(got.values()) == len(odd_rows) and {k[:3] for k in got} == {k[:3] for k in truth}
+    assert bag(suffix_decontam.contamination(odd, more, block_words=150), *cols) == truth  # many blocks, one after another
+    assert bag(suffix_decontam.decontaminate(odd, more, block_words=400), "text") == bag(kept, "text")
+
+
+def test_longest_matches_and_places(spark):
+    a, b = [f"a{k}" for k in range(30)], [f"b{k}" for k in range(10)]
+    bench = spark.createDataFrame([("A", " ".join(a)), ("B", " ".join(b)), ("C", "c1 c2"), (None, " ".join(f"n{k}" for k in range(12)))], "item_id string, text string")
+    texts = [(1, "x y " + " ".join(a[5:25]) + " z"), (2, " ".join([*a[:10], *b])), (3, "c1 c2 c2 c1 c2"), (4, " ".join([*a[0:12], "-", "q", *a[12:30]])), (5, " ".join(f"n{k}" for k in range(11)))]
+    for block_words in (1 << 20, 1):
+        got = {r["doc_id"]: r for r in suffix_decontam.contamination(spark.createDataFrame(texts, "doc_id int, text string"), bench, block_words=block_words).collect()}
+        found = {i: sorted(tuple(m) for m in r["matches"]) for i, r in got.items() if i != 5}
+        assert found[1] == [("A", 2, 5, 20)] and got[1]["longest_words"] == 20
+        assert found[2] == [("A", 0, 0, 10), ("B", 10, 0, 10)] and got[2]["longest_words"] == 10  # neighbours are two matches
+        assert found[3] == [("C", 0, 0, 2), ("C", 3, 0, 2)] and found[4] == [("A", 0, 0, 12), ("A", 13, 12, 18)]
+        assert got[5]["n_hit"] == 11 and got[5]["n_items"] == 0 and got[5]["contaminated"]
 
 
 # ---- 4
@@ -198,6 +243,14 @@ def test_url_templates_learn(spark):
     assert got[398]["verdict"] == "allow" and got[1003]["template"] == "shop.test/tag/*"
 
 
+def test_url_tree_has_no_depth_limit(spark):
+    deep = "/".join(f"p{k}" for k in range(9))
+    rows = [(k, f"http://h.test/{deep}/name{k}/end") for k in range(40)] + [(100 + k, f"http://h.test/{deep}/{k}") for k in range(5)] + [(200, "http://h.test/a/b/77/c/d/e/f"), (200, "http://h.test/a/b/77/c/d/e/f"), (300, None)]
+    pages = spark.createDataFrame(rows, "page_id bigint, url string").withColumn("node", F.lit("x")).withColumn("segs", F.lit("y"))
+    got = {r["page_id"]: r["template"] for r in url_templates.filter_urls(pages, spark.createDataFrame([], "page_id bigint, bad int")).collect()}
+    assert got[7] == f"h.test/{deep}/*/end" and got[103] == f"h.test/{deep}/*" and got[200] == "h.test/a/b/*/c/d/e/f" and got[300] == ""
+
+
 def test_native_plans_have_no_python(spark):
     pages = spark.read.parquet(f"{SF}/pages.parquet")
     labels = spark.read.parquet(f"{SF}/labels.parquet").select(F.col("doc_id").alias("page_id"), F.col("toxic").alias("bad"))
@@ -254,6 +307,57 @@ def test_pii_bootstrap_discovers(spark):
     assert got[13]["spans"] == "" and got[0]["spans"] == "email:15:33"
 
 
+def test_names_without_digits_and_long_words(spark, monkeypatch):
+    r = random.Random(8)
+    long = "x" * 5000
+    known = [f"owner mail {long} user{k}@host.example is valid {sentence(r, 6)}" for k in range(8)]
+    hidden = [f"owner mail {long} JaneDoe is valid " + sentence(r, 5), "owner mail y JaneDoe was valid"]
+    df = spark.createDataFrame([*enumerate(known + hidden), (20, None), (21, "")], "doc_id bigint, text string").withColumn("near", F.lit("n")).withColumn("rid", F.lit("r"))
+    for limit in (pii_bootstrap.BROADCAST_BYTES, 0):
+        monkeypatch.setattr(pii_bootstrap, "BROADCAST_BYTES", limit)
+        got = {x["doc_id"]: x["spans"] for x in pii_bootstrap.extract(df).collect()}
+        assert got[8] == f"email:{12 + 5000}:{19 + 5000}" and got[9] == got[20] == got[21] == ""
+
+
+def plain_patterns(texts):
+    """Trusted patterns by definition, with dictionaries."""
+    seeds, edges = defaultdict(set), defaultdict(lambda: [None, 0])
+    spans = [base_truth(t) for t in texts]
+    for t, s in zip(texts, spans, strict=True):
+        for x in pii_bootstrap.contexts(t, s, None):
+            for p in x["patterns"]:
+                if x["kind"]:
+                    seeds[p].add(x["instance"])
+    kept = {p for p, s in seeds.items() if len(s) >= pii_bootstrap.MIN_SEEDS}
+    for t, s in zip(texts, spans, strict=True):
+        for x in pii_bootstrap.contexts(t, s, None):
+            for p in kept & set(x["patterns"]):
+                edges[p, x["instance"]][0] = x["kind"]
+                edges[p, x["instance"]][1] += 1
+    trust = {i: float(k is not None) for (_, i), (k, _) in edges.items()}
+    score = {}
+    for _ in range(pii_bootstrap.ROUNDS):
+        for p in kept:
+            mine = [(min(n, 3), trust[i]) for (q, i), (_, n) in edges.items() if q == p]
+            score[p] = sum(n * x for n, x in mine) / (sum(n for n, _ in mine) + pii_bootstrap.SMOOTH)
+        for i in trust:
+            doubt = math.prod(1 - min(score[q], 0.999) for (q, x) in edges if x == i)
+            trust[i] = 1.0 if any(k for (_, x), (k, _) in edges.items() if x == i) else 1 - doubt
+    return {p: round(x, 9) for p, x in score.items() if x >= pii_bootstrap.MIN_SCORE}
+
+
+def test_patterns_by_definition(spark):
+    r = random.Random(21)
+    fill = lambda: r.choice(["call", "me", "now", "id", "7", "Bob", "x9"])
+    texts = [" ".join([fill(), fill(), r.choice([f"u{k}@a.bc", "1.2.3.%d" % k, "Bob", "n%d" % k]), fill(), fill(), fill()]) for k in range(150)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    keyed = df.select(F.col("doc_id").alias("rid"), "doc_id", "text")
+    near = pii_bootstrap.scan(keyed).select(F.explode("near").alias("x")).select("x.instance", F.explode("x.patterns").alias("pattern"))
+    found = pii_bootstrap.occurrences(keyed, near.groupBy("pattern").agg(F.countDistinct("instance").alias("n")).where(F.col("n") >= pii_bootstrap.MIN_SEEDS))
+    got = {x["pattern"]: round(x["score"], 9) for x in pii_bootstrap.score_patterns(found.select("instance", "kind", "pattern")).collect()}
+    assert got == plain_patterns(texts) and got
+
+
 # ---- 6
 def test_water_fill(spark):
     rows = [("r", "a", 1, 10, 100), ("r", "b", 1, 30, 100), ("r", "c", 2, 1000, 100), ("q", "a", 3, 5, 7), ("q", "b", 1, 9, 7)]

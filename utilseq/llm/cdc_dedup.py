@@ -6,7 +6,8 @@ no others. Of chunks with equal digests the one in the smallest (doc_id, positio
 to runs where they touch.
 
 Chunks shorter than ``min_size`` (a text's tail, or a whole text that short) are never removed. Null or empty texts have no chunks and lose nothing;
-rows sharing a doc_id are separate texts, the first by row key stays; an empty table gives no rows.
+rows sharing a doc_id are separate texts, the first by row key stays; a chunk of a row without doc_id stays only if no
+other row has it; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -108,7 +109,7 @@ def repeats(docs: DataFrame, min_size: int = MIN_SIZE, heavy: int = HEAVY) -> tu
     """
     rows = written(chunks(docs), "chunks")
     long = rows.where(F.col("stop") - F.col("start") >= min_size)
-    place = F.struct("doc_id", "rid", "start")
+    place = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "rid", "start")  # a null id never stays over another
     firsts = written(long.groupBy("d1", "d2").agg(F.count("*").alias("n"), F.min(place).alias("first")).where("n > 1"), "first-chunks")
     many = F.col("n") * heavy > F.lit(rows.count())
     hot = firsts.where(many).select("d1", "d2", F.lit(SALTS).alias("salts"))
@@ -165,14 +166,14 @@ def remove(docs: DataFrame, min_run: int = MIN_RUN) -> DataFrame:
     character: its edges move inwards to character starts."""
     keyed = with_row_key(docs, *docs.columns, name=KEY)
     _, again = repeats(keyed.select(F.col(KEY).alias("rid"), "doc_id", "text"))
-    spans = _cuts(again, min_run).select(F.col("rid").alias("cut_rid"), F.col("cuts").alias("cut_spans"))
-    rows = keyed.join(small(written(spans, "cut-spans"), 128), F.col(KEY) == F.col("cut_rid"), "left")
+    spans = written(_cuts(again, min_run).select(F.col("rid").alias(f"{KEY}_cut"), F.col("cuts").alias(f"{KEY}_spans")), "cut-spans")
+    rows = keyed.join(small(spans, F.size(f"{KEY}_spans") * 8 + 64), F.col(KEY) == F.col(f"{KEY}_cut"), "left")
 
     def apply(texts: pa.Array, cuts: pa.Array) -> pa.Array:
         return pa.array([t if not c else without(t, c) for t, c in zip(texts.to_pylist(), cuts.to_pylist(), strict=True)], pa.string())
 
-    new = F.arrow_udf(apply, "string")("text", "cut_spans")
-    return rows.select(*[new.alias(c) if c == "text" else F.col(c) for c in docs.columns])
+    new = F.arrow_udf(apply, "string")("text", f"{KEY}_spans")
+    return rows.select(*[new.alias(c) if c == "text" else F.col(f"`{c}`") for c in docs.columns])
 
 
 def without(text: str | None, cuts: list[int]) -> str | None:

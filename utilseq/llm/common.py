@@ -103,8 +103,9 @@ def mix(h: np.ndarray) -> np.ndarray:
 def components(edges: DataFrame) -> DataFrame:
     """(node, root) with the smallest node of each connected component, from edges (a, b) of bigints.
 
-    Alternating large-star and small-star rounds: each is one aggregation by node, skewed hubs only ever gather a
-    minimum, and the number of rounds is logarithmic in practice. Every round is cut in the shared folder.
+    Alternating large-star and small-star rounds: each is an aggregation by node, where a hub only gathers a minimum, and
+    a join that gives this minimum to the hub's neighbours, whose partition adaptive execution splits when it is skewed.
+    The number of rounds is logarithmic in practice. Every round is cut in the shared folder.
     """
     links = cut(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct())
     last = None

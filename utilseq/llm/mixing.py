@@ -132,12 +132,12 @@ def mix(docs: DataFrame, targets: Targets | None = None) -> DataFrame:
     named like an output column of this operator are replaced by it.
     """
     t = targets or Targets()
-    docs = docs.drop(*LEAF, "leaf_tokens", "n_tokens", "epoch", "whole", "stop")
+    docs = docs.drop(*LEAF, "leaf_tokens", "n_tokens", "epoch")
     rows = with_leaf(docs, t)
     counted = written(rows.select("doc_id", *LEAF, "leaf_tokens"), "leaf-tokens")
-    plan = cut(cuts(counted, t))
-    out = rows.join(small(plan.select(*LEAF, "whole", "stop"), 200), LEAF)
-    taken = F.expr("sequence(0L, whole)")
-    each = out.withColumn("epoch", F.explode(taken))
-    inside = (F.col("epoch") < F.col("whole")) | (order_key(t, F.col("whole"), F.col("doc_id")) <= F.col("stop"))
-    return each.where(inside).select(*docs.columns, "leaf_domain", F.col("leaf_tokens").alias("n_tokens"), F.col("epoch"))
+    plan = cut(cuts(counted, t)).select(*LEAF, F.col("whole").alias("leaf_whole_epochs"), F.col("stop").alias("leaf_last_key"))
+    out = rows.select(*[F.col(f"`{c}`").alias(f"in_{k}") for k, c in enumerate(docs.columns)], *LEAF, "leaf_tokens", F.col("doc_id").alias("leaf_doc")).join(small(plan, F.lit(96) + F.length("leaf_domain") + F.length("leaf_lang") + F.length("leaf_source")), LEAF)
+    whole = F.col("leaf_whole_epochs")
+    each = out.withColumn("epoch", F.explode(F.sequence(F.lit(0).cast("bigint"), whole)))
+    inside = (F.col("epoch") < whole) | (order_key(t, whole, F.col("leaf_doc")) <= F.col("leaf_last_key"))
+    return each.where(inside).select(*[F.col(f"in_{k}").alias(c) for k, c in enumerate(docs.columns)], "leaf_domain", F.col("leaf_tokens").alias("n_tokens"), F.col("epoch"))
