@@ -25,41 +25,40 @@ def main() -> None:
     spark.sparkContext.setLogLevel("OFF")
     ship(spark)
     m = 8
-    basket = W.basket(spark, sf, m=m).persist()
-    retail = W.replicated(basket, 5, m).persist()
-    part = W.basket(spark, sf, "part", m=m).persist()
-    click = W.click(spark, sf, "type", m=m).persist()
-    made = synth.generate(spark, 60_000, m=m).persist()
-    for df in (basket, retail, part, click, made):
-        df.count()
-    rows = {"basket": basket.select("seq").distinct().count(), "retail": retail.select("seq").distinct().count(), "click": click.select("seq").distinct().count()}
     t = Threshold.of
-    M.mine(basket, t(percent=8)).patterns.count()  # warm up code and workers
-    runs = {
-        "full_basket_log_2pct": lambda: M.mine(basket, t(percent=2)).patterns,
-        "basic_basket_log_2pct": lambda: M.mine_basic(basket, t(percent=2)).patterns,
-        "single_basket_log_2pct": lambda: M.mine_single_node(basket, t(percent=2)).patterns,
-        "level_wise_basket_log_2pct": lambda: mine_level_wise(basket, t(percent=2)),
-        "full_basket_log_1pct": lambda: M.mine(basket, t(percent=1)).patterns,
-        "basic_basket_log_1pct": lambda: M.mine_basic(basket, t(percent=1)).patterns,
-        "full_retail_x5_2pct": lambda: M.mine(retail, t(percent=2)).patterns,
-        "basic_retail_x5_2pct": lambda: M.mine_basic(retail, t(percent=2)).patterns,
-        "full_retail_x5_1pct": lambda: M.mine(retail, t(percent=1)).patterns,
-        "basic_retail_x5_1pct": lambda: M.mine_basic(retail, t(percent=1)).patterns,
-        "single_retail_x5_2pct": lambda: M.mine_single_node(retail, t(percent=2)).patterns,
-        "full_basket_part_0008pct": lambda: M.mine(part, t(percent="0.008"), max_len=2).patterns,
-        "basic_basket_part_0008pct": lambda: M.mine_basic(part, t(percent="0.008"), max_len=2).patterns,
-        "full_click_type_10pct": lambda: M.mine(click, t(percent=10), max_len=4).patterns,
-        "basic_click_type_10pct": lambda: M.mine_basic(click, t(percent=10), max_len=4).patterns,
-        "full_synthetic_03pct": lambda: M.mine(made, t(percent="0.3"), max_len=3).patterns,
-        "basic_synthetic_03pct": lambda: M.mine_basic(made, t(percent="0.3"), max_len=3).patterns,
+    made = {
+        "basket": W.basket(spark, sf, m=m),
+        "retail": W.replicated(W.basket(spark, sf, "tail", m=m, per_year=False), 5, m),
+        "clicks": W.click(spark, sf, m=m),
+        "synthetic1": synth.generate(spark, 100_000, C=10, T=3, S=4, I=3, n_patterns=1000, skew=3.0, m=m),
+        "synthetic2": synth.generate(spark, 100_000, C=15, T=2.5, S=4, I=2.25, n_patterns=1000, skew=3.0, m=m),
     }
-    seconds, answers = {}, {}
-    for name, run in runs.items():
-        began = time.monotonic()
-        answers[name] = run().count()
-        seconds[name] = round(time.monotonic() - began, 2)
-    counters = {"full": metrics.counters(basket, t(percent=2)), "basic": metrics.counters(basket, t(percent=2), prune_items=False, prune_candidates=False)}
+    rows = {}
+    for name, df in made.items():
+        made[name] = df.persist()
+        rows[name] = made[name].select("seq").distinct().count()
+    methods = {"full": M.mine, "basic": M.mine_basic, "single": M.mine_single_node}
+    for method in methods.values():  # warm up code and workers
+        method(made["basket"], t(percent=8)).patterns.count()
+    plan = [("basket", "1", ("full", "basic")), ("clicks", "4", ("full", "basic"))]
+    plan += [("retail", p, ("full", "basic", "single") if p == "1" else ("full", "basic")) for p in ("1", "0.5")]
+    plan += [("synthetic1", p, ("full", "basic", "single") if p == "0.5" else ("full", "basic")) for p in ("0.5", "0.2")]
+    plan += [("synthetic2", p, ("full", "basic", "single") if p == "0.5" else ("full", "basic")) for p in ("0.5", "0.2")]
+    seconds, answers, phases, ratios = {}, {}, {}, {}
+    for data, percent, names in plan:
+        for name in names:
+            label = f"{name}_{data}_{percent.replace('.', '')}pct"
+            began = time.monotonic()
+            result = methods[name](made[data], t(percent=percent))
+            answers[label] = result.patterns.count()
+            seconds[label] = round(time.monotonic() - began, 2)
+            phases[label] = result.seconds
+            if name != "full":
+                ratios[f"{name}_over_full_{data}_{percent}pct"] = round(seconds[label] / seconds[f"full_{data}_{percent.replace('.', '')}pct"], 2)
+    began = time.monotonic()
+    answers["level_wise_basket_2pct"] = mine_level_wise(made["basket"], t(percent=2)).count()
+    seconds["level_wise_basket_2pct"] = round(time.monotonic() - began, 2)
+    found = {f"{d}_{p}pct": {k: metrics.counters(made[d], t(percent=p), **o) for k, o in (("full", {}), ("basic", {"prune_items": False, "prune_candidates": False}))} for d, p in (("retail", "1"), ("synthetic2", "0.5"))}
     out = {
         "metric": "high-utility sequence mining, total of headline queries",
         "value": round(sum(seconds.values()), 2),
@@ -68,14 +67,10 @@ def main() -> None:
         "sf": sf,
         "answers": answers,
         "sequences": rows,
-        "counters_basket_log_2pct": counters,
-        "ratios": {
-            "basic_over_full_retail": round(seconds["basic_retail_x5_2pct"] / seconds["full_retail_x5_2pct"], 2),
-            "basic_over_full_part": round(seconds["basic_basket_part_0008pct"] / seconds["full_basket_part_0008pct"], 2),
-            "basic_over_full_synthetic": round(seconds["basic_synthetic_03pct"] / seconds["full_synthetic_03pct"], 2),
-            "single_over_full_retail": round(seconds["single_retail_x5_2pct"] / seconds["full_retail_x5_2pct"], 2),
-            "sequences_per_second_retail": round(rows["retail"] / seconds["full_retail_x5_2pct"]),
-        },
+        "ratios": ratios,
+        "phases": phases,
+        "counters": found,
+        "sequences_per_second": {f"{d}_{p}pct": round(rows[d] / seconds[f"full_{d}_{p.replace('.', '')}pct"]) for d, p, _ in plan},
     }
     print(json.dumps(out))
     sys.stdout.flush()

@@ -188,13 +188,13 @@ add("stream_sessions", st.sessions, "WITH g AS (SELECT user_id, ts, CASE WHEN ts
 add("stream_deduplicated", st.deduplicated, "SELECT DISTINCT user_id, event_type FROM events")
 add("stream_item_utility", st.running_item_utility, "SELECT event_type, CAST(count(*) * count(DISTINCT user_id) AS BIGINT) AS utility FROM events GROUP BY 1")
 add("stream_interval_join", st.purchase_after_click, "SELECT x.event_id AS a, y.event_id AS b FROM events x JOIN events y ON x.user_id = y.user_id AND y.ts > x.ts AND y.ts <= x.ts + INTERVAL 1 HOUR AND x.event_type <> y.event_type")
-add("stream_stateful", st.stateful_sequences, "SELECT user_id, count(*) AS n FROM events GROUP BY 1")
-add("stream_late_rows", st.late_rows_dropped)
+add("stream_stateful", st.stateful_sequences, "SELECT user_id, count(*) AS n, string_agg(event_type, '>' ORDER BY ts, event_id) AS path FROM events GROUP BY 1")
+add("stream_late_rows", st.late_rows_dropped, "WITH k AS (SELECT *, CAST(date_trunc('day', ts) AS TIMESTAMP) AS day FROM events WHERE event_id % 10 <> 0) SELECT day, count(*) AS n FROM k GROUP BY 1 HAVING day + INTERVAL 1 DAY <= (SELECT max(ts) FROM k) - INTERVAL 1 HOUR")
 
 
 def _stream_mine(s: SparkSession, d: str) -> DataFrame:
-    """Conversations arrive as closed sequences; each micro-batch is one more partition."""
-    raw = s.readStream.schema(table(s, d, "conversations").schema).parquet(f"{d}/conversations.parquet*")
+    """Conversations arrive as closed sequences in three micro-batches; each is one more partition."""
+    raw = st.arrivals(table(s, d, "conversations"), F.pmod(F.xxhash64("conv_id"), F.lit(st.SLICES)))
     make = lambda df: sequences.build(df.withColumn("qty", F.length("text")), seq="conv_id", order_by=["turn"], item="role", qty="qty")
     return st.mine_stream(raw, make, "0.2")
 
