@@ -328,7 +328,8 @@ def plain_patterns(texts):
             for p in x["patterns"]:
                 if x["kind"]:
                     seeds[p].add(x["instance"])
-    kept = {p for p, s in seeds.items() if len(s) >= pii_bootstrap.MIN_SEEDS}
+    uses = Counter((p, x["kind"] is not None) for t, s in zip(texts, spans, strict=True) for x in pii_bootstrap.contexts(t, s, None) for p in x["patterns"])
+    kept = {p for p, s in seeds.items() if len(s) >= pii_bootstrap.MIN_SEEDS and 10 * uses[p, True] >= pii_bootstrap.MIN_SHARE * (uses[p, True] + uses[p, False])}
     for t, s in zip(texts, spans, strict=True):
         for x in pii_bootstrap.contexts(t, s, None):
             for p in kept & set(x["patterns"]):
@@ -353,7 +354,7 @@ def test_patterns_by_definition(spark):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
     keyed = df.select(F.col("doc_id").alias("rid"), "doc_id", "text")
     near = pii_bootstrap.scan(keyed).select(F.explode("near").alias("x")).select("x.instance", F.explode("x.patterns").alias("pattern"))
-    found = pii_bootstrap.occurrences(keyed, near.groupBy("pattern").agg(F.countDistinct("instance").alias("n")).where(F.col("n") >= pii_bootstrap.MIN_SEEDS))
+    found = pii_bootstrap.occurrences(keyed, near.groupBy("pattern").agg(F.countDistinct("instance").alias("seeds"), F.count("*").alias("n")).where(F.col("seeds") >= pii_bootstrap.MIN_SEEDS))
     got = {x["pattern"]: round(x["score"], 9) for x in pii_bootstrap.score_patterns(found.select("instance", "kind", "pattern")).collect()}
     assert got == plain_patterns(texts) and got
 

@@ -1,8 +1,9 @@
 """Personal data: fixed base patterns, and bootstrapped contextual extraction on top.
 
 Base spans (email, ip, card, phone) are seeds. The two words before, around or after a seed make lexical patterns; those
-that enough different seeds stand in are candidates. Every text is then searched for them, and whatever word stands in
-such a place, with digits or without, is an instance. Pattern and instance score each other over the graph of their
+that enough different seeds stand in are candidates if seeds are no small share of all that stands in them, which one
+pass over the texts counts. Every text is then searched for them, and whatever word stands in such a place, with digits
+or without, is an instance. Pattern and instance score each other over the graph of their
 occurrences, for a fixed number of rounds, as Spark aggregations: a pattern's score is the smoothed share of trusted
 instances among its own, an instance's the noisy-or over its patterns. Patterns of high score name the unknown instances
 they hold. Base spans always stay; a discovered span never overlaps one.
@@ -16,6 +17,7 @@ from __future__ import annotations
 import hashlib
 import re
 from bisect import bisect_left, bisect_right
+from collections import Counter
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -34,6 +36,8 @@ DIGIT = re.compile("[0-9]")
 WORD = re.compile(r"\S+")
 ZEROS, EDGE = str.maketrans("0123456789", "0" * 10), ".,;:!?\"'()[]{}"
 ROUNDS, MIN_SCORE, MIN_SEEDS, SMOOTH = 3, 0.7, 3, 2.0
+#: Of ten occurrences of a pattern, so many must be seeds before its other instances are looked at.
+MIN_SHARE = 1
 FOUND = "rid bigint, doc_id bigint, n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base_sha256 string, base string, near array<struct<instance:string,patterns:array<string>>>"
 
 
@@ -94,24 +98,40 @@ def _norm(word: str) -> str:
 
 
 class _Words:
-    """Words of a text with their places and normal forms, found once for all its spans."""
+    """Words of a text with their normal forms, and, when asked for, their places."""
 
     def __init__(self, text: str):
-        self.text = text
-        found = [m.span() for m in WORD.finditer(text)]
-        self.starts, self.stops = [a for a, _ in found], [b for _, b in found]
+        self.text, self.places = text, None
         low = text.lower()
-        words = low.translate(ZEROS).split() if len(low) == len(text) else [text[a:b].lower().translate(ZEROS) for a, b in found]
-        self.norm = [_short(w.strip(EDGE), 40) for w in words]
+        words = low.translate(ZEROS).split() if len(low) == len(text) else [w.lower().translate(ZEROS) for w in text.split()]
+        self.norm = [w if len(w) <= 40 else _short(w, 40) for w in (w.strip(EDGE) for w in words)]
+
+    def spans(self) -> tuple[list[int], list[int]]:
+        """Starts and ends of the words."""
+        if self.places is None:
+            found = [m.span() for m in WORD.finditer(self.text)]
+            self.places = [a for a, _ in found], [b for _, b in found]
+        return self.places
+
+    def hits(self, known) -> dict[int, list[str]]:
+        """Per word number the ``known`` patterns (sets of pairs before, around, after; None: all) that it stands in."""
+        n, out = self.norm, {}
+        for side, pairs, first in (("l", zip(n, n[1:], strict=False), 2), ("m", zip(n, n[2:], strict=False), 1), ("r", zip(n[1:], n[2:], strict=False), 0)):
+            want = None if known is None else known[side]
+            for i, p in [(i, p) for i, p in enumerate(pairs, first) if want is None or p in want]:
+                if i < len(n):
+                    out.setdefault(i, []).append(f"{side} {p[0]} {p[1]}")
+        return out
 
     def around(self, a: int, b: int) -> tuple[list[str], list[str]]:
         """The two words before and after a span; a word that reaches into it is cut."""
-        k, out = bisect_left(self.starts, a), ([], [])
+        starts, stops = self.spans()
+        k, out = bisect_left(starts, a), ([], [])
         for i in range(max(0, k - 2), k):
-            out[0].append(self.norm[i] if self.stops[i] <= a else _norm(self.text[self.starts[i] : a]))
-        k = bisect_right(self.stops, b)
-        for i in range(k, min(k + 2, len(self.starts))):
-            out[1].append(self.norm[i] if self.starts[i] >= b else _norm(self.text[b : self.stops[i]]))
+            out[0].append(self.norm[i] if stops[i] <= a else _norm(self.text[starts[i] : a]))
+        k = bisect_right(stops, b)
+        for i in range(k, min(k + 2, len(starts))):
+            out[1].append(self.norm[i] if starts[i] >= b else _norm(self.text[b : stops[i]]))
         return out
 
 
@@ -135,32 +155,40 @@ def seed_contexts(text: str, spans) -> list[dict]:
     return [{"instance": k + ":" + _instance(text[a:b]), "patterns": [" ".join(p) for p in _patterns(*words.around(a, b))]} for a, b, k in spans]
 
 
-def contexts(text: str, spans, known: set[tuple[str, str, str]] | None) -> list[dict]:
-    """Occurrences of ``known`` patterns (None: of all): base spans with their kind, other words without one."""
-    words, out = _Words(text), []
-    keep = (lambda p: True) if known is None else known.__contains__
-    for a, b, k in spans:
-        found = [" ".join(p) for p in _patterns(*words.around(a, b)) if keep(p)]
-        if found:
-            out.append({"start": a, "stop": b, "kind": k, "instance": k + ":" + _instance(text[a:b]), "patterns": found})
-    taken: list[list[int]] = []  # merged, so one look tells whether a word touches a base span
+def _free(words: _Words, spans, known) -> list[tuple[int, list[str]]]:
+    """(word number, patterns) of words that stand in ``known`` patterns and touch no base span."""
+    found = words.hits(known)
+    if not found or not spans:
+        return sorted(found.items())
+    taken: list[list[int]] = []  # merged, so one look tells
     for a, b, _ in spans:
         if taken and a <= taken[-1][1]:
             taken[-1][1] = max(taken[-1][1], b)
         else:
             taken.append([a, b])
-    starts, norm = [x for x, _ in taken], words.norm
-    for i in range(len(norm)):
-        found = [" ".join(p) for p in _patterns(norm[max(0, i - 2) : i], norm[i + 1 : i + 3]) if keep(p)]
-        if not found:
-            continue
-        a, b = words.starts[i], words.stops[i]
+    starts, out = [x for x, _ in taken], []
+    for i, patterns in sorted(found.items()):
+        k = bisect_left(starts, words.spans()[1][i]) - 1
+        if k < 0 or taken[k][1] <= words.spans()[0][i]:
+            out.append((i, patterns))
+    return out
+
+
+def contexts(text: str, spans, known) -> list[dict]:
+    """Occurrences of ``known`` patterns (sets of pairs by side; None: all): base spans with their kind, other words
+    without one."""
+    words, out = _Words(text), []
+    for a, b, k in spans:
+        found = [" ".join(p) for p in _patterns(*words.around(a, b)) if known is None or p[1:] in known[p[0]]]
+        if found:
+            out.append({"start": a, "stop": b, "kind": k, "instance": k + ":" + _instance(text[a:b]), "patterns": found})
+    for i, found in _free(words, spans, known):
+        a, b = words.spans()[0][i], words.spans()[1][i]
         while a < b and text[a] in "\"'([{<":
             a += 1
         while b > a and text[b - 1] in ".,;:!?\"')]}>":
             b -= 1
-        k = bisect_left(starts, b) - 1
-        if a < b and (k < 0 or taken[k][1] <= a):
+        if a < b:
             out.append({"start": a, "stop": b, "kind": None, "instance": "?:" + _instance(text[a:b]), "patterns": found})
     return out
 
@@ -183,27 +211,56 @@ def scan(keyed: DataFrame) -> DataFrame:
     return written(keyed.mapInArrow(run, FOUND), "pii")
 
 
+def _sides(patterns) -> dict[str, set]:
+    out = {"l": set(), "m": set(), "r": set()}
+    for p in patterns:
+        side, a, b = p.split(" ")
+        out[side].add((a, b))
+    return out
+
+
 def occurrences(keyed: DataFrame, candidates: DataFrame) -> DataFrame:
-    """(rid, start, stop, kind, instance, pattern) of every place in the texts where a candidate pattern (pattern) holds.
+    """(rid, start, stop, kind, instance, pattern) of every place in the texts where a candidate pattern holds.
 
-    Candidates within the broadcast limit are searched for where the texts are read; beyond it every word's patterns are
-    written out and meet them by shuffle.
+    ``candidates``: (pattern, n), n times seeds stand in it. A pass over the texts counts the words that do, a task sending
+    one row per pattern; candidates with too small a share of seeds are left. The others are searched for where the texts
+    are read. Beyond the broadcast limit, every word's patterns are written out and meet the candidates by shuffle.
     """
+    sc = keyed.sparkSession.sparkContext
     size = candidates.agg(F.sum(F.length("pattern") + 200)).first()[0] or 0
-    known = {tuple(r["pattern"].split(" ")) for r in candidates.collect()} if size <= BROADCAST_BYTES else None
-    sent = keyed.sparkSession.sparkContext.broadcast(known)
-
-    def run(batches):
-        known = sent.value
+    enough = F.col("n") * 10 >= MIN_SHARE * (F.col("n") + F.coalesce("others", F.lit(0)))
+
+    def place(known):
+        def run(batches):
+            sets = known and known.value
+            for b in batches:
+                rows = [(rid, x["start"], x["stop"], x["kind"], x["instance"], x["patterns"]) for rid, t in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), strict=True) for x in contexts(t, base_spans(t), sets)]
+                cols = list(zip(*rows, strict=True)) or [()] * 6
+                kinds = [pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.string(), pa.list_(pa.string())]
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["rid", "start", "stop", "kind", "instance", "patterns"])
+
+        rows = keyed.mapInArrow(run, "rid bigint, start int, stop int, kind string, instance string, patterns array<string>")
+        return rows.select("rid", "start", "stop", "kind", "instance", F.explode("patterns").alias("pattern"))
+
+    if size > BROADCAST_BYTES:
+        flat = written(place(None).join(candidates.select("pattern"), "pattern", "left_semi"), "pii-occurrences")
+        others = flat.where("kind is null").groupBy("pattern").agg(F.count("*").alias("others"))
+        kept = candidates.join(others, "pattern", "left").where(enough)
+        return flat.join(kept.select("pattern"), "pattern", "left_semi")
+    known = sc.broadcast(_sides(r["pattern"] for r in candidates.select("pattern").collect()))
+
+    def count(batches):
+        sums: Counter = Counter()
         for b in batches:
-            rows = [(rid, x["start"], x["stop"], x["kind"], x["instance"], x["patterns"]) for rid, t in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), strict=True) for x in contexts(t, base_spans(t), known)]
-            cols = list(zip(*rows, strict=True)) or [()] * 6
-            kinds = [pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.string(), pa.list_(pa.string())]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["rid", "start", "stop", "kind", "instance", "patterns"])
+            for t in b.column(2).to_pylist():
+                words = _Words(t)
+                if words.hits(known.value):
+                    sums.update(p for _, found in _free(words, base_spans(t), known.value) for p in found)
+        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.string()), pa.array(list(sums.values()), pa.int64())], names=["pattern", "others"])
 
-    rows = keyed.mapInArrow(run, "rid bigint, start int, stop int, kind string, instance string, patterns array<string>")
-    flat = rows.select("rid", "start", "stop", "kind", "instance", F.explode("patterns").alias("pattern"))
-    return written(flat if known is not None else flat.join(candidates.select("pattern"), "pattern", "left_semi"), "pii-occurrences")
+    others = keyed.mapInArrow(count, "pattern string, others bigint").groupBy("pattern").agg(F.sum("others").alias("others"))
+    kept = candidates.join(others, "pattern", "left").where(enough).select("pattern").collect()
+    return written(place(sc.broadcast(_sides(r["pattern"] for r in kept))), "pii-occurrences")
 
 
 def score_patterns(near: DataFrame, rounds: int = ROUNDS, min_score: float = MIN_SCORE, min_seeds: int = MIN_SEEDS) -> DataFrame:
@@ -233,7 +290,7 @@ def extract(docs: DataFrame) -> DataFrame:
     keyed = with_row_key(docs, F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     found = scan(keyed)
     seeds = found.select(F.explode("near").alias("x")).select("x.instance", F.explode("x.patterns").alias("pattern"))
-    candidates = cut(seeds.groupBy("pattern").agg(F.countDistinct("instance").alias("seeds")).where(F.col("seeds") >= MIN_SEEDS).select("pattern"))
+    candidates = cut(seeds.groupBy("pattern").agg(F.countDistinct("instance").alias("seeds"), F.count("*").alias("n")).where(F.col("seeds") >= MIN_SEEDS).select("pattern", "n"))
     flat = occurrences(keyed, candidates)
     trusted = cut(score_patterns(flat.select("instance", "kind", "pattern")))
     named = flat.where("kind is null").drop("kind").join(small(trusted, F.length("pattern") + 64), "pattern")
