@@ -48,10 +48,10 @@ def fill(cells: DataFrame, asked: DataFrame, variant: str = "trie") -> DataFrame
     """
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
-        pid = (left if left.num_rows else right).column("pid")[0].as_py()
+        pid = left.column("pid")[0].as_py() if left.num_rows else right.column("by")[0].as_py()
         return _filled(pid, left, right.column("pattern").to_pylist() if left.num_rows else [], variant)
 
-    return cells.select("pid", "seq", "e", "item", "u").groupBy("pid").cogroup(asked.select("pid", "pattern").groupBy("pid")).applyInArrow(run, LOCAL)
+    return cells.select("pid", "seq", "e", "item", "u").groupBy("pid").cogroup(asked.select(F.col("pid").alias("by"), "pattern").groupBy("by")).applyInArrow(run, LOCAL)
 
 
 def fill_sent(laid: DataFrame, candidates: DataFrame, variant: str = "trie") -> DataFrame:

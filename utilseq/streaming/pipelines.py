@@ -35,14 +35,14 @@ def arrivals(rows: DataFrame, part: Column, slices: int = SLICES) -> DataFrame:
     return spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 
-def events(spark: SparkSession, sf_dir: str, part: Column | None = None) -> DataFrame:
+def events(spark: SparkSession, sf_dir: str, part: Column | None = None, slices: int = SLICES) -> DataFrame:
     """The event table as a stream with an event-time column Spark can watermark (UTC instants), in the order of time."""
     rows = spark.read.schema(EVENTS).parquet(f"{sf_dir}/events.parquet")
     if part is None:
         cuts = rows.select(F.percentile_approx(F.unix_micros(F.col("ts").cast("timestamp")), [k / SLICES for k in range(1, SLICES)], 1000).alias("c")).first()["c"] or []
         at = F.unix_micros(F.col("ts").cast("timestamp"))
         part = sum((F.when(at > c, 1).otherwise(0) for c in cuts), F.lit(0))
-    return arrivals(rows, part).withColumn("ts", F.col("ts").cast("timestamp"))
+    return arrivals(rows, part, slices).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def _run(df: DataFrame, mode: str) -> DataFrame:
@@ -117,12 +117,14 @@ def stateful_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
 def late_rows_dropped(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Windows closed by the watermark in append mode; rows that come after it no longer count.
 
-    Every tenth event (by id) is delivered last, long after the watermark has passed its day.
+    Every tenth event (by id) is delivered last, long after the watermark has passed its day. A batch drops what the
+    watermark of the batch before it had passed, so the latest event comes alone, in a batch between.
     """
     half = "(select percentile_approx(unix_micros(cast(ts as timestamp)), 0.5, 1000) from {e})"
     spark.read.schema(EVENTS).parquet(f"{sf_dir}/events.parquet").createOrReplaceTempView("utilseq_late_events")
-    part = F.expr(f"case when event_id % 10 = 0 then 2 when unix_micros(cast(ts as timestamp)) > {half.format(e='utilseq_late_events')} then 1 else 0 end")
-    agg = events(spark, sf_dir, part).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("n"))
+    last = "(select max(ts) from utilseq_late_events where event_id % 10 <> 0)"
+    part = F.expr(f"case when event_id % 10 = 0 then 3 when ts = {last} then 2 when unix_micros(cast(ts as timestamp)) > {half.format(e='utilseq_late_events')} then 1 else 0 end")
+    agg = events(spark, sf_dir, part, 4).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("n"))
     return _run(agg, "append").select(F.col("window.start").cast("timestamp_ntz").alias("day"), "n")
 
 
