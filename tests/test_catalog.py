@@ -29,7 +29,7 @@ def test_oracles_belong_to_queries(entry):
     assert set(entry.oracle_sql()) <= set(entry.queries()) and len(entry.queries()) > 120
 
 
-NAMES = ["cells_basket", "unpromising_items", "pattern_utility_hof", "candidates_basket_log", "pending_pairs", "global_basket_log_4pct", "topk_patterns", "sequence_text_roundtrip", "stream_tumbling", "pattern_occurrences_udtf"]
+NAMES = ["cells_basket", "unpromising_items", "pattern_utility_hof", "candidates_basket_log", "pending_pairs", "global_basket_log_4pct", "topk_patterns", "sequence_text_roundtrip", "stream_tumbling", "pattern_occurrences_udtf", "stream_stateful", "stream_mining", "i_step_utility", "s_step_utility", "cells_genes", "pending_pairs_held", "answers_per_threshold_clicks", "partitioner_by_column", "max_size_basket_log_1"]
 
 
 @pytest.mark.parametrize("name", NAMES)
@@ -40,3 +40,14 @@ def test_same_rows_as_sql(spark, entry, duck, name):
     at = [[x[0] for x in cur.description].index(c) for c in cols]
     want = sorted(str(tuple(r[k] for k in at)) for r in cur.fetchall())
     assert sorted(str(tuple(r)) for r in df.select(cols).collect()) == want
+
+
+def test_a_sweep_tells_methods_apart_and_answers_agree(spark, entry):
+    rows = entry.queries()["sweep_clicks"](spark, "/root/testdata/sf0.001").collect()
+    assert len(rows) == 5 and all(r["same_answers"] for r in rows)
+    assert [r["answers"] for r in rows] == sorted(r["answers"] for r in rows)
+    counts = entry.queries()["candidates_per_threshold_clicks"](spark, "/root/testdata/sf0.001").collect()
+    by = {(r["percent"], r["method"]): r for r in counts}
+    for p in {p for p, _ in by}:
+        full, basic = by[p, "full"], by[p, "basic"]
+        assert full["candidates"] <= basic["candidates"] and full["tree_nodes"] <= basic["tree_nodes"] and full["answers"] == basic["answers"]

@@ -44,6 +44,7 @@ add("cells_click", lambda s, d: W.click(s, d), _with(S.click(), "SELECT * FROM c
 add("cells_click_aged", lambda s, d: W.click(s, d, "type", aged=True), _with(S.click("type", True), "SELECT * FROM cells"))
 add("cells_words", lambda s, d: W.words(s, d), _with(S.words(), "SELECT * FROM cells"))
 add("cells_roles", lambda s, d: W.roles(s, d), _with(S.roles(), "SELECT * FROM cells"))
+add("cells_genes", lambda s, d: W.genes(s, d), _with(S.genes(), "SELECT * FROM cells"))
 add("cells_wide", lambda s, d: W.basket(s, d, wide=True), _with(S.basket(wide=True), "SELECT * FROM cells"))
 STATS = "SELECT seq, count(DISTINCT e) AS size, count(*) AS length, CAST(sum(u) AS BIGINT) AS su FROM cells GROUP BY 1"
 add("seq_stats_basket", _cells(sequences.stats), _with(B, STATS))
@@ -167,17 +168,9 @@ add("pattern_occurrences_udtf", _cells(_udtf), _with(B, OCC + " SELECT seq, util
 add("pattern_steps_udtf", _steps, "SELECT * FROM (VALUES (0, 'b', 'S'), (1, 'a', 'S'), (2, 'c', 'I')) t(position, item, step)")
 
 
-def _step(c: DataFrame, kind: str) -> DataFrame:
-    """One growth step of {40} by item 41, kept per ending element."""
-    a = c.where("item = '40'").select("seq", F.col("e").alias("e1"), F.col("u").alias("best"))
-    b = c.where("item = '41'").select("seq", "e", "u")
-    rows = a.join(b, "seq").where("e = e1" if kind == "I" else "e > e1")
-    return rows.groupBy("seq", "e").agg(F.max(F.col("best") + F.col("u")).alias("best"))
-
-
 STEP = "SELECT a.seq, b.e, CAST(max(a.u + b.u) AS BIGINT) AS best FROM cells a JOIN cells b ON a.seq = b.seq AND {c} WHERE a.item = '40' AND b.item = '41' GROUP BY ALL"
-add("i_step_utility", _cells(lambda c: _step(c, "I")), _with(B, STEP.format(c="b.e = a.e")))
-add("s_step_utility", _cells(lambda c: _step(c, "S")), _with(B, STEP.format(c="b.e > a.e")))
+add("i_step_utility", _cells(lambda c: localmine.step_utility(c, "40", "41", False)), _with(B, STEP.format(c="b.e = a.e")))
+add("s_step_utility", _cells(lambda c: localmine.step_utility(c, "40", "41", True)), _with(B, STEP.format(c="b.e > a.e")))
 
 
 def _extended(c: DataFrame) -> DataFrame:
@@ -283,6 +276,7 @@ for pct in (4, 2, 1):
 add("global_conversation_roles", _answers(20, W.roles), S.answers(S.roles(), 1, 5, 99))
 # pairs over whole texts are too many for the enumeration; tests/test_workloads.py has brute force on a small table
 add("global_words_len2", _answers(1, W.words, max_len=2))
+add("global_genes_len2", _answers(1, W.genes, max_len=2), S.answers(S.genes(), 1, 100, 2))
 add("max_size_basket_log_1", _answers(2, max_size=1), f"WITH a AS ({A2}) SELECT * FROM a WHERE pattern NOT LIKE '%}}{{%'")
 add("max_len_basket_log_2", _answers(2, max_len=2), S.answers(B, 1, 50, 2))
 add("global_replicated_2pct", lambda s, d: four_phase.mine(W.replicated(W.basket(s, d), 3), Threshold.of(percent=2)).patterns, f"WITH a AS ({A2}) SELECT pattern, utility * 3 AS utility FROM a")

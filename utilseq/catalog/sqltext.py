@@ -70,6 +70,16 @@ def roles() -> str:
     return "facts AS (SELECT conv_id AS seq, turn, role AS item, sum(length(text)) AS u FROM conversations GROUP BY ALL), " + _cells("turn")
 
 
+def genes() -> str:
+    letter = "CAST(ascii(substr(text, CAST(codon * 3 + {k} AS INT), 1)) % 4 AS VARCHAR)"
+    x, y, z = (letter.format(k=k) for k in (1, 2, 3))
+    return (
+        "cut AS (SELECT item_id, text, unnest(range(0, length(text) // 3)) AS codon FROM benchmark),"
+        f" abc AS (SELECT item_id, codon, {x} AS x, {y} AS y, {z} AS z FROM cut),"
+        " facts AS (SELECT item_id AS seq, codon, x || y || z AS item, len(list_distinct([x, y, z])) AS u FROM abc), " + _cells("codon")
+    )
+
+
 def gswu(cells: str = "cells") -> str:
     return f"persu AS (SELECT seq, sum(u) AS su FROM {cells} GROUP BY 1), gswu AS (SELECT item, CAST(sum(su) AS BIGINT) AS gswu FROM (SELECT DISTINCT seq, item FROM {cells}) JOIN persu USING (seq) GROUP BY 1)"
 

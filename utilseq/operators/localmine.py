@@ -107,6 +107,28 @@ def span(cells: DataFrame, min_utils: dict[int, int], *, max_len=None, max_size=
     return each_pid(rows, lambda pid, t: _rows(kernel.mine(_to_cells(t), min_utils[pid], **options), pid), MINED)
 
 
+STEP = "seq bigint, e int, best bigint"
+
+
+def step_utility(cells: DataFrame, first: str, item: str, sequence: bool) -> DataFrame:
+    """(seq, e, best): the miner's own growth step of pattern ``{first}`` by ``item``, as a sequence step or into its
+    itemset: the best utility that ends in each element."""
+
+    def run(pid: int, table: pa.Table) -> pa.Table:
+        packed = _to_cells(table)
+        order = np.lexsort((table.column("e").to_numpy(), table.column("seq").to_numpy()))
+        seqs = np.unique(table.column("seq").to_numpy())
+        places = np.unique(np.stack([table.column(c).to_numpy()[order] for c in ("seq", "e")]), axis=1)[1]
+        element = np.cumsum(np.concatenate(([False], packed.elem_start[1:] != packed.elem_start[:-1])))
+        at = np.flatnonzero(packed.item == packed.labels.index(first)) if first in packed.labels else np.zeros(0, np.int64)
+        one = np.ones(1, np.int64)
+        node, kind, code, cell, best = kernel._extend(packed, kernel.Chunk([f"{{{first}}}"], one, one, np.zeros(len(at), np.int64), at, packed.u[at]), None, None)
+        keep = (kind == (kernel.SEQUENCE if sequence else kernel.ITEMSET)) & (code == (packed.labels.index(item) if item in packed.labels else -1))
+        return pa.table({"seq": seqs[packed.seq[cell[keep]]], "e": pa.array(places[element[cell[keep]]], pa.int32()), "best": best[keep]})
+
+    return each_pid(lay_out(cells.where(F.col("item").isin(first, item))), run, STEP)
+
+
 def brute(cells: DataFrame, *, max_len=None, max_size=None) -> DataFrame:
     """Rows of ``schema.MINED``: every pattern that occurs in each partition. Exponential: give ``max_len``."""
 

@@ -2,9 +2,7 @@
 
 from __future__ import annotations
 
-import json
 import time
-import urllib.request
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -23,16 +21,6 @@ def counters(cells: DataFrame, threshold, **options) -> dict:
     return four_phase.mine(cells, threshold, measure=True, **options).counters
 
 
-def pruning_ratios(c: dict, n_items: int) -> dict:
-    """Shares derived from counters: items dropped, candidates dropped by the bound, candidates that were no answer."""
-    local, cand = c["local_patterns"], c["candidates"]
-    return {
-        "unpromising_share": c.get("unpromising", 0) / max(n_items, 1),
-        "bound_dropped_share": (local - cand) / max(local, 1),
-        "false_candidate_share": (cand - c["answers"]) / max(cand, 1),
-    }
-
-
 def counters_frame(spark: SparkSession, named: dict[str, dict]) -> DataFrame:
     """Counters of several runs as rows (run, counter, value)."""
     rows = [(run, k, int(v)) for run, c in named.items() for k, v in c.items()]
@@ -53,12 +41,3 @@ def _stages(store):
     it = seq.iterator()
     while it.hasNext():
         yield it.next()
-
-
-def rest_stages(spark: SparkSession) -> list[dict]:
-    """Stage metrics over the application's REST interface (empty where the web interface is off)."""
-    url = spark.sparkContext.uiWebUrl
-    if not url:
-        return []
-    with urllib.request.urlopen(f"{url}/api/v1/applications/{spark.sparkContext.applicationId}/stages") as reply:
-        return json.load(reply)

@@ -91,3 +91,13 @@ def roles(spark: SparkSession, sf_dir: str, m: int = 4) -> DataFrame:
     """Sequence = conversation, element = turn, item = role, utility = length of the turn's text."""
     rows = table(spark, sf_dir, "conversations", "conv_id", "turn", "role", "text").withColumn("qty", F.length("text"))
     return sequences.build(rows, seq="conv_id", order_by=["turn"], item="role", qty="qty", partitions=m)
+
+
+def genes(spark: SparkSession, sf_dir: str, m: int = 4) -> DataFrame:
+    """Gene-like sequences: a benchmark item's text as letters of an alphabet of four (code point modulo 4), three to a
+    codon; sequence = item, element = codon, item = its letters, utility = its number of different letters."""
+    texts = table(spark, sf_dir, "benchmark", "item_id", "text").where("length(text) >= 3")
+    at = texts.select("item_id", "text", F.explode(F.expr("sequence(0, length(text) div 3 - 1)")).alias("codon"))
+    letters = [F.pmod(F.ascii(F.substring(F.col("text"), F.col("codon") * 3 + k, 1)), F.lit(4)) for k in (1, 2, 3)]
+    rows = at.select("item_id", "codon", F.concat(*[x.cast("string") for x in letters]).alias("letters"), F.size(F.array_distinct(F.array(*letters))).alias("qty"))
+    return sequences.build(rows, seq="item_id", order_by=["codon"], item="letters", qty="qty", partitions=m)
