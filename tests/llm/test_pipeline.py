@@ -1,7 +1,7 @@
 """Stages of the corpus pipeline against brute force on the small tables."""
 
 import random
-from collections import defaultdict
+from collections import Counter, defaultdict
 
 import corpus_pipeline as cp
 import pytest
@@ -165,3 +165,19 @@ def test_short_texts_at_the_threshold_all_link(spark):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
     comp = {x["doc_id"]: x["component_id"] for x in simhash_trie.similar_documents(df).collect()}
     assert comp == near_truth(texts) and all(comp[3 * k + 1] == 3 * k for k in range(150))
+
+
+def test_mixing_stage_equals_sql(spark, docs, tmp_path):
+    import duckdb
+
+    from utilseq.llm import registry
+
+    kept = docs.where("doc_id % 3 <> 1").withColumn("lang", F.when(F.col("doc_id") % 7 == 0, None).otherwise(F.col("lang")))
+    kept.coalesce(1).write.parquet(str(tmp_path / "kept"))
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW kept AS SELECT * FROM '{tmp_path}/kept/*.parquet'")
+    cur = con.execute(registry._op6("kept"))
+    names = [x[0] for x in cur.description]
+    want = Counter(tuple(dict(zip(names, r, strict=True))[c] for c in ("doc_id", "domain", "lang", "source", "epoch", "n_tokens")) for r in cur.fetchall())
+    out = cp.mix_sources(spark, kept, SF).select("doc_id", "leaf_domain", "lang", "source", "epoch", "n_tokens")
+    assert Counter(tuple(r) for r in out.collect()) == want and want
