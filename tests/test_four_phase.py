@@ -176,3 +176,14 @@ def test_size_cap_and_additive_utility(spark):
 def test_merging_stops_at_what_a_worker_holds(cells):
     with pytest.raises(M.ExplosionError):
         M.mine(cells, Threshold.of(percent=60), worker_cells=5)
+
+
+def test_bound_of_many_partitions(spark):
+    local = spark.createDataFrame([("{a}", 1, 50), ("{a}", 7, 9), ("{b}", 300, 4)], "pattern string, pid int, su bigint")
+    totals = {k: 10 + k % 3 for k in range(301)}
+    few = bounds.max_global(local.where("pid < 10"), {k: totals[k] for k in range(10)}, Threshold.of(percent=50))
+    many = bounds.max_global(local, totals, Threshold.of(percent=50))
+    as_rows = lambda df: {r["pattern"]: (int(r["bound"]), r["known"], sorted(r["pids"])) for r in df.collect()}
+    assert as_rows(few) == {"{a}": (sum(totals[k] for k in range(10)) + 2 * 50 - totals[1] + 2 * 9 - totals[7], 59, [1, 7])}
+    whole = sum(totals.values())
+    assert as_rows(many) == {"{a}": (whole + 2 * 50 - totals[1] + 2 * 9 - totals[7], 59, [1, 7]), "{b}": (whole + 8 - totals[300], 4, [300])}

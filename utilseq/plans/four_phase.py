@@ -102,7 +102,7 @@ def mine(
         seconds[name], clock = round(time.monotonic() - clock, 3), time.monotonic()
 
     spark = cells.sparkSession
-    laid = localmine.lay_out(cells, partitions).persist()
+    laid = kept = localmine.lay_out(cells, partitions).persist()
     first = _initialise(localmine.item_stats(laid.coalesce(tasks) if tasks else laid), threshold, prune_items)
     before, total = first.before, sum(r["total"] for r in first.before)
     share = threshold.resolve(total)
@@ -130,9 +130,11 @@ def mine(
             raise ExplosionError(f"partitions {bad_pids[:5]}: local threshold below the utility of one sequence; give max_len, fewer partitions or a higher threshold")
         m = max(1, m // 2)
         merged = lambda df, m=m: localmine.lay_out(partitioning.assign(df, m, "hash"), m)
-        laid, pruned = merged(laid), merged(pruned).persist()
+        last, laid, pruned = pruned, merged(laid), merged(pruned).persist()
         before, after = utility.totals(laid).collect(), utility.totals(pruned).collect()
         use = after if local_total == "updated" else _original(before, after)
+        if last is not kept:
+            last.unpersist()
     counters["partitions"] = len(use)
     limits = {r["pid"]: share.min_util(r["total"]) for r in use}
     totals = spark.createDataFrame([(r["pid"], r["total"]) for r in use], "pid int, total bigint")
@@ -161,7 +163,7 @@ def mine(
     if measure:
         asked = globalmine.pending(chosen, totals, local_df)
         counters |= {"tree_nodes": localmine.counters_of(mined).agg(F.sum("value")).first()[0] or 0, "local_rows": local_df.count(), "local_patterns": local_df.select("pattern").distinct().count(), "candidates": chosen.count(), "pending": asked.count(), "answers": answers.count()}
-    for df in (laid, pruned):
+    for df in (kept, pruned):
         df.unpersist()
     return MiningResult(answers, share, total, local_df, chosen, filled, totals, counters, seconds)
 
