@@ -249,9 +249,9 @@ def near_duplicates(docs: DataFrame, bits: int = 4, words: int = 4) -> DataFrame
     roots = components(cut(links(nodes.select("fp"), bits, nodes.count())))
     named = nodes.join(roots, F.col("fp") == F.col("node"), "left").withColumn("root", F.coalesce("root", "fp"))
     names = named.groupBy("root").agg(F.min("first").alias("component_id"))
-    lookup = cut(named.join(names, "root").select("fp", "component_id"))
+    lookup = cut(named.join(small(cut(names), 32), "root").select("fp", "component_id"))
     text = F.lower(F.lpad(F.hex("fp"), 16, "0"))
-    return fps.join(lookup, "fp").select("doc_id", text.alias("fingerprint"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    return fps.join(small(lookup, 32), "fp").select("doc_id", text.alias("fingerprint"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 #: Documents among which common shingles are looked for, in how many of these one counts as common, and how many are kept.
