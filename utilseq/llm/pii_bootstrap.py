@@ -34,7 +34,7 @@ CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 DIGIT = re.compile("[0-9]")
 WORD = re.compile(r"\S+")
-ZEROS, EDGE = str.maketrans("0123456789", "0" * 10), ".,;:!?\"'()[]{}"
+EDGE = ".,;:!?\"'()[]{}"
 ROUNDS, MIN_SCORE, MIN_SEEDS, SMOOTH = 3, 0.7, 3, 2.0
 #: Of ten occurrences of a pattern, so many must be seeds before its other instances are looked at.
 MIN_SHARE = 1
@@ -94,7 +94,7 @@ def _instance(text: str) -> str:
 
 
 def _norm(word: str) -> str:
-    return _short(word.lower().translate(ZEROS).strip(EDGE), 40)
+    return _short(DIGIT.sub("0", word.lower()).strip(EDGE), 40)
 
 
 class _Words:
@@ -103,7 +103,9 @@ class _Words:
     def __init__(self, text: str):
         self.text, self.places = text, None
         low = text.lower()
-        words = low.translate(ZEROS).split() if len(low) == len(text) else [w.lower().translate(ZEROS) for w in text.split()]
+        if len(low) != len(text):  # a letter whose lower case is longer may not move others
+            low = " ".join([w.lower() for w in text.split()])
+        words = DIGIT.sub("0", low).split()
         self.norm = [w if len(w) <= 40 else _short(w, 40) for w in (w.strip(EDGE) for w in words)]
 
     def spans(self) -> tuple[list[int], list[int]]:
@@ -118,6 +120,8 @@ class _Words:
         n, out = self.norm, {}
         for side, pairs, first in (("l", zip(n, n[1:], strict=False), 2), ("m", zip(n, n[2:], strict=False), 1), ("r", zip(n[1:], n[2:], strict=False), 0)):
             want = None if known is None else known[side]
+            if known is not None and not want:
+                continue
             for i, p in [(i, p) for i, p in enumerate(pairs, first) if want is None or p in want]:
                 if i < len(n):
                     out.setdefault(i, []).append(f"{side} {p[0]} {p[1]}")
