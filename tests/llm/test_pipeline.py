@@ -4,6 +4,7 @@ import random
 from collections import Counter, defaultdict
 
 import corpus_pipeline as cp
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -181,3 +182,19 @@ def test_mixing_stage_equals_sql(spark, docs, tmp_path):
     want = Counter(tuple(dict(zip(names, r, strict=True))[c] for c in ("doc_id", "domain", "lang", "source", "epoch", "n_tokens")) for r in cur.fetchall())
     out = cp.mix_sources(spark, kept, SF).select("doc_id", "leaf_domain", "lang", "source", "epoch", "n_tokens")
     assert Counter(tuple(r) for r in out.collect()) == want and want
+
+
+def test_signatures_lose_no_link(spark, monkeypatch):
+    monkeypatch.setattr(simhash_trie, "CROWD", 1)  # every shared shingle counts as crowded
+    test_similar_documents_keep_the_threshold(spark)
+    test_copies_that_resemble_only_their_original(spark)
+    test_short_texts_at_the_threshold_all_link(spark)
+
+
+def test_signatures_bound_the_difference():
+    r = random.Random(2)
+    for _ in range(200):
+        a = {r.getrandbits(64) for _ in range(r.randint(1, 900))}
+        b = set(r.sample(sorted(a), r.randint(0, len(a)))) | {r.getrandbits(64) for _ in range(r.randint(0, 300))}
+        x, y = (np.frombuffer(simhash_trie.signature(np.array(sorted(s), np.uint64)), np.uint64) for s in (a, b))
+        assert np.bitwise_count(x ^ y).sum() <= len(a ^ b)

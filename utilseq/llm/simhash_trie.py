@@ -260,6 +260,8 @@ SAMPLE, COMMON, HELD = 20_000, 3, 200_000
 TASK, BLOCK = 500_000, 500_000
 #: Rounds of the search: documents whose scrambled id ends in so many zero bits meet the others, if a group is large enough.
 ROUNDS = (8, 4, 0)
+#: Bits of a set's signature, and rows of a shingle from which pairs are first told apart by it.
+SIGNATURE, CROWD = 1024, 32
 
 
 def shingle_set(text: bytes, words: int = 5) -> np.ndarray:
@@ -294,8 +296,16 @@ def common_shingles(docs: DataFrame, words: int = 5) -> np.ndarray:
     return np.array([r["token"] for r in often.collect()], np.int64)[::-1].view(np.uint64)
 
 
+def signature(hashes: np.ndarray) -> bytes:
+    """Parity of the set's hashes in ``SIGNATURE`` bins. Two sets differ in at least as many shingles as their signatures
+    do in bits."""
+    counts = np.bincount((hashes >> np.uint64(64 - SIGNATURE.bit_length() + 1)).astype(np.int64), minlength=SIGNATURE)
+    return np.packbits(counts & 1).tobytes()
+
+
 def set_prefixes(docs: DataFrame, ratio: Fraction, common: np.ndarray, words: int = 5) -> DataFrame:
-    """(doc_id, n, d1, d2, prefix): size and digest of the shingle set, and as many of its first shingles as it takes.
+    """(doc_id, n, d1, d2, prefix, sig): size, digest and signature of the shingle set, and as many of its first shingles
+    as it takes.
 
     All sets are put in one order, ``common`` shingles last. A set similar to another of n shingles lacks at most
     n - ceil(ratio * n) of these, so both hold one of the first n - ceil(ratio * n) + 1 among their own first.
@@ -318,9 +328,10 @@ def set_prefixes(docs: DataFrame, ratio: Fraction, common: np.ndarray, words: in
             digests = np.frombuffer(b"".join(hashlib.md5(s.tobytes(), usedforsecurity=False).digest() for s in sets), np.int64).reshape(-1, 2)
             cols = [b.column(0), pa.array([len(s) for s in sets], pa.int32()), *(pa.array(np.ascontiguousarray(digests[:, k])) for k in (0, 1))]
             prefixes = pa.array([first(s).view(np.int64) for s in sets], pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([*cols, prefixes], names=["doc_id", "n", "d1", "d2", "prefix"])
+            sigs = pa.array([signature(s) for s in sets], pa.binary())
+            yield pa.RecordBatch.from_arrays([*cols, prefixes, sigs], names=["doc_id", "n", "d1", "d2", "prefix", "sig"])
 
-    return docs.select(F.col("doc_id").cast("bigint"), body(docs)).mapInArrow(run, "doc_id bigint, n int, d1 bigint, d2 bigint, prefix array<bigint>")
+    return docs.select(F.col("doc_id").cast("bigint"), body(docs)).mapInArrow(run, "doc_id bigint, n int, d1 bigint, d2 bigint, prefix array<bigint>, sig binary")
 
 
 def _columns(batches, *names: str) -> list[np.ndarray]:
@@ -329,6 +340,14 @@ def _columns(batches, *names: str) -> list[np.ndarray]:
     return [np.concatenate([c.to_numpy() for c in table.column(k).chunks]) if table else np.zeros(0, np.int64) for k in names]
 
 
+def _signatures(batches) -> tuple[np.ndarray, np.ndarray]:
+    """Per row the number of its signature (-1: none), and the signatures as words."""
+    cols = [b.column(b.schema.get_field_index("sig")) for b in batches]
+    given = np.concatenate([c.is_valid().to_numpy(zero_copy_only=False) for c in cols])
+    raw = b"".join(x.as_buffer().to_pybytes() for c in cols for x in c if x.is_valid)
+    return np.where(given, np.cumsum(given) - 1, -1), np.frombuffer(raw, np.uint64).reshape(-1, SIGNATURE // 64)
+
+
 def _groups(token: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Start and end of the group of every row of sorted ``token``."""
     starts = np.flatnonzero(np.concatenate(([True], token[1:] != token[:-1])))
@@ -355,21 +374,25 @@ def shared_tokens(rows: DataFrame, parts: int) -> DataFrame:
 
 
 def asked_pairs(shared: DataFrame, parts: int, ratio: Fraction, zeros: int, before: int) -> DataFrame:
-    """(a, b, na, nb) for every prefix token that two documents of ``shared`` (token, id, n, root) hold, one of them a pivot.
+    """(a, b, na, nb) for every prefix token that two documents of ``shared`` (token, id, n, root, sig) hold, one of them a
+    pivot.
 
     A pivot's scrambled id ends in ``zeros`` zero bits; those that end in ``before`` have met all others already. Documents
-    of one root are not paired, nor are sets too different in size to be similar.
+    of one root are not paired, nor are sets too different in size to be similar, nor, where both carry a signature, sets
+    whose signatures differ in more bits than similar sets can differ in shingles.
     """
     num, den = ratio.numerator, ratio.denominator
 
     def run(batches):
         from utilseq.llm.common import mix
 
-        token, ids, n, root = _columns(batches, "token", "id", "n", "root")
+        held = [b for b in batches if b.num_rows]
+        token, ids, n, root = _columns(held, "token", "id", "n", "root")
         if not len(token):
             return
+        known, sigs = _signatures(held)
         order = np.lexsort((root, token))
-        token, ids, n, root = token[order], ids[order], n[order].astype(np.int64), root[order]
+        token, ids, n, root, known = token[order], ids[order], n[order].astype(np.int64), root[order], known[order]
         low = mix(ids.view(np.uint64) + np.uint64(0x9E3779B97F4A7C15))
         rank = np.where(low & np.uint64((1 << before) - 1) == 0, 0, np.where(low & np.uint64((1 << zeros) - 1) == 0, 1, 2)) if before else np.where(low & np.uint64((1 << zeros) - 1) == 0, 1, 2)
         lo, hi = _groups(token)
@@ -390,6 +413,11 @@ def asked_pairs(shared: DataFrame, parts: int, ratio: Fraction, zeros: int, befo
             later = (rank[j] == 2) | ((rank[j] == 1) & (ids[j] > ids[i]))
             near = later & (np.minimum(n[i], n[j]) * den >= np.maximum(n[i], n[j]) * num)
             i, j = i[near], j[near]
+            told = (known[i] >= 0) & (known[j] >= 0)
+            if told.any():
+                apart = np.bitwise_count(sigs[known[i[told]]] ^ sigs[known[j[told]]]).sum(axis=1, dtype=np.int64)
+                told[told] = apart * (den + num) > (n[i[told]] + n[j[told]]) * (den - num)
+                i, j = i[~told], j[~told]
             swap = ids[i] > ids[j]
             i, j = np.where(swap, j, i), np.where(swap, i, j)
             if len(i):
@@ -441,6 +469,9 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words: int = 5)
     parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), tokens // TASK + 1)
     shared = written(shared_tokens(single.select(F.explode("prefix").alias("token"), F.col("doc_id").alias("id"), "n"), parts), "shared-tokens")
     largest = shared.agg(F.max("held")).first()[0] or 0
+    # documents of crowded shingles bring their signatures; the others' rows stay narrow
+    crowded = written(shared.where(F.col("held") > CROWD).join(sets.select(F.col("doc_id").alias("id"), "sig"), "id"), "crowded-tokens")
+    shared = shared.where(F.col("held") <= CROWD).withColumn("sig", F.lit(None).cast("binary")).unionByName(crowded.select("token", "id", "n", "held", "sig"))
     links, roots, before = None, None, 0
     for zeros in ROUNDS:
         if zeros and largest <= 2 << zeros:
@@ -449,7 +480,7 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words: int = 5)
         if roots is not None:
             named = small(roots.select(F.col("node").alias("id"), F.col("root").alias("named")), 32)
             open_ = shared.join(named, "id", "left").withColumn("root", F.coalesce("named", "id"))
-        pairs = cut(likely(asked_pairs(open_.select("token", "id", "n", "root"), parts, ratio, zeros, before), ratio))
+        pairs = cut(likely(asked_pairs(open_.select("token", "id", "n", "root", "sig"), parts, ratio, zeros, before), ratio))
         found = cut(similar_enough(pairs, docs, similarity, words))
         links = found if links is None else links.unionByName(found)
         roots, before = cut(components(links)), zeros
