@@ -198,3 +198,25 @@ def test_signatures_bound_the_difference():
         b = set(r.sample(sorted(a), r.randint(0, len(a)))) | {r.getrandbits(64) for _ in range(r.randint(0, 300))}
         x, y = (np.frombuffer(simhash_trie.signature(np.array(sorted(s), np.uint64)), np.uint64) for s in (a, b))
         assert np.bitwise_count(x ^ y).sum() <= len(a ^ b)
+
+
+def test_fingerprint_tries_give_the_first_links(spark, monkeypatch):
+    """Without the rounds over prefix shingles only the joined tries are left: they span every component at four bits."""
+    r = random.Random(5)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(6))
+    texts = []
+    for _ in range(12):
+        w = [word() for _ in range(400)]
+        texts += [" ".join(w), " ".join(w[:-1] + [word()]), " ".join(w[:-2] + [word(), word()]), " ".join(word() for _ in range(40))]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    fps = [simhash_trie.fingerprint(t.encode()) for t in texts]
+    close = {(a, b) for b in range(len(fps)) for a in range(b) if (fps[a] ^ fps[b]).bit_count() <= 4}
+    edges = {tuple(x) for x in simhash_trie.trie_edges(df, df).collect()}
+    root = list(range(len(texts)))
+    for a, b in sorted(edges):
+        x, y = sorted((root[a], root[b]))
+        root = [x if k == y else k for k in root]
+    assert edges <= close and len(close) >= 12 and all(root[a] == root[b] for a, b in close)
+    monkeypatch.setattr(simhash_trie, "ROUNDS", ())
+    comp = {x["doc_id"]: x["component_id"] for x in simhash_trie.similar_documents(df).collect()}
+    assert comp == dict(enumerate(root))

@@ -256,6 +256,8 @@ def near_duplicates(docs: DataFrame, bits: int = 4, words: int = 4) -> DataFrame
 
 #: Documents among which common shingles are looked for, in how many of these one counts as common, and how many are kept.
 SAMPLE, COMMON, HELD = 20_000, 3, 200_000
+#: Texts whose shingle sets a task holds at a time.
+TEXTS = 500
 #: Prefix shingles that a task groups, and pairs that it makes at a time.
 TASK, BLOCK = 500_000, 500_000
 #: Rounds of the search: documents whose scrambled id ends in so many zero bits meet the others, if a group is large enough.
@@ -264,6 +266,13 @@ ROUNDS = (8, 4, 0)
 SIGNATURE, CROWD = 1024, 32
 
 
+def slices(batches):
+    """The same rows, at most ``TEXTS`` texts at a time: their shingles are many times what a batch holds."""
+    for b in batches:
+        for k in range(0, b.num_rows, TEXTS):
+            yield b.slice(k, TEXTS)
+
+
 def shingle_set(text: bytes, words: int = 5) -> np.ndarray:
     """Sorted digests of a text's distinct shingles of ``words`` words (fewer words: the whole sequence; none: empty)."""
     from xxhash import xxh64_intdigest
@@ -287,9 +296,9 @@ def common_shingles(docs: DataFrame, words: int = 5) -> np.ndarray:
     step = max(1, docs.count() // SAMPLE)
 
     def run(batches):
-        for b in batches:
-            for t in b.column(0).to_pylist():
-                yield pa.RecordBatch.from_arrays([pa.array(shingle_set(t, words).view(np.int64))], names=["token"])
+        for b in slices(batches):
+            held = [shingle_set(t, words) for t in b.column(0).to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(held).view(np.int64))], names=["token"])
 
     seen = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(step)) == 0).select(body(docs).alias("body")).mapInArrow(run, "token bigint")
     often = seen.groupBy("token").agg(F.count("*").alias("n")).where(F.col("n") >= COMMON).orderBy(F.desc("n"), "token").limit(HELD)
@@ -323,7 +332,7 @@ def set_prefixes(docs: DataFrame, ratio: Fraction, common: np.ndarray, words: in
         return hashes[: n + (-ratio.numerator * n // ratio.denominator) + 1]
 
     def run(batches):
-        for b in batches:
+        for b in slices(batches):
             sets = [shingle_set(t, words) for t in b.column(1).to_pylist()]
             digests = np.frombuffer(b"".join(hashlib.md5(s.tobytes(), usedforsecurity=False).digest() for s in sets), np.int64).reshape(-1, 2)
             cols = [b.column(0), pa.array([len(s) for s in sets], pa.int32()), *(pa.array(np.ascontiguousarray(digests[:, k])) for k in (0, 1))]
@@ -440,7 +449,7 @@ def similar_enough(edges: DataFrame, docs: DataFrame, similarity: float, words:
     ratio = Fraction(str(similarity))
 
     def run(batches):
-        for b in batches:
+        for b in slices(batches):
             sets = [shingle_set(t, words).view(np.int64) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.list_(pa.int64()))], names=["id", "shingles"])
 
@@ -453,12 +462,24 @@ def similar_enough(edges: DataFrame, docs: DataFrame, similarity: float, words:
     return shared.where(F.col("both") * ratio.denominator >= F.col("either") * ratio.numerator).select("a", "b")
 
 
+def trie_edges(docs: DataFrame, ids: DataFrame, bits: int = 4) -> DataFrame:
+    """Edges (a, b) between documents of ``ids`` (doc_id) that the joined tries link: equal fingerprints meet the first of
+    them, linked fingerprints by their first documents. They span every component at ``bits`` differing bits."""
+    fps = written(fingerprints(docs).join(small(ids.select("doc_id"), 32), "doc_id", "left_semi"), "near-fingerprints")
+    nodes = cut(fps.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count("*").alias("k")))
+    same = fps.join(small(cut(nodes.where("k > 1")), 32), "fp").where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))
+    left, right = (small(nodes.select(F.col("fp").alias(fp), F.col("first").alias(i)), 32) for fp, i in (("a", "i"), ("b", "j")))
+    linked = cut(links(nodes.select("fp"), bits, nodes.count())).join(left, "a").join(right, "b")
+    return same.unionByName(linked.select(F.least("i", "j").alias("a"), F.greatest("i", "j").alias("b")))
+
+
 def similar_documents(docs: DataFrame, similarity: float = 0.8, words: int = 5) -> DataFrame:
     """(doc_id, component_id): groups of documents whose shingle sets are similar, by the smallest doc_id.
 
-    ``doc_id`` must be unique. No similar pair of different groups is lost: every two documents that share a prefix token
-    are compared on their whole shingle sets, unless verified links have joined them or their sizes or prefixes exclude
-    it. A few pivots meet the others first, so that large groups need no pairs. Texts without words are one group.
+    ``doc_id`` must be unique. The joined fingerprint tries give the first links, and those whose shingle sets are similar
+    join documents. No other similar pair is lost: every two documents that share a prefix token are compared on their
+    whole shingle sets, unless verified links have joined them or their sizes or prefixes exclude it. A few pivots meet
+    the others first, so that large groups need no pairs. Texts without words are one group.
     """
     ratio = Fraction(str(similarity))
     sets = written(set_prefixes(docs, ratio, common_shingles(docs, words), words), "set-prefixes")
@@ -472,17 +493,16 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words: int = 5)
     # documents of crowded shingles bring their signatures; the others' rows stay narrow
     crowded = written(shared.where(F.col("held") > CROWD).join(sets.select(F.col("doc_id").alias("id"), "sig"), "id"), "crowded-tokens")
     shared = shared.where(F.col("held") <= CROWD).withColumn("sig", F.lit(None).cast("binary")).unionByName(crowded.select("token", "id", "n", "held", "sig"))
-    links, roots, before = None, None, 0
+    joined = cut(similar_enough(cut(trie_edges(docs, single)), docs, similarity, words))
+    roots, before = cut(components(joined)), 0
     for zeros in ROUNDS:
         if zeros and largest <= 2 << zeros:
             continue
-        open_ = shared.withColumn("root", F.col("id"))
-        if roots is not None:
-            named = small(roots.select(F.col("node").alias("id"), F.col("root").alias("named")), 32)
-            open_ = shared.join(named, "id", "left").withColumn("root", F.coalesce("named", "id"))
+        named = small(roots.select(F.col("node").alias("id"), F.col("root").alias("named")), 32)
+        open_ = shared.join(named, "id", "left").withColumn("root", F.coalesce("named", "id"))
         pairs = cut(likely(asked_pairs(open_.select("token", "id", "n", "root", "sig"), parts, ratio, zeros, before), ratio))
         found = cut(similar_enough(pairs, docs, similarity, words))
-        links = found if links is None else links.unionByName(found)
-        roots, before = cut(components(links)), zeros
+        joined = joined.unionByName(found)
+        roots, before = cut(components(joined)), zeros
     named = sets.select("doc_id").join(small(copies, 32), "doc_id", "left").select("doc_id", F.coalesce("first", "doc_id").alias("node"))
     return named.join(small(roots, 32), "node", "left").select("doc_id", F.coalesce("root", "node").alias("component_id"))
