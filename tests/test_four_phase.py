@@ -187,3 +187,15 @@ def test_bound_of_many_partitions(spark):
     assert as_rows(few) == {"{a}": (sum(totals[k] for k in range(10)) + 2 * 50 - totals[1] + 2 * 9 - totals[7], 59, [1, 7])}
     whole = sum(totals.values())
     assert as_rows(many) == {"{a}": (whole + 2 * 50 - totals[1] + 2 * 9 - totals[7], 59, [1, 7]), "{b}": (whole + 8 - totals[300], 4, [300])}
+
+
+def test_large_partitions_are_divided(spark):
+    c = W.basket(spark, SF, m=2).persist()
+    most = 600
+    fine, pids = partitioning.divided(c, most)
+    sizes = [r["count"] for r in fine.groupBy("pid").count().collect()]
+    assert c.groupBy("pid").count().agg(F.max("count")).first()[0] > most and max(sizes) < 1.5 * most and len(sizes) <= pids
+    assert fine.groupBy("seq").agg(F.countDistinct("pid").alias("n")).where("n > 1").isEmpty()
+    want, got = (M.mine(c, Threshold.of(percent=10), task_cells=n, on_explosion="ignore") for n in (None, most))
+    assert rows(want.patterns) == rows(got.patterns) and want.counters["partitions"] == 2 and got.counters["partitions"] == len(sizes)
+    c.unpersist()
