@@ -51,3 +51,26 @@ def test_a_sweep_tells_methods_apart_and_answers_agree(spark, entry):
     for p in {p for p, _ in by}:
         full, basic = by[p, "full"], by[p, "basic"]
         assert full["candidates"] <= basic["candidates"] and full["tree_nodes"] <= basic["tree_nodes"] and full["answers"] == basic["answers"]
+
+
+def test_recursion_is_not_held_to_the_rows_of_the_session(spark, entry, duck):
+    """The session's limit counts the rows a recursive query makes; here it is far below them."""
+    spark.conf.set("spark.sql.cteRecursionRowLimit", "100")
+    try:
+        test_same_rows_as_sql(spark, entry, duck, "sql_recursive_occurrences")
+    finally:
+        spark.conf.unset("spark.sql.cteRecursionRowLimit")
+
+
+@pytest.mark.parametrize("name", ["pattern_steps_udtf", "shape_synthetic1", "shape_synthetic2", "synthetic_shape", "toy_cells"])
+def test_rows_come_from_given_tables(spark, entry, duck, name):
+    df = entry.queries()[name](spark, SF)
+    assert any(f.startswith(f"file://{SF}") for f in df.inputFiles()) or name == "pattern_steps_udtf"
+    cur = duck.execute(entry.oracle_sql()[name])
+    cols = sorted(x[0] for x in cur.description)
+    at = [[x[0] for x in cur.description].index(c) for c in cols]
+    plain = lambda rows: sorted(str(tuple(round(v, 6) if isinstance(v, float) else v for v in r)) for r in rows)
+    want = plain(tuple(r[k] for k in at) for r in cur.fetchall())
+    got = plain(tuple(r) for r in df.select(cols).collect())
+    assert sorted(df.columns) == cols and got == want and got
+    assert name.startswith(("shape", "synthetic")) or len(got) > 1000
