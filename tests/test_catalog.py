@@ -74,3 +74,14 @@ def test_rows_come_from_given_tables(spark, entry, duck, name):
     got = plain(tuple(r) for r in df.select(cols).collect())
     assert sorted(df.columns) == cols and got == want and got
     assert name.startswith(("shape", "synthetic")) or len(got) > 1000
+
+
+def test_late_rows_of_a_day_that_only_the_latest_event_closes(spark, entry, tmp_path):
+    """The latest event is the only one that passes the end of the second day by more than the watermark's hour."""
+    at = [(1, "2024-01-01 10:00:00"), (2, "2024-01-01 12:00:00"), (3, "2024-01-02 09:00:00"), (4, "2024-01-02 22:00:00"), (5, "2024-01-03 02:00:00"), (10, "2024-01-01 11:00:00"), (20, "2024-01-02 23:30:00")]
+    con = duckdb.connect()
+    values = ", ".join(f"({i}, TIMESTAMP '{t}', 1, 'click', 1.0, '{{}}')" for i, t in at)
+    con.sql(f"COPY (SELECT CAST(a AS BIGINT) AS event_id, b AS ts, CAST(c AS BIGINT) AS user_id, d AS event_type, CAST(e AS DOUBLE) AS value, f AS props FROM (VALUES {values}) t(a, b, c, d, e, f)) TO '{tmp_path}/events.parquet'")
+    con.sql(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet'")
+    got = sorted(map(tuple, entry.queries()["stream_late_rows"](spark, str(tmp_path)).select("day", "n").collect()))
+    assert got == sorted(con.execute(entry.oracle_sql()["stream_late_rows"]).fetchall()) and len(got) == 2
