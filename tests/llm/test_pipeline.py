@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from tests_llm_truth import ascii_lower, contaminated
 
-from utilseq.llm import simhash_trie, toxicity_knn
+from utilseq.llm import common, simhash_trie, toxicity_knn
 
 SF = "/root/testdata/sf0.001"
 
@@ -220,3 +220,18 @@ def test_fingerprint_tries_give_the_first_links(spark, monkeypatch):
     monkeypatch.setattr(simhash_trie, "ROUNDS", ())
     comp = {x["doc_id"]: x["component_id"] for x in simhash_trie.similar_documents(df).collect()}
     assert comp == dict(enumerate(root))
+
+
+def test_few_edges_are_joined_without_rounds(spark):
+    """Chains, cycles, hubs and random edges: the nodes and roots of the rounds, in a job or two."""
+    r = random.Random(5)
+    edges = [(k, k + 1) for k in range(100, 160)] + [(7, 9), (9, 8), (8, 7), (3, 3)] + [(1000, 1001 + k) for k in range(50)]
+    edges += [(r.randrange(2000, 2300), r.randrange(2000, 2300)) for _ in range(200)] + [(-5, 2**40), (2**40, 6)]
+    df = spark.createDataFrame(edges, "a bigint, b bigint")
+    sc, found, jobs = spark.sparkContext, {}, {}
+    for held in (0, 1000):
+        sc.setJobGroup(f"few-edges-{held}", "")
+        found[held] = {x["node"]: x["root"] for x in common.components(df, held).collect()}
+        jobs[held] = len(sc.statusTracker().getJobIdsForGroup(f"few-edges-{held}"))
+    assert found[0] == found[1000] and found[0][6] == -5 and 3 not in found[0] and jobs[1000] <= 8 < jobs[0]
+    assert common.components(df.where("a = b"), 1000).count() == 0

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -100,14 +101,42 @@ def mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(32))
 
 
-def components(edges: DataFrame) -> DataFrame:
+#: Edges whose components the driver may find, 16 bytes each.
+HELD_EDGES = 500_000
+
+
+def joined_nodes(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Nodes of the edges (a, b) in order, and the smallest node of each one's component.
+
+    Roots hang below the smallest root they meet, and all paths are shortened, until no edge joins two roots.
+    """
+    nodes, at = np.unique(np.concatenate((a, b)), return_inverse=True)
+    a, b, root = at[: len(a)], at[len(a) :], np.arange(len(nodes))
+    while True:
+        low, high = np.minimum(root[a], root[b]), np.maximum(root[a], root[b])
+        apart = low < high
+        if not apart.any():
+            return nodes, nodes[root]
+        np.minimum.at(root, high[apart], low[apart])
+        while (up := root[root]).tobytes() != root.tobytes():
+            root = up
+
+
+def components(edges: DataFrame, held: int = 0) -> DataFrame:
     """(node, root) with the smallest node of each connected component, from edges (a, b) of bigints.
 
+    Up to ``held`` different edges come to the driver, which joins them in arrays: every round of joins costs it eight
+    exchanges with their plans and threads, hundreds of MB where few edges need many rounds. More edges are joined by rounds:
+
     Alternating large-star and small-star rounds: each is an aggregation by node, where a hub only gathers a minimum, and
     a join that gives this minimum to the hub's neighbours, whose partition adaptive execution splits when it is skewed.
     The number of rounds is logarithmic in practice. Every round is cut in the shared folder.
     """
     links = cut(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct())
+    if held and links.count() <= held:
+        found = links.toArrow()
+        node, root = joined_nodes(*(found.column(c).to_numpy() for c in ("a", "b")))
+        return edges.sparkSession.createDataFrame(pa.table({"node": node, "root": root}))
     last = None
     while True:
         both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from utilseq.llm.common import body, components, small
+from utilseq.llm.common import HELD_EDGES, body, components, small
 from utilseq.session import cut, written
 
 #: Distinct fingerprints that a node pair's side may hold on average.
@@ -494,7 +494,7 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words: int = 5)
     crowded = written(shared.where(F.col("held") > CROWD).join(sets.select(F.col("doc_id").alias("id"), "sig"), "id"), "crowded-tokens")
     shared = shared.where(F.col("held") <= CROWD).withColumn("sig", F.lit(None).cast("binary")).unionByName(crowded.select("token", "id", "n", "held", "sig"))
     joined = cut(similar_enough(cut(trie_edges(docs, single)), docs, similarity, words))
-    roots, before = cut(components(joined)), 0
+    roots, before = cut(components(joined, HELD_EDGES)), 0
     for zeros in ROUNDS:
         if zeros and largest <= 2 << zeros:
             continue
@@ -503,6 +503,6 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words: int = 5)
         pairs = cut(likely(asked_pairs(open_.select("token", "id", "n", "root", "sig"), parts, ratio, zeros, before), ratio))
         found = cut(similar_enough(pairs, docs, similarity, words))
         joined = joined.unionByName(found)
-        roots, before = cut(components(joined)), zeros
+        roots, before = cut(components(joined, HELD_EDGES)), zeros
     named = sets.select("doc_id").join(small(copies, 32), "doc_id", "left").select("doc_id", F.coalesce("first", "doc_id").alias("node"))
     return named.join(small(roots, 32), "node", "left").select("doc_id", F.coalesce("root", "node").alias("component_id"))
