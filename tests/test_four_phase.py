@@ -199,3 +199,22 @@ def test_large_partitions_are_divided(spark):
     want, got = (M.mine(c, Threshold.of(percent=10), task_cells=n, on_explosion="ignore") for n in (None, most))
     assert rows(want.patterns) == rows(got.patterns) and want.counters["partitions"] == 2 and got.counters["partitions"] == len(sizes)
     c.unpersist()
+
+
+def test_level_wise_keeps_one_round_on_disk(spark):
+    """Projections of earlier rounds are gone and the last round's too: what stays is the base and a row per pattern."""
+    import os
+
+    from utilseq.session import shared_dir
+
+    def held():
+        top = shared_dir(spark).removeprefix("file:")
+        return sum(os.path.getsize(os.path.join(at, name)) for at, _, names in os.walk(top) for name in names)
+
+    cells = W.basket(spark, "/root/testdata/sf0.001").persist()
+    before = held()
+    found = mine_level_wise(cells, Threshold.of(percent=2))
+    left = held() - before
+    assert {tuple(r) for r in found.collect()} == {tuple(r) for r in M.mine(cells, Threshold.of(percent=2)).patterns.collect()}
+    cells.unpersist()
+    assert left < 60 * cells.count(), left
