@@ -218,3 +218,19 @@ def test_level_wise_keeps_one_round_on_disk(spark):
     assert {tuple(r) for r in found.collect()} == {tuple(r) for r in M.mine(cells, Threshold.of(percent=2)).patterns.collect()}
     cells.unpersist()
     assert left < 60 * cells.count(), left
+
+
+def test_candidates_per_threshold_lay_cells_out_once(spark, monkeypatch):
+    """Every threshold and method starts from the same laid-out cells; the counts are those of runs of their own."""
+    from utilseq.catalog import experiments as E
+
+    divided, calls = partitioning.divided, []  # cells are counted and divided once per layout
+    monkeypatch.setattr(partitioning, "divided", lambda *a, **k: calls.append(1) or divided(*a, **k))
+    monkeypatch.setitem(E.DATASETS, "clicks", (E.DATASETS["clicks"][0], ("6", "4"), "4"))
+    got = {(r["percent"], r["method"]): tuple(r)[2:] for r in E.candidates_per_threshold(spark, SF, "clicks").collect()}
+    assert len(calls) == 1 and len(got) == 4
+    for (share, method), counts in got.items():
+        own = E.METHODS[method](W.click(spark, SF, m=E.M), Threshold.of(percent=share), measure=True).counters
+        assert counts == tuple(own[k] for k in ("local_patterns", "candidates", "pending", "tree_nodes", "answers"))
+    empty = M.prepare(W.click(spark, SF).where("false"))
+    assert M.mine(empty, Threshold.of(percent=5)).patterns.count() == 0
