@@ -234,3 +234,36 @@ def test_candidates_per_threshold_lay_cells_out_once(spark, monkeypatch):
         assert counts == tuple(own[k] for k in ("local_patterns", "candidates", "pending", "tree_nodes", "answers"))
     empty = M.prepare(W.click(spark, SF).where("false"))
     assert M.mine(empty, Threshold.of(percent=5)).patterns.count() == 0
+
+
+def test_a_layout_has_a_task_per_pid(spark):
+    """Not as many as the session's shuffles have: an empty task starts a worker in every pass."""
+    c = W.click(spark, SF, m=3).persist()
+    spark.conf.set("spark.sql.shuffle.partitions", "40")
+    try:
+        ready = M.prepare(c)
+        assert ready.laid.rdd.getNumPartitions() == c.select("pid").distinct().count() == 3
+        sparse = M.prepare(c.withColumn("pid", F.col("pid") * 1000 + 1))  # numbers are not dense
+        assert sparse.laid.rdd.getNumPartitions() == 40
+        want, got, single = (M.mine(x, Threshold.of(percent=5)) for x in (c, sparse, M.prepare(c, tasks=1)))
+        assert rows(want.patterns) == rows(got.patterns) == rows(single.patterns)
+        assert 0 < ready.seconds and single.seconds["A_initialise"] > 0
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", "8")
+    for df in (c, ready.laid, sparse.laid):
+        df.unpersist()
+
+
+def test_sweep_lays_cells_out_once_per_layout(spark, monkeypatch):
+    """One layout for the full plan and the one without pruning, one for the single task, whatever the thresholds."""
+    from utilseq.catalog import experiments as E
+
+    divided, calls = partitioning.divided, []  # cells are counted and divided once per layout
+    monkeypatch.setitem(E.DATASETS, "clicks", (E.DATASETS["clicks"][0], ("6", "5", "4"), "4"))
+    own = {p: M.mine(W.click(spark, SF, m=E.M), Threshold.of(percent=p)).patterns.count() for p in ("6", "5", "4")}
+    monkeypatch.setattr(partitioning, "divided", lambda *a, **k: calls.append(1) or divided(*a, **k))
+    got = E.sweep(spark, SF, "clicks").collect()
+    assert len(calls) == 3  # two, and the worked example that starts the workers
+    assert {r["percent"]: r["answers"] for r in got} == own and all(r["same_answers"] for r in got)
+    assert [r["percent"] for r in got] == ["6", "5", "4"]
+    assert all(r["single_over_full"] == r["seconds_single"] / r["seconds_full"] for r in got)
