@@ -100,3 +100,10 @@ def test_edges():
     assert found(K.mine(one, 5)) == {"{a}": 5} and found(K.mine(one, 6)) == {}
     twice = K.pack([1, 1, 1], [1, 1, 2], ["b", "b", "b"], [1, 2, 4])
     assert found(K.mine(twice, 1)) == {"{b}": 4, "{b}{b}": 7}
+
+
+@pytest.mark.parametrize("limit", [95, 54, 1])
+def test_nodes_are_counted_without_keeping_patterns(limit):
+    for options in ({}, {"early": True}, {"width": False}, {"chunk_rows": 2}):
+        named, counted = K.mine(toy_cells(), limit, **options), K.mine(toy_cells(), limit, named=False, **options)
+        assert counted.nodes == named.nodes > 0 and counted.patterns == counted.su == []
