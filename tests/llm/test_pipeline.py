@@ -235,3 +235,15 @@ def test_few_edges_are_joined_without_rounds(spark):
         jobs[held] = len(sc.statusTracker().getJobIdsForGroup(f"few-edges-{held}"))
     assert found[0] == found[1000] and found[0][6] == -5 and 3 not in found[0] and jobs[1000] <= 8 < jobs[0]
     assert common.components(df.where("a = b"), 1000).count() == 0
+
+
+def test_driver_lets_go_of_finished_rounds(spark, monkeypatch):
+    """The near stage asks for the driver's garbage after its first links and every round, and gathers no list of rows."""
+    df = spark.createDataFrame([(k, " ".join(f"w{(k // 3) * 100 + j}" for j in range(40))) for k in range(300)], "doc_id bigint, text string")
+    calls, taken, collect = [], [], type(df).collect
+    freed = simhash_trie.release
+    monkeypatch.setattr(simhash_trie, "release", lambda s: calls.append(1) or freed(s))
+    monkeypatch.setattr(type(df), "collect", lambda self: taken.append(len(rows := collect(self))) or rows)
+    result = simhash_trie.similar_documents(df)
+    assert len(calls) >= 2 and max(taken, default=0) <= 1
+    assert {x["doc_id"]: x["component_id"] for x in collect(result)} == {k: k - k % 3 for k in range(300)}

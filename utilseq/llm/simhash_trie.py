@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from utilseq.llm.common import HELD_EDGES, body, components, small
-from utilseq.session import cut, written
+from utilseq.session import cut, release, written
 
 #: Distinct fingerprints that a node pair's side may hold on average.
 NODE = 65_536
@@ -302,7 +302,7 @@ def common_shingles(docs: DataFrame, words: int = 5) -> np.ndarray:
 
     seen = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(step)) == 0).select(body(docs).alias("body")).mapInArrow(run, "token bigint")
     often = seen.groupBy("token").agg(F.count("*").alias("n")).where(F.col("n") >= COMMON).orderBy(F.desc("n"), "token").limit(HELD)
-    return np.array([r["token"] for r in often.collect()], np.int64)[::-1].view(np.uint64)
+    return often.select("token").toArrow().column(0).to_numpy()[::-1].view(np.uint64)  # no rows of Python objects on the driver
 
 
 def signature(hashes: np.ndarray) -> bytes:
@@ -494,6 +494,7 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words: int = 5)
     crowded = written(shared.where(F.col("held") > CROWD).join(sets.select(F.col("doc_id").alias("id"), "sig"), "id"), "crowded-tokens")
     shared = shared.where(F.col("held") <= CROWD).withColumn("sig", F.lit(None).cast("binary")).unionByName(crowded.select("token", "id", "n", "held", "sig"))
     joined = cut(similar_enough(cut(trie_edges(docs, single)), docs, similarity, words))
+    release(docs.sparkSession)
     roots, before = cut(components(joined, HELD_EDGES)), 0
     for zeros in ROUNDS:
         if zeros and largest <= 2 << zeros:
@@ -504,5 +505,7 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words: int = 5)
         found = cut(similar_enough(pairs, docs, similarity, words))
         joined = joined.unionByName(found)
         roots, before = cut(components(joined, HELD_EDGES)), zeros
+        del open_, named, pairs, found  # only the edges and their components go on
+        release(docs.sparkSession)
     named = sets.select("doc_id").join(small(copies, 32), "doc_id", "left").select("doc_id", F.coalesce("first", "doc_id").alias("node"))
     return named.join(small(roots, 32), "node", "left").select("doc_id", F.coalesce("root", "node").alias("component_id"))

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from utilseq.session import cut, written
+from utilseq.session import cut, release, written
 
 FIT_ROWS = 4_000
 NEIGHBOURS = 15
@@ -301,6 +301,7 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> tuple[M
     weight_of = (np.log((n + 1) / (df + 1)) + 1) * known.relevance()
     picked = rows.join(F.broadcast(chosen), F.col("doc_id") == F.col("label_id"))
     one = picked.groupBy("label_id", "toxic").agg(F.min(F.struct("ids", "tfs")).alias("v")).select("label_id", "toxic", "v.ids", "v.tfs").toArrow().to_pylist()
+    release(docs.sparkSession)
     examples = [(r["label_id"], r["toxic"], np.frombuffer(r["ids"], np.int32), np.frombuffer(r["tfs"], np.int32)) for r in one]
     return build(examples, weight_of), rows, known.words
 
